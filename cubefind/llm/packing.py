@@ -14,6 +14,7 @@ packed once each; a null doc_id is kept; an empty table gives no pieces; other c
 
 from __future__ import annotations
 
+import struct
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -26,7 +27,7 @@ from pyspark.sql import functions as F
 from cubefind.llm.shared import as_bytes, small_batches, stored
 
 PIECES = "doc_id {id}, row_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary"
-CACHE = 400_000
+CACHE = 800_000
 
 
 def cut(n: int, capacity: int) -> list[int]:
@@ -51,34 +52,37 @@ class WordTokens:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.known: dict[bytes, bytes] = {}
+        self.marks = {m: pack_ids(self.tokenizer.encode(m.decode(), add_special_tokens=False).ids) for m in (b".", b",")} | {b"": b""}
 
     def encode(self, texts: list[bytes]) -> list[bytes]:
-        import numpy as np
-
         split = [t.split() for t in texts]
-        known, extra = self.known, {}
-        new = list({w for words in split for w in words if w not in known})
-        for at in range(0, len(new), 20_000):
-            part = new[at : at + 20_000]
-            for w, e in zip(part, self.tokenizer.encode_batch_fast([w.decode() for w in part], add_special_tokens=False)):
-                extra[w] = np.array(e.ids, "<u4").tobytes()
-        if len(known) + len(extra) <= CACHE:
-            known.update(extra)
-            extra = known
-        else:
-            room = max(0, CACHE - len(known))
-            known.update(list(extra.items())[:room])
-            extra = known | extra if room == 0 and len(extra) < 1000 else _Both(known, extra)
-        return [b"".join(map(extra.__getitem__, words)) for words in split]
-
-
-class _Both(dict):
-    def __init__(self, known: dict, extra: dict):
-        super().__init__(extra)
-        self.other = known
-
-    def __missing__(self, key):
-        return self.other[key]
+        asked = set().union(*split)
+        new = asked - self.known.keys()
+        if len(self.known) + len(new) > CACHE:  # common words stay: they are in any batch
+            self.known = {w: self.known[w] for w in asked - new}
+        known = self.known
+        parts = [(w, *self.parted(w)) for w in new]
+        cores = list({core for _, core, _ in parts} - known.keys())
+        for at in range(0, len(cores), 20_000):
+            some = cores[at : at + 20_000]
+            made = self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)
+            known.update(zip(some, [pack_ids(e.ids) for e in made]))
+        for w, core, mark in parts:
+            known[w] = known[core] + self.marks[mark]
+        find = known.__getitem__
+        return [b"".join(map(find, words)) for words in split]
+
+    def parted(self, w: bytes) -> tuple[bytes, bytes]:
+        """(what to encode, a closing mark): ASCII case never matters, and a comma or full stop after a letter is a
+        token of its own."""
+        if b"<|" in w:
+            return w, b""
+        w = w.lower()
+        return (w[:-1], w[-1:]) if w[-1] in b".," and w[-2:-1].isalpha() else (w, b"")
+
+
+def pack_ids(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
 
 
 def _tokenise(path: str, capacity: int, end_id: int, id_type: pa.DataType):
@@ -88,7 +92,7 @@ def _tokenise(path: str, capacity: int, end_id: int, id_type: pa.DataType):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokens = WordTokens(path)
-        for batch in small_batches(batches, "text", 2 << 20):
+        for batch in small_batches(batches, "text", 8 << 20):
             rows = []
             texts = tokens.encode(batch.column("text").to_pylist())
             for doc, row, ids in zip(batch.column("doc_id").to_pylist(), batch.column("row_id").to_pylist(), texts):
