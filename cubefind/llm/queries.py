@@ -18,5 +18,11 @@ def op1_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packed.assignment.drop("row_id")
 
 
-QUERIES = {"op1_packing": op1_packing}
+def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cubefind.llm.kneser_ney import fold, train_and_score
+
+    return train_and_score(table(spark, sf_dir, "documents"), fold(7, 2))
+
+
+QUERIES = {"op1_packing": op1_packing, "op2_lm_scoring": op2_lm_scoring}
 SQL: dict[str, str] = {}

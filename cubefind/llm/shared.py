@@ -7,6 +7,7 @@ complete (files), so a lost executor or a second attempt leaves no half-written
 
 from __future__ import annotations
 
+import mmap
 import os
 import tempfile
 import uuid
@@ -66,7 +67,8 @@ def map_array(folder: str, name: str, dtype) -> np.ndarray:
     """A numpy array over a file of the shared folder: memory-mapped where the folder is mounted, else read."""
     files, path = file_system(f"{folder}/{name}")
     if files.type_name == "local":
-        return np.memmap(path, dtype=dtype, mode="r") if os.path.getsize(path) else np.empty(0, dtype)
+        with open(path, "rb") as src:  # no file handle stays open: a worker may map many thousand shards
+            return np.frombuffer(mmap.mmap(src.fileno(), 0, access=mmap.ACCESS_READ, trackfd=False), dtype) if os.fstat(src.fileno()).st_size else np.empty(0, dtype)
     with files.open_input_file(path) as src:
         return np.frombuffer(src.read(), dtype=dtype)
 
