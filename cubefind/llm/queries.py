@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,5 +25,17 @@ def op2_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
     return train_and_score(table(spark, sf_dir, "documents"), fold(7, 2))
 
 
-QUERIES = {"op1_packing": op1_packing, "op2_lm_scoring": op2_lm_scoring}
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cubefind.llm.suffix_dedup import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents")).select(
+        "doc_id",
+        "n_bytes",
+        (F.col("n_bytes") - F.octet_length("kept")).cast("long").alias("n_removed"),
+        F.size("spans").cast("long").alias("n_spans"),
+        F.sha2("kept", 256).alias("kept_sha256"),
+    )
+
+
+QUERIES = {"op1_packing": op1_packing, "op2_lm_scoring": op2_lm_scoring, "op3_suffix_dedup": op3_suffix_dedup}
 SQL: dict[str, str] = {}
