@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from cubefind.llm.shared import PrefixHash, as_bytes, map_array, mix, new_folder, put_file, raw_bytes, small_batches, stored
 
 START, END = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
-FLUSH = 6_000_000
+FLUSH = 4_000_000
 BLOCK = "kind int, shard int, a binary, b binary, c binary, d binary"
 FIELDS = ["kind", "shard", "a", "b", "c", "d"]
 TYPES = [pa.int32(), pa.int32(), *[pa.binary()] * 4]
@@ -106,7 +106,7 @@ def _dealt(kind: int, shard: np.ndarray, shards: int, *columns: np.ndarray) -> l
 def _count_words(shards: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
-        for batch in small_batches(batches, "text", 8 << 20):
+        for batch in small_batches(batches, "text", 4 << 20):
             held.append(token_stream(batch.column("text"))[0])
             n += len(held[-1])
             if n >= FLUSH:
@@ -126,7 +126,7 @@ def _count_words(shards: int):
 def _count_pairs(shards: int, hot: np.ndarray):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, n = [], 0
-        for batch in small_batches(batches, "text", 8 << 20):
+        for batch in small_batches(batches, "text", 4 << 20):
             held.append(token_stream(batch.column("text"))[:2])
             n += len(held[-1][0])
             if n >= FLUSH:
@@ -346,7 +346,7 @@ def _score(folder: str, facts: str, id_type: pa.DataType):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = _opened(folder, facts)
         n, v = model.facts["N"], model.facts["V"]
-        for batch in small_batches(batches, "text", 8 << 20):
+        for batch in small_batches(batches, "text", 4 << 20):
             tokens, before, rows = token_stream(batch.column("text"))
             logs, known = model.score(tokens, before)
             at = lambda x: np.bincount(rows, weights=x, minlength=batch.num_rows)

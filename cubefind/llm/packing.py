@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 from cubefind.llm.shared import as_bytes, small_batches, stored
 
 PIECES = "doc_id {id}, row_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary"
-CACHE = 800_000
+CACHE = 500_000
 
 
 def cut(n: int, capacity: int) -> list[int]:
@@ -61,14 +61,15 @@ class WordTokens:
         if len(self.known) + len(new) > CACHE:  # common words stay: they are in any batch
             self.known = {w: self.known[w] for w in asked - new}
         known = self.known
-        parts = [(w, *self.parted(w)) for w in new]
-        cores = list({core for _, core, _ in parts} - known.keys())
-        for at in range(0, len(cores), 20_000):
-            some = cores[at : at + 20_000]
+        cores = list({self.parted(w)[0] for w in new} - known.keys())
+        for at in range(0, len(cores), 5_000):
+            some = cores[at : at + 5_000]
             made = self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)
             known.update(zip(some, [pack_ids(e.ids) for e in made]))
-        for w, core, mark in parts:
-            known[w] = known[core] + self.marks[mark]
+        for w in new:
+            core, mark = self.parted(w)
+            if core != w:
+                known[w] = known[core] + self.marks[mark]
         find = known.__getitem__
         return [b"".join(map(find, words)) for words in split]
 
@@ -92,7 +93,7 @@ def _tokenise(path: str, capacity: int, end_id: int, id_type: pa.DataType):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokens = WordTokens(path)
-        for batch in small_batches(batches, "text", 8 << 20):
+        for batch in small_batches(batches, "text", 4 << 20):
             rows = []
             texts = tokens.encode(batch.column("text").to_pylist())
             for doc, row, ids in zip(batch.column("doc_id").to_pylist(), batch.column("row_id").to_pylist(), texts):

@@ -37,5 +37,77 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-QUERIES = {"op1_packing": op1_packing, "op2_lm_scoring": op2_lm_scoring, "op3_suffix_dedup": op3_suffix_dedup}
-SQL: dict[str, str] = {}
+def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cubefind.llm.simhash import near_duplicates
+
+    return near_duplicates(table(spark, sf_dir, "documents")).drop("row_id")
+
+
+def op7_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cubefind.llm.chunk_recipes import equal_texts
+
+    return equal_texts(table(spark, sf_dir, "documents")).drop("row_id", "keep_row", "n_chunks")
+
+
+def op8_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cubefind.llm.line_chunks import remove_repeated_lines
+
+    out = remove_repeated_lines(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "lines_seen", "lines_removed", F.octet_length("text").cast("long").alias("kept_bytes"), F.sha2(F.col("text").cast("binary"), 256).alias("kept_sha256"))
+
+
+def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from cubefind.llm.decontaminate import contamination
+
+    found = contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return found.select(
+        "doc_id",
+        "n_words",
+        "n_hit",
+        F.size("items").cast("long").alias("n_items"),
+        F.sha2(F.array_join("items", ",").cast("binary"), 256).alias("items_sha256"),
+        (F.col("n_hit") > 0).alias("contaminated"),
+    )
+
+
+QUERIES = {
+    "op1_packing": op1_packing,
+    "op2_lm_scoring": op2_lm_scoring,
+    "op3_suffix_dedup": op3_suffix_dedup,
+    "op5_simhash": op5_simhash,
+    "op7_exact_dedup": op7_exact_dedup,
+    "op8_line_dedup": op8_line_dedup,
+    "op10_decontamination": op10_decontamination,
+}
+SQL = {
+    "op7_exact_dedup": r"""
+WITH n AS (
+  SELECT doc_id, coalesce(text, '') AS t, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g') AS x FROM documents
+), r AS (
+  SELECT doc_id, x, length(t) AS len, count(*) OVER (PARTITION BY x) AS group_size,
+         row_number() OVER (PARTITION BY x ORDER BY length(t) DESC, doc_id NULLS LAST) AS k,
+         first_value(doc_id) OVER (PARTITION BY x ORDER BY length(t) DESC, doc_id NULLS LAST) AS keep_id
+  FROM n
+)
+SELECT doc_id, keep_id, group_size, k = 1 AS kept, sha256(x) AS text_sha256 FROM r""",
+    "op10_decontamination": r"""
+WITH d AS (
+  SELECT row_number() OVER () AS r, doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM documents
+), b AS (
+  SELECT item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS w FROM benchmark
+), win AS (
+  SELECT item_id, w[i : i + least(len(w), 10) - 1] AS x, least(len(w), 10) AS n
+  FROM b, unnest(range(1, greatest(len(w) - 10 + 1, 1) + 1)) AS u(i) WHERE len(w) > 0
+), sizes AS (SELECT DISTINCT n FROM win), pos AS (
+  SELECT r, n, i, w[i : i + n - 1] AS x FROM d, sizes, unnest(range(1, len(w) - n + 2)) AS u(i) WHERE len(w) >= n
+), hit AS (
+  SELECT DISTINCT r, i, pos.n, item_id FROM pos JOIN win ON pos.x = win.x
+), covered AS (
+  SELECT r, count(DISTINCT p) AS n_hit FROM (SELECT r, unnest(range(i, i + n)) AS p FROM hit) GROUP BY r
+), found AS (
+  SELECT r, count(DISTINCT item_id::varchar) AS n_items, string_agg(DISTINCT item_id::varchar, ',' ORDER BY item_id::varchar) AS ids FROM hit GROUP BY r
+)
+SELECT doc_id, len(w)::bigint AS n_words, coalesce(n_hit, 0)::bigint AS n_hit, coalesce(n_items, 0)::bigint AS n_items,
+       sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM d LEFT JOIN covered USING (r) LEFT JOIN found USING (r)""",
+}

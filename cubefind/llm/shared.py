@@ -144,3 +144,61 @@ class PrefixHash:
 
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         return mix((self.sums[end] - self.sums[start]) * self.down[start] + (end - start).astype(np.uint64))
+
+
+def shard_of(keys: np.ndarray, shards: int) -> np.ndarray:
+    """Hash ranges: shard s holds the s-th of `shards` equal parts of the 64-bit keys."""
+    return ((keys >> np.uint64(32)) * np.uint64(shards) >> np.uint64(32)).astype(np.int64)
+
+
+class SortedArrays:
+    """A key table as sorted arrays in the shared folder, one file a shard, mapped by workers on first use."""
+
+    def __init__(self, folder: str, shards: int, present: list[int], values: int):
+        self.folder, self.shards, self.present, self.values = folder, shards, set(present), values
+        self.files: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+    def __reduce__(self):
+        return SortedArrays, (self.folder, self.shards, sorted(self.present), self.values)
+
+    @staticmethod
+    def write(df: DataFrame, key: str, *values: str) -> SortedArrays:
+        """df: distinct long keys with long values."""
+        spark = df.sparkSession
+        shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
+        folder = new_folder(spark, "arrays")
+
+        def save(table: pa.Table) -> pa.Table:
+            keys = table.column("key").to_numpy().view(np.uint64)
+            order = np.argsort(keys)
+            shard = int(shard_of(keys[:1], shards)[0])
+            put_file(folder, f"{shard}.key", keys[order])
+            put_file(folder, f"{shard}.value", np.stack([table.column(f"v{i}").to_numpy()[order] for i in range(len(values))] or [np.empty(0, np.int64)], axis=1))
+            return pa.table({"shard": pa.array([shard], pa.int32())})
+
+        # the same hash ranges as shard_of, from the upper half of the key
+        upper = F.shiftrightunsigned(F.col(key), 32)
+        part = F.shiftright(upper * shards, 32).alias("part")
+        rows = df.select(F.col(key).alias("key"), *(F.col(v).cast("long").alias(f"v{i}") for i, v in enumerate(values)), part)
+        made = rows.groupBy("part").applyInArrow(save, "shard int").collect()  # one number a shard
+        return SortedArrays(folder, shards, [r.shard for r in made], len(values))
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(which keys are there, their values)."""
+        shard = shard_of(keys, self.shards)
+        order = np.lexsort((keys, shard))
+        cuts = np.searchsorted(shard[order], np.arange(self.shards + 1))
+        hit, out = np.zeros(len(keys), bool), np.zeros((len(keys), max(1, self.values)), np.int64)
+        for s in np.flatnonzero(np.diff(cuts)):
+            if s in self.present:
+                if s not in self.files:
+                    values = map_array(self.folder, f"{s}.value", np.int64).reshape(-1, self.values) if self.values else None
+                    self.files[s] = map_array(self.folder, f"{s}.key", np.uint64), values
+                have, values = self.files[s]
+                asked = order[cuts[s] : cuts[s + 1]]
+                at = np.minimum(np.searchsorted(have, keys[asked]), len(have) - 1)
+                same = have[at] == keys[asked]
+                hit[asked] = same
+                if self.values:
+                    out[asked[same]] = values[at[same]]
+        return hit, out

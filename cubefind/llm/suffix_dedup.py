@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from cubefind.llm.shared import PrefixHash, as_bytes, map_array, mix, new_folder, put_file, raw_bytes, small_batches
 
-GRAM, SAMPLE_DOCS, BATCH = 32, 500, 4 << 20
+GRAM, SAMPLE_DOCS, BATCH = 32, 500, 2 << 20
 _SLOT = np.uint64((1 << 31) - 1)
 
 
@@ -168,7 +168,7 @@ def _route_anchors(span: int, splitters: np.ndarray):
             if len(found):
                 held.append(found)
                 n += len(found)
-            if n > 1_000_000:
+            if n > 600_000:
                 yield flush(held)
                 held, n = [], 0
         if held:
@@ -263,7 +263,7 @@ def _route_windows(folder: str, facts: str, span: int):
             if len(keys):
                 held.append(keys)
                 n += len(keys)
-            if n > 4_000_000:
+            if n > 2_500_000:
                 yield flush(held, found.shards)
                 held, n = [], 0
         if held:

@@ -31,10 +31,11 @@ def frame(spark, rows=None, ids=None, extra=False):
     rows = texts() if rows is None else rows
     ids = list(range(len(rows))) if ids is None else ids
     data = [(i, t, "en", f"s{(i or 0) % 3}", None if t is None else len(t)) for i, t in zip(ids, rows)]
-    df = spark.createDataFrame(data, DOCS).repartition(3)
+    df = spark.createDataFrame(data, DOCS).repartition(3).cache()
     if extra:
         from pyspark.sql import functions as F
 
         for name in ("row_id", "start", "length", "bucket", "key", "held_out", "score", "kept", "n", "word", "pos", "fingerprint", "component_id", "sequence_id"):
             df = df.withColumn(name, F.lit(1))
+        df = df.cache()
     return df
