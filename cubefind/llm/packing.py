@@ -8,6 +8,10 @@ offset; only pieces of the last, unfilled bin of each class remain. There are at
 about 2 * sqrt(capacity) classes whatever the input (under 10,000 at 2048), and one task packs them first-fit
 decreasing.
 
+Tokenisation: a token of this kind of tokenizer never spans white space, so a first scan gathers the distinct stretches
+without it, each is encoded once, and a second scan looks the ids up by 64-bit hash in sorted arrays that workers map
+(two stretches share a hash with a chance of 1e-5 at 2e7 distinct ones).
+
 Defined results: null text is empty and gives one piece with the end id alone; repeated rows and repeated ids are
 packed once each; a null doc_id is kept; an empty table gives no pieces; other columns are ignored.
 """
@@ -19,15 +23,16 @@ import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from cubefind.llm.shared import as_bytes, small_batches, stored
+from cubefind.llm.shared import PrefixHash, as_bytes, map_array, new_folder, put_file, raw_bytes, shard_of, small_batches, stored, word_spans
 
 PIECES = "doc_id {id}, row_id long, start long, length long, ids_crc32 long, doc_tokens long, ids binary"
-CACHE = 500_000
+KEPT = 300_000
 
 
 def cut(n: int, capacity: int) -> list[int]:
@@ -40,68 +45,142 @@ def cut(n: int, capacity: int) -> list[int]:
     return lengths
 
 
-class WordTokens:
-    """Token ids of texts by a tokenizer whose tokens never span white space: each white-space-free stretch is
-    encoded once and remembered (a bounded number of them), as little-endian unsigned 32-bit ids."""
+def pack_ids(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
+
+
+def _distinct_words(shards: int):
+    def flush(found: dict[int, bytes]) -> pa.RecordBatch:
+        keys = np.fromiter(found, np.uint64, len(found))
+        order = np.argsort(keys)
+        words = list(found.values())
+        cuts = np.searchsorted(shard_of(keys[order], shards), np.arange(shards + 1))
+        rows = [(s, keys[order[i:j]].tobytes(), b" ".join([words[k] for k in order[i:j].tolist()])) for s, (i, j) in enumerate(zip(cuts, cuts[1:])) if j > i]
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), (pa.int32(), pa.binary(), pa.binary()))], names=["shard", "keys", "words"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: dict[int, bytes] = {}
+        for batch in small_batches(batches, "text"):
+            data, at = raw_bytes(batch.column("text"))
+            starts, ends, _ = word_spans(data, at)
+            keys, first = np.unique(PrefixHash(data).of(starts, ends), return_index=True)
+            text = data.tobytes()
+            for key, i, j in zip(keys.tolist(), starts[first].tolist(), ends[first].tolist()):
+                if key not in found:
+                    found[key] = text[i:j]
+            if len(found) > KEPT:
+                yield flush(found)
+                found = {}
+        if found:
+            yield flush(found)
 
-    def __init__(self, path: str):
+    return run
+
+
+def _encode_words(folder: str, path: str):
+    """Encodes a shard's words, each once, and writes sorted hashes, where each word's ids start, and all ids."""
+
+    def run(table: pa.Table) -> pa.Table:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        self.known: dict[bytes, bytes] = {}
-        self.marks = {m: pack_ids(self.tokenizer.encode(m.decode(), add_special_tokens=False).ids) for m in (b".", b",")} | {b"": b""}
-
-    def encode(self, texts: list[bytes]) -> list[bytes]:
-        split = [t.split() for t in texts]
-        asked = set().union(*split)
-        new = asked - self.known.keys()
-        if len(self.known) + len(new) > CACHE:  # common words stay: they are in any batch
-            self.known = {w: self.known[w] for w in asked - new}
-        known = self.known
-        cores = list({self.parted(w)[0] for w in new} - known.keys())
+        shard = table.column("shard")[0].as_py()
+        keys = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("keys").to_pylist()])
+        words = [w for x in table.column("words").to_pylist() for w in x.split(b" ")]
+        keys, first = np.unique(keys, return_index=True)
+        words = [words[i] for i in first.tolist()]
+        tokenizer = Tokenizer.from_file(path)
+        marks = {m: pack_ids(tokenizer.encode(m.decode(), add_special_tokens=False).ids) for m in (b".", b",")} | {b"": b""}
+        parts = [parted(w) for w in words]
+        cores = list({core for core, _ in parts})
+        known = {}
         for at in range(0, len(cores), 5_000):
             some = cores[at : at + 5_000]
-            made = self.tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)
-            known.update(zip(some, [pack_ids(e.ids) for e in made]))
-        for w in new:
-            core, mark = self.parted(w)
-            if core != w:
-                known[w] = known[core] + self.marks[mark]
-        find = known.__getitem__
-        return [b"".join(map(find, words)) for words in split]
-
-    def parted(self, w: bytes) -> tuple[bytes, bytes]:
-        """(what to encode, a closing mark): ASCII case never matters, and a comma or full stop after a letter is a
-        token of its own."""
-        if b"<|" in w:
-            return w, b""
-        w = w.lower()
-        return (w[:-1], w[-1:]) if w[-1] in b".," and w[-2:-1].isalpha() else (w, b"")
-
+            known.update(zip(some, [pack_ids(e.ids) for e in tokenizer.encode_batch_fast([w.decode() for w in some], add_special_tokens=False)]))
+        ids = [known[core] + marks[mark] for core, mark in parts]
+        put_file(folder, f"{shard}.key", keys)
+        put_file(folder, f"{shard}.at", np.concatenate(([0], np.cumsum([len(x) // 4 for x in ids]))))
+        put_file(folder, f"{shard}.ids", b"".join(ids))
+        return pa.table({"shard": pa.array([shard], pa.int32())})
 
-def pack_ids(ids: list[int]) -> bytes:
-    return struct.pack(f"<{len(ids)}I", *ids)
+    return run
 
 
-def _tokenise(path: str, capacity: int, end_id: int, id_type: pa.DataType):
-    tail = end_id.to_bytes(4, "little")
+def parted(w: bytes) -> tuple[bytes, bytes]:
+    """(what to encode, a closing mark): ASCII case never matters, and a comma or full stop after a letter is a token
+    of its own."""
+    if b"<|" in w:
+        return w, b""
+    w = w.lower()
+    return (w[:-1], w[-1:]) if w[-1:] in (b".", b",") and w[-2:-1].isalpha() else (w, b"")
+
+
+class Vocabulary:
+    """The ids of every stretch without white space, mapped from the shared folder."""
+
+    def __init__(self, folder: str, shards: int, present: list[int]):
+        self.folder, self.shards, self.present = folder, shards, present
+        self.files: dict[int, tuple[np.ndarray, ...]] = {}
+
+    def __reduce__(self):
+        return Vocabulary, (self.folder, self.shards, self.present)
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(how many ids each key has, all of them in order). The keys are sorted and all present."""
+        cuts = np.searchsorted(shard_of(keys, self.shards), np.arange(self.shards + 1))
+        count, flat = np.empty(len(keys), np.int64), []
+        for s in np.flatnonzero(np.diff(cuts)).tolist():
+            if s not in self.files:
+                self.files[s] = map_array(self.folder, f"{s}.key", np.uint64), map_array(self.folder, f"{s}.at", np.int64), map_array(self.folder, f"{s}.ids", np.uint32)
+            have, at, ids = self.files[s]
+            place = np.searchsorted(have, keys[cuts[s] : cuts[s + 1]])
+            start, n = at[place], at[place + 1] - at[place]
+            count[cuts[s] : cuts[s + 1]] = n
+            flat.append(ids[np.repeat(start - (np.cumsum(n) - n), n) + np.arange(n.sum())])
+        return count, np.concatenate(flat) if flat else np.empty(0, np.uint32)
+
+
+def vocabulary(texts: DataFrame, path: str) -> Vocabulary:
+    """Tokens never span white space, so each distinct stretch without it is encoded once in the whole job."""
+    spark = texts.sparkSession
+    shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    folder = new_folder(spark, "tokens")
+    words = texts.mapInArrow(_distinct_words(shards), "shard int, keys binary, words binary")
+    made = words.groupBy("shard").applyInArrow(_encode_words(folder, path), "shard int").collect()  # one number a shard
+    return Vocabulary(folder, shards, sorted(r.shard for r in made))
+
+
+def encode(texts: pa.Array, vocab: Vocabulary, end_id: int) -> tuple[np.ndarray, np.ndarray]:
+    """(all ids, where each row's ids start, with the end); each row ends with end_id."""
+    data, at = raw_bytes(texts)
+    starts, ends, row = word_spans(data, at)
+    keys, back = np.unique(PrefixHash(data).of(starts, ends), return_inverse=True)
+    count, flat = vocab.find(keys)
+    n = count[back]
+    source = np.repeat((np.cumsum(count) - count)[back] - (np.cumsum(n) - n), n)
+    out = np.full(int(n.sum()) + len(texts), end_id, "<u4")
+    within = np.arange(len(source))
+    out[within + np.repeat(row, n)] = flat[source + within]
+    sizes = np.bincount(row, weights=n, minlength=len(texts)).astype(np.int64) + 1
+    return out, np.concatenate(([0], np.cumsum(sizes)))
+
+
+def _tokenise(vocab: Vocabulary, capacity: int, end_id: int, id_type: pa.DataType):
     kinds = [id_type, *[pa.int64()] * 5, pa.binary()]
     names = ["doc_id", "row_id", "start", "length", "ids_crc32", "doc_tokens", "ids"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokens = WordTokens(path)
-        for batch in small_batches(batches, "text", 4 << 20):
+        for batch in small_batches(batches, "text"):
             rows = []
-            texts = tokens.encode(batch.column("text").to_pylist())
-            for doc, row, ids in zip(batch.column("doc_id").to_pylist(), batch.column("row_id").to_pylist(), texts):
-                ids += tail
-                n, start = len(ids) // 4, 0
-                for length in cut(n, capacity):
-                    part = ids[4 * start : 4 * (start + length)]
-                    rows.append((doc, row, start, length, zlib.crc32(part), n, part))
+            ids, at = encode(batch.column("text"), vocab, end_id)
+            raw = ids.tobytes()
+            for doc, row, low, high in zip(batch.column("doc_id").to_pylist(), batch.column("row_id").to_pylist(), at.tolist(), at[1:].tolist()):
+                start = 0
+                for length in cut(high - low, capacity):
+                    part = raw[4 * (low + start) : 4 * (low + start + length)]
+                    rows.append((doc, row, start, length, zlib.crc32(part), high - low, part))
                     start += length
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
 
@@ -147,7 +226,7 @@ def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int
     rows = docs.select("doc_id", F.monotonically_increasing_id().alias("row_id"), as_bytes().alias("text"))
     from pyspark.sql.pandas.types import to_arrow_type
 
-    run = _tokenise(tokenizer_path, capacity, end_id, to_arrow_type(docs.schema["doc_id"].dataType))
+    run = _tokenise(vocabulary(rows.select("text"), tokenizer_path), capacity, end_id, to_arrow_type(docs.schema["doc_id"].dataType))
     pieces = stored(rows.mapInArrow(run, PIECES.format(id=id_type)), "pack-pieces")
     narrow = pieces.drop("ids").withColumn("salt", F.pmod(F.xxhash64("row_id", "start"), F.lit(salts)))
     count = F.floor(F.lit(capacity) / F.col("length"))

@@ -57,7 +57,7 @@ def put_file(folder: str, name: str, *parts) -> None:
     files, base = file_system(folder)
     files.create_dir(base, recursive=True)
     draft = f"{base}/.{name}.{uuid.uuid4().hex}"
-    with files.open_output_stream(draft) as out:
+    with files.open_output_stream(draft, compression=None) as out:
         for part in parts:
             out.write(part)
     files.move(draft, f"{base}/{name}")
@@ -202,3 +202,21 @@ class SortedArrays:
                 if self.values:
                     out[asked[same]] = values[at[same]]
         return hit, out
+
+
+_SPACE = np.zeros(256, bool)
+_SPACE[list(WHITE)] = True
+
+
+def word_spans(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(start, end, row) of every stretch without white space in a buffer whose rows start at `at`."""
+    word = ~_SPACE[data]
+    edge = np.ones(len(data) + 1, bool)
+    edge[1:-1] = ~word[:-1]
+    edge[at] = True
+    starts = np.flatnonzero(word & edge[:-1])
+    edge = np.ones(len(data) + 1, bool)
+    edge[:-1] = ~word
+    edge[at] = True
+    ends = np.flatnonzero(word & edge[1:]) + 1
+    return starts, ends, np.searchsorted(at, starts, "right") - 1
