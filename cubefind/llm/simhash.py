@@ -181,3 +181,18 @@ def near_duplicates(docs: DataFrame, size: int = 3, most: int = 2) -> DataFrame:
     by_fp = rooted.select("fp", "root").join(least, "root").select("fp", "component_id")
     digits = F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint")
     return marked.join(by_fp, "fp").select("doc_id", "row_id", digits, "component_id")
+
+
+def keep_one(docs: DataFrame, size: int = 3, most: int = 2) -> DataFrame:
+    """The rows of docs but for all rows of a group save one: the least doc_id stays (ids before null), of repeated
+    rows the first in the table. docs must give the same rows in the same order when read again, as tables do."""
+    marked = stored(fingerprints(docs, size), "fingerprints")
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_id")).alias("first")
+    classes = stored(marked.groupBy("fp").agg(first), "fingerprint-classes")
+    found = components(links(classes.select("fp"), most))
+    rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    stay = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.row_id").alias("stay"))
+    columns = [f"c{i}" for i in range(len(docs.columns))]
+    rows = docs.toDF(*columns).withColumn("row_id", F.monotonically_increasing_id())
+    kept = rows.join(stay, rows["row_id"] == stay["stay"], "left_semi")
+    return kept.select(*(F.col(c).alias(n) for c, n in zip(columns, docs.columns)))

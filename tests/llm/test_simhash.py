@@ -102,3 +102,16 @@ def test_links_and_components_of_dense_and_chained_fingerprints(spark):
         p, q = root(a), root(b)
         up[max(p, q)] = min(p, q)
     assert {f: roots.get(f, f) for f in fps} == {f: root(f) for f in fps}
+
+
+def test_keep_one(spark):
+    from cubefind.llm.simhash import keep_one
+
+    rows = texts() + ["same text here again", "same text here again"]
+    ids = [(7 * i) % 1009 for i in range(len(rows))]
+    docs = frame(spark, rows, ids, extra=True)
+    got = keep_one(docs)
+    assert got.columns == docs.columns
+    groups = {c for _, _, c in brute(rows, ids)}
+    assert sorted(str(r.doc_id) for r in got.collect()) == sorted(groups)
+    assert keep_one(frame(spark, ["x", "x", None], [3, 3, None])).count() == 2
