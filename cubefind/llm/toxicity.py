@@ -67,29 +67,46 @@ def _distinct(words: np.ndarray, number: np.ndarray, row: np.ndarray) -> tuple[n
     return w[new], s[new], row[first], first
 
 
+SLICE = 200
+
+
+def _presence(texts: pa.Array, positive: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(features, documents that have each, positive ones among these)."""
+    words, _, row, _, _ = sentence_words(texts)
+    key, first = np.unique(words * np.uint64(0x9E3779B97F4A7C15) + row.astype(np.uint64), return_index=True)
+    vocab, back = np.unique(words[first], return_inverse=True)
+    return vocab, np.bincount(back, minlength=len(vocab)), np.bincount(back, weights=positive[row[first]], minlength=len(vocab))
+
+
 def fit(texts: pa.Array, labels: np.ndarray, features: int, rounds: int = 600) -> tuple[np.ndarray, np.ndarray, float]:
     """(word hashes in order, their weights, bias)."""
-    words, number, row, _, _ = sentence_words(texts)
     positive = labels == 1
-    if not positive.any() or positive.all() or not len(words):
-        return np.empty(0, np.uint64), np.empty(0), -30.0
-    # presence of words in documents
-    pairs = np.unique(np.stack([words, row.astype(np.uint64)], axis=1), axis=0)
-    vocab, at = np.unique(pairs[:, 0], return_index=True)
-    bad = np.add.reduceat(positive[pairs[:, 1].astype(np.int64)].astype(np.int64), at)
-    seen = np.diff(np.append(at, len(pairs)))
-    n, n_bad = len(labels), positive.sum()
+    n, n_bad = len(labels), int(positive.sum())
+    none = np.empty(0, np.uint64), np.empty(0), -30.0
+    if not n_bad or n_bad == n:
+        return none
+    # a slice of documents at a time: presence of features in documents, then the sentences' chosen features
+    slices = [(at, texts.slice(at, SLICE)) for at in range(0, n, SLICE)]
+    found = [_presence(part, positive[at : at + SLICE]) for at, part in slices]
+    vocab, back = np.unique(np.concatenate([f[0] for f in found]), return_inverse=True)
+    seen = np.bincount(back, weights=np.concatenate([f[1] for f in found]), minlength=len(vocab))
+    bad = np.bincount(back, weights=np.concatenate([f[2] for f in found]), minlength=len(vocab))
     expected = seen * n_bad / n
     chi = (bad - expected) ** 2 / np.maximum(expected * (1 - n_bad / n) * (1 - seen / n), 1e-9)
-    chosen = np.flatnonzero((seen >= 3) & (chi > 2 * np.log(len(vocab)) + 5))
-    chosen = np.sort(chosen[np.argsort(-chi[chosen], kind="stable")[:features]])
-    vocab = vocab[chosen]
-    w, s, owner, _ = _distinct(words, number, row)
-    place = np.minimum(np.searchsorted(vocab, w), max(0, len(vocab) - 1))
+    chosen = np.flatnonzero((seen >= 3) & (chi > 2 * np.log(max(2, len(vocab))) + 5))
+    vocab = vocab[np.sort(chosen[np.argsort(-chi[chosen], kind="stable")[:features]])]
     if not len(vocab):
-        return vocab, np.empty(0), -30.0
-    keep = vocab[place] == w
-    place, s = place[keep], s[keep]
+        return none
+    place, s, owner = [], [], []
+    for at, part in slices:
+        words, number, row, _, _ = sentence_words(part)
+        w, which, rows_of, _ = _distinct(words, number, row)
+        p = np.minimum(np.searchsorted(vocab, w), len(vocab) - 1)
+        keep = vocab[p] == w
+        place.append(p[keep])
+        s.append(which[keep] + sum(map(len, owner)))
+        owner.append(rows_of + at)
+    place, s, owner = np.concatenate(place), np.concatenate(s), np.concatenate(owner)
     sentences = len(owner)
     weights, bias = np.zeros(len(vocab)), -9.0
     speed, speed_b = np.full(len(vocab), 1e-6), 1e-6
@@ -107,7 +124,7 @@ def fit(texts: pa.Array, labels: np.ndarray, features: int, rounds: int = 600) -
     return vocab, weights, float(bias)
 
 
-def train(docs: DataFrame, labels: DataFrame, most: int = 3000, features: int = 4096) -> tuple[bytes, bytes, float]:
+def train(docs: DataFrame, labels: DataFrame, most: int = 2000, features: int = 4096) -> tuple[bytes, bytes, float]:
     """docs: doc_id, text; labels: doc_id, toxic (0 or 1). At most `most` documents of each label are used."""
     marked = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
     sides = [marked.where(f"toxic = {y}").orderBy(F.xxhash64("doc_id"), "doc_id").limit(most) for y in (0, 1)]
