@@ -22,8 +22,10 @@ import struct
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
@@ -63,7 +65,9 @@ def _distinct_words(shards: int):
         for batch in small_batches(batches, "text"):
             data, at = raw_bytes(batch.column("text"))
             starts, ends, _ = word_spans(data, at)
-            keys, first = np.unique(PrefixHash(data).of(starts, ends), return_index=True)
+            back, keys = pd.factorize(PrefixHash(data).of(starts, ends))
+            first = np.empty(len(keys), np.int64)
+            first[back[::-1]] = np.arange(len(back))[::-1]
             text = data.tobytes()
             for key, i, j in zip(keys.tolist(), starts[first].tolist(), ends[first].tolist()):
                 if key not in found:
@@ -77,21 +81,26 @@ def _distinct_words(shards: int):
     return run
 
 
+@lru_cache(maxsize=1)
+def _tokenizer(path: str):
+    import os
+
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(path)
+
+
 def _encode_words(folder: str, path: str):
     """Encodes a shard's words, each once, and writes sorted hashes, where each word's ids start, and all ids."""
 
     def run(table: pa.Table) -> pa.Table:
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
         shard = table.column("shard")[0].as_py()
         keys = np.concatenate([np.frombuffer(x, np.uint64) for x in table.column("keys").to_pylist()])
         words = [w for x in table.column("words").to_pylist() for w in x.split(b" ")]
         keys, first = np.unique(keys, return_index=True)
         words = [words[i] for i in first.tolist()]
-        tokenizer = Tokenizer.from_file(path)
+        tokenizer = _tokenizer(path)
         marks = {m: pack_ids(tokenizer.encode(m.decode(), add_special_tokens=False).ids) for m in (b".", b",")} | {b"": b""}
         parts = [parted(w) for w in words]
         cores = list({core for core, _ in parts})
@@ -156,10 +165,15 @@ def encode(texts: pa.Array, vocab: Vocabulary, end_id: int) -> tuple[np.ndarray,
     """(all ids, where each row's ids start, with the end); each row ends with end_id."""
     data, at = raw_bytes(texts)
     starts, ends, row = word_spans(data, at)
-    keys, back = np.unique(PrefixHash(data).of(starts, ends), return_inverse=True)
-    count, flat = vocab.find(keys)
-    n = count[back]
-    source = np.repeat((np.cumsum(count) - count)[back] - (np.cumsum(n) - n), n)
+    back, keys = pd.factorize(PrefixHash(data).of(starts, ends))
+    order = np.argsort(keys)
+    count, flat = vocab.find(keys[order])
+    where = np.empty(len(keys), np.int64)
+    where[order] = np.cumsum(count) - count
+    sizes = np.empty(len(keys), np.int64)
+    sizes[order] = count
+    n = sizes[back]
+    source = np.repeat(where[back] - (np.cumsum(n) - n), n)
     out = np.full(int(n.sum()) + len(texts), end_id, "<u4")
     within = np.arange(len(source))
     out[within + np.repeat(row, n)] = flat[source + within]
