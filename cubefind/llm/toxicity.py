@@ -67,7 +67,7 @@ def _distinct(words: np.ndarray, number: np.ndarray, row: np.ndarray) -> tuple[n
     return w[new], s[new], row[first], first
 
 
-SLICE = 200
+SLICE = 1 << 20
 
 
 def _presence(texts: pa.Array, positive: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -86,8 +86,12 @@ def fit(texts: pa.Array, labels: np.ndarray, features: int, rounds: int = 600) -
     if not n_bad or n_bad == n:
         return none
     # a slice of documents at a time: presence of features in documents, then the sentences' chosen features
-    slices = [(at, texts.slice(at, SLICE)) for at in range(0, n, SLICE)]
-    found = [_presence(part, positive[at : at + SLICE]) for at, part in slices]
+    whole = pa.RecordBatch.from_arrays([texts], names=["text"])
+    slices, at = [], 0
+    for part in small_batches([whole], "text", SLICE):
+        slices.append((at, part.column("text")))
+        at += part.num_rows
+    found = [_presence(part, positive[at : at + len(part)]) for at, part in slices]
     vocab, back = np.unique(np.concatenate([f[0] for f in found]), return_inverse=True)
     seen = np.bincount(back, weights=np.concatenate([f[1] for f in found]), minlength=len(vocab))
     bad = np.bincount(back, weights=np.concatenate([f[2] for f in found]), minlength=len(vocab))
@@ -147,7 +151,7 @@ _SENTENCE_TYPE = pa.list_(pa.struct([pa.field("start", pa.int64()), pa.field("en
 def _score(model: tuple[bytes, bytes, float], locate: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab, weights, bias = np.frombuffer(model[0], np.uint64), np.frombuffer(model[1]), model[2]
-        for batch in small_batches(batches, "text_bytes"):
+        for batch in small_batches(batches, "text_bytes", 2 << 20):
             n = batch.num_rows
             words, number, row, start, end = sentence_words(batch.column("text_bytes"))
             if len(vocab) and len(words):
