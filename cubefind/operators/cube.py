@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cubefind.model import Encoded, merged
+from cubefind.sources.io import stored
 
 MAX_DIMS = 12
 
@@ -24,11 +25,11 @@ def _finish(enc: Encoded, cells: DataFrame) -> DataFrame:
     return cells.select("gid", *enc.codes, enc.weight_of().alias("m"), enc.value_of().alias("v"))
 
 
-def build_cube(enc: Encoded, strategy: str = "cube", max_fixed: int | None = None, min_share: float | None = None) -> DataFrame:
+def build_cube(enc: Encoded, strategy: str = "cube", max_fixed: int | None = None, min_share: float | None = None, depth: int = 2) -> DataFrame:
     """strategy: 'cube' groups once through Spark's CUBE over the base cuboid; 'sets' through the grouping sets with at
-    most max_fixed fixed dimensions; 'lattice' rolls every cuboid up from its smallest parent; 'levels' extends, one
-    dimension at a time, only cells with at least min_share of the total (anti-monotone for non-negative measures) and
-    keeps the children of such cells, whatever their size."""
+    most max_fixed fixed dimensions; 'lattice' rolls every cuboid up from its smallest parent; 'levels' goes from the total
+    down one dimension at a time and keeps just the cells that searches of the given depth read for peer sets of
+    min_share of the total or more (for non-negative measures; exact above that weight)."""
     d = len(enc.dims)
     if d > MAX_DIMS:
         raise ValueError(f"{d} dimensions make {2**d} groupings; at most {MAX_DIMS} are allowed")
@@ -48,8 +49,6 @@ def build_cube(enc: Encoded, strategy: str = "cube", max_fixed: int | None = Non
         full = 2**d - 1
         made: dict[int, DataFrame] = {full: enc.base.select(F.lit(full).alias("gid"), *enc.codes, "s", "n", "hi", "lo", "a")}
         for g in sorted(range(full), key=lambda x: -x.bit_count()):
-            if max_fixed is not None and g.bit_count() > max_fixed and False:
-                continue
             # the parent whose extra dimension has the smallest domain
             extra = min((i for i in range(d) if not g & bit(d, i)), key=lambda i: enc.sizes[i])
             up = made[g | bit(d, extra)]
@@ -61,22 +60,28 @@ def build_cube(enc: Encoded, strategy: str = "cube", max_fixed: int | None = Non
             out = frame if out is None else out.unionByName(frame)
         return _finish(enc, out)
     if strategy == "levels":
-        return _finish(enc, _levels(enc, min_share or 0.0))
+        return _finish(enc, _levels(enc, min_share or 0.0, depth))
     raise ValueError(f"unknown strategy {strategy}")
 
 
-def _levels(enc: Encoded, min_share: float) -> DataFrame:
-    """Cells reached from the root through cells of at least min_share of the total; each by one order of dimensions."""
+def _levels(enc: Encoded, min_share: float, depth: int) -> DataFrame:
+    """All cells that lead, when at most `depth` of their dimensions are opened, to a cell of min_share of the total.
+
+    Those are the cells that chains of that depth read for peer sets of such weight. If a cell has the property, so has the
+    cell without its last fixed dimension; hence one pass per level over the rows of cells that have it, each cell
+    reached by one order of dimensions, is enough."""
     d = len(enc.dims)
     names = enc.codes
     base = enc.base.select(*(F.col(c).alias(f"b{i}") for i, c in enumerate(names)), "s", "n", "hi", "lo", "a")
     rows = base.select(F.lit(0).alias("gid"), F.lit(-1).alias("last"), *(F.lit(0).alias(c) for c in names), *base.columns)
-    total = enc.base.agg(F.sum(enc.weight_of()).alias("t")).first()["t"] or 0
+    total = float(enc.base.agg(F.sum(enc.weight_of()).alias("t")).first()["t"] or 0)
     key = ["gid", "last", *names]
-    out = rows.groupBy(*key).agg(*merged())
-    everything = out
     weight = enc.weight_of()
-    for level in range(d):
+    out = rows.groupBy(*key).agg(*merged())
+    if min_share > 0:
+        out = stored(out, "level")
+    big = out.where(weight >= F.lit(total * min_share)).select("gid", *names)
+    for level in range(1, d + 1):
         # children of a cell fix one later dimension
         nxt = F.explode(F.expr(f"filter(array({', '.join(map(str, range(d)))}), j -> j > last)")).alias("j")
         wide = rows.select(*rows.columns, nxt)
@@ -84,10 +89,26 @@ def _levels(enc: Encoded, min_share: float) -> DataFrame:
         power = F.element_at(F.array(*(F.lit(bit(d, i)) for i in range(d))), F.col("j") + 1)
         rows = wide.select((F.col("gid") + power).cast("int").alias("gid"), F.col("j").alias("last"), *fixed, *base.columns)
         cells = rows.groupBy(*key).agg(*merged())
-        everything = everything.unionByName(cells)
-        big = cells.where(weight >= F.lit(float(total) * min_share)).select(*key)
-        rows = rows.join(big, key, "left_semi")
-    return everything.drop("last")
+        if min_share > 0:  # each level as tables: the next one starts from a short plan
+            cells = stored(cells, "level")
+            big = stored(big.unionByName(cells.where(weight >= F.lit(total * min_share)).select("gid", *names)), "big")
+            near = stored(_opened(cells.select(*key), big, names, min(depth, level)).select(*key), "near")
+            cells = cells.join(near, key, "left_semi")
+            rows = stored(rows.join(near, key, "left_semi"), "rows")
+        out = out.unionByName(cells)
+    return out.drop("last")
+
+
+def _opened(cells: DataFrame, big: DataFrame, names: list[str], depth: int) -> DataFrame:
+    """Cells that are big once at most `depth` of their fixed dimensions are opened."""
+    d = len(names)
+    removals = [sum(bit(d, i) for i in t) for k in range(depth + 1) for t in combinations(range(d), k)]
+    masks = F.explode(F.filter(F.array(*map(F.lit, removals)), lambda t: t.bitwiseAND(F.col("gid")) == t)).alias("t")
+    each = cells.select("*", masks)
+    up = [F.when(F.col("t").bitwiseAND(bit(d, i)) != 0, F.lit(0)).otherwise(F.col(c)).alias(f"u{c}") for i, c in enumerate(names)]
+    each = each.select(*cells.columns, (F.col("gid") - F.col("t")).alias("ugid"), *up)
+    on = big.select(F.col("gid").alias("ugid"), *(F.col(c).alias(f"u{c}") for c in names))
+    return each.join(on, ["ugid", *(f"u{c}" for c in names)], "left_semi").select(*cells.columns).distinct()
 
 
 def total_of(cube: DataFrame) -> float:

@@ -100,7 +100,7 @@ class Sql:
                 cdf = normal_cdf_sql("(gap / sqrt(greatest(variance, 1e-300)))")
                 out.append(f"SELECT {key}, m, '{kind}' AS type, '{'high' if first else 'low'}' AS direction, subject, CASE WHEN variance <= {FLAT} * sxx / k THEN CASE WHEN gap > {FLAT} * abs(top) THEN 1.0 ELSE 0.0 END ELSE {cdf} END AS significance FROM {kind}_c")
         self.add("found", " UNION ALL ".join(out))
-        self.add("scored", f"SELECT {key}, type, direction, subject, CAST(m AS DOUBLE) / (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0) AS weight, significance FROM found")
+        self.add("scored", f"SELECT {key}, m, type, direction, subject, CAST(m AS DOUBLE) / (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0) AS weight, significance FROM found")
         self.add("findings", "SELECT *, weight * significance AS score FROM scored")
         return self
 

@@ -158,13 +158,15 @@ class Search:
         return [i for i, d in enumerate(self.enc.dims) if d.ordinal]
 
     @staticmethod
-    def prepare(ds: Dataset, strategy: str = "cube", min_percent: float | None = None, counters: Counters | None = None) -> Search:
+    def prepare(ds: Dataset, strategy: str = "cube", min_percent: float | None = None, counters: Counters | None = None, depth: int = 2) -> Search:
+        """With min_percent, the cube holds what searches up to that depth need for peer sets of that share of the total:
+        pass the same min_percent in the options."""
         counters = counters or Counters()
         with counters.timed("encode"):
             enc = encode(ds)
         with counters.timed("cube"):
-            if strategy == "levels" or min_percent is not None:
-                cube = build_cube(enc, "levels" if strategy == "levels" else strategy, min_share=(min_percent or 0) / 100)
+            if min_percent is not None:
+                cube = build_cube(enc, "levels", min_share=min_percent / 100, depth=depth)
             else:
                 cube = build_cube(enc, strategy)
             cube = cube.persist(StorageLevel.MEMORY_AND_DISK)
@@ -210,11 +212,12 @@ class Search:
                 cells = self.cube.where(F.col(self.codes[a]) != 0)
                 for x in chain.dims:
                     cells = cells.where(F.col(self.codes[x]) != 0)
-                if parents is not None:
-                    own = of_wave(cells.withColumn("self", F.struct(*key)), [a]).select("self.*")
-                    cells = cells.join(own, key, "left_semi")
+                if parents is not None:  # the cells whose parent along this axis is in the wave
+                    rest = [c for j, c in enumerate(self.codes) if j != a]
+                    up = parents.where(F.col(self.codes[a]) == 0).select((F.col("gid") + bit(len(self.codes), a)).alias("gid"), *rest)
+                    cells = cells.join(F.broadcast(up) if self.small else up, ["gid", *rest], "left_semi")
                 made = series_by_joins(cells, self.cube, self.codes, chain).select("gid", *self.codes, "m", F.lit(i).alias("chain"), "value")
-                out.append(of_wave(made, [a]))
+                out.append(members(made, self.codes, [a]))
         return out
 
     def store(self, chains: list[Chain]) -> DataFrame:
@@ -361,7 +364,7 @@ FINDING = "place int, score double, weight double, significance double, cell map
 def find(ds: Dataset, counters: Counters | None = None, **options) -> DataFrame:
     """The k best findings of a dataset: place, score, weight, significance, cell, axis, chain, type, direction, subject."""
     o = Options(**options)
-    return Search.prepare(ds, o.strategy, None, counters).find(o, counters)
+    return Search.prepare(ds, o.strategy, o.min_percent, counters, o.tau).find(o, counters)
 
 
 def needed_partitions(cube: DataFrame, need: DataFrame, codes: list[str], chain: Chain) -> DataFrame:

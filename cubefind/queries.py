@@ -237,8 +237,9 @@ def flat(found: DataFrame, given: Input) -> DataFrame:
 
 def top(given: Input, **options) -> Query:
     def run(spark, folder):
-        search = Search.prepare(dataset(spark, folder, given))
-        out = flat(search.find(Options(**options)), given)
+        o = Options(**options)
+        search = Search.prepare(dataset(spark, folder, given), min_percent=o.min_percent, depth=o.tau)
+        out = flat(search.find(o), given)
         search.release()
         return out
 
@@ -268,8 +269,9 @@ searched("q_topk_documents", DOCUMENTS)
 searched("q_events_daily", EVENTS)
 searched("q_events_count", EVENTS.with_agg("count"))
 searched("q_conversations", CONVERSATIONS)
+searched("q_topk_levels", D4, where="CAST(m AS DOUBLE) >= 0.05 * (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0)", k=40, min_percent=5.0)
 searched("q_topk_weighted", Input(D4.source, D4.dims, "0.7 * l_extendedprice + 0.3 * l_quantity"))
-query("q_case_tablet")(top(Input(TABLET.source, TABLET.dims[:8])))
+query("q_case_tablet")(top(TABLET, min_percent=15.0))
 query("q_case_intern_names")(top(Input(INTERN.source, (INTERN.dims[0], *INTERN.dims[3:7]), "1", "count")))
 
 
@@ -359,7 +361,7 @@ def q_view_deviation(spark, folder):
     return baselines.view_deviation(facts, F.col("brand") == "Brand#11", ["returnflag", "priority", "ship_year"], F.col("x")).select("dim", *six("l1", "kl"))
 
 
-@query("q_slice_drill", "SELECT year(l_shipdate) AS ship_year, l_returnflag AS returnflag, CAST(sum(CAST(l_extendedprice AS DECIMAL(18, 2))) AS DOUBLE) AS m FROM lineitem WHERE l_linestatus = 'O' GROUP BY ROLLUP (year(l_shipdate), l_returnflag)")
+@query("q_slice_drill", "SELECT CAST(year(l_shipdate) AS INT) AS ship_year, l_returnflag AS returnflag, CAST(sum(CAST(l_extendedprice AS DECIMAL(18, 2))) AS DOUBLE) AS m FROM lineitem WHERE l_linestatus = 'O' GROUP BY ROLLUP (year(l_shipdate), l_returnflag)")
 def q_slice_drill(spark, folder):
     rows = workloads.load(spark, folder, "lineitem").where("l_linestatus = 'O'")
     rows = rows.select(F.year("l_shipdate").alias("ship_year"), F.col("l_returnflag").alias("returnflag"), F.col("l_extendedprice").cast("decimal(18,2)").alias("x"))
@@ -430,7 +432,7 @@ def q_rendered(spark, folder):
     return render(search.find(Options(k=5))).select("place", "text")
 
 
-@query("q_stream_equals_batch", Sql(EVENTS).cells().sql("SELECT c.day, c.hour, c.event_type, CAST(sum(x) AS DOUBLE) AS s, count(*) AS n FROM facts c GROUP BY 1, 2, 3"))
+@query("q_stream_equals_batch", Sql(EVENTS).cells().sql("SELECT CAST(c.day AS INT) AS day, CAST(c.hour AS INT) AS hour, c.event_type, CAST(sum(x) AS DOUBLE) AS s, count(*) AS n FROM facts c GROUP BY 1, 2, 3"))
 def q_stream_equals_batch(spark, folder):
     from cubefind.streaming.maintain import maintain_from_parquet
 

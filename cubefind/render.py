@@ -16,9 +16,8 @@ def render(findings: DataFrame) -> DataFrame:
     """Adds text: one sentence a finding."""
     where = F.when(F.size("cell") > 0, F.concat(F.lit("Where "), F.array_join(F.transform(F.array_sort(F.map_entries("cell")), lambda e: F.concat(e["key"], F.lit(" is "), e["value"])), " and "), F.lit(", "))).otherwise(F.lit(""))
     steps = F.split("chain", ">")
-    phrase = F.element_at(steps, 1)
     for name, words in WORDS.items():
-        steps = F.transform(steps, lambda s, name=name, words=words: F.when(s.startswith(name + "@"), F.concat(F.lit(words + " across "), F.substring_index(s, "@", -1))).otherwise(s))
+        steps = F.transform(steps, _spoken(name, words))
     phrase = F.array_join(F.reverse(steps), " of the ")
     what = (
         F.when(F.col("type") == "first", F.concat(F.col("axis"), F.lit(" "), F.col("subject"), F.lit(" stands out as the highest by ")))
@@ -29,6 +28,10 @@ def render(findings: DataFrame) -> DataFrame:
     return findings.withColumn("text", F.concat(where, what, phrase, tail))
 
 
+def _spoken(name: str, words: str):
+    return lambda s: F.when(s.startswith(name + "@"), F.concat(F.lit(words + " across "), F.substring_index(s, "@", -1))).otherwise(s)
+
+
 def series_of(search: Search, cell: dict[str, int], axis: str, chain: Chain) -> DataFrame:
     """member (code), value (its name), raw (the plain aggregate), derived (the chain's value), of one peer set."""
     index = {d.name: i for i, d in enumerate(search.enc.dims)}

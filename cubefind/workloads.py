@@ -101,11 +101,11 @@ def dataset(spark: SparkSession, folder: str, given: Input) -> Dataset:
 # ---- experiments: each returns a table of measurements ----------------------------------------------------------------
 
 
-def _timed(search: Search, o: Options) -> tuple[float, Counters]:
+def _timed(search: Search, o: Options) -> tuple[float, Counters, list]:
     c = Counters()
     began = time.perf_counter()
-    search.find_rows(o, c)
-    return time.perf_counter() - began, c
+    rows = search.find_rows(o, c)
+    return time.perf_counter() - began, c, rows
 
 
 def _fresh(search: Search) -> None:
@@ -119,8 +119,7 @@ ROW = "experiment string, method string, parameter string, value double, seconds
 
 def _row(name: str, method: str, parameter: str, value: float, search: Search, o: Options) -> tuple:
     _fresh(search)
-    seconds, c = _timed(search, o)
-    rows = search.find_rows(o)
+    seconds, c, rows = _timed(search, o)
     return name, method, parameter, float(value), seconds, len(c.waves), float(rows[0]["score"]) if rows else 0.0
 
 

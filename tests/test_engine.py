@@ -181,8 +181,10 @@ def test_cube_strategies_agree(three):
     cube = rows_of(build_cube(enc))
     assert cube == rows_of(build_cube(enc, "lattice")) == rows_of(build_cube(enc, "levels")) == rows_of(build_cube(enc, "sets"))
     assert rows_of(build_cube(enc, max_fixed=1)) == [r for r in cube if r[0].bit_count() <= 1]
-    some = rows_of(build_cube(enc, "levels", min_share=0.2))
-    assert set(some) < set(cube) and {r for r in cube if r[0].bit_count() <= 1} <= set(some)
+    some = rows_of(build_cube(enc, "levels", min_share=0.45, depth=1))
+    big = {r[:4] for r in cube if r[4] >= 0.45 * cube[0][4] or r[0] == 0}
+    up = lambda r: [r[:4]] + [(r[0] - (4 >> i), *(0 if j == i else c for j, c in enumerate(r[1:4]))) for i in range(3) if r[0] & (4 >> i)]
+    assert some == [r for r in cube if big & set(up(r))] and len(some) < len(cube)
     assert lookup(build_cube(enc), enc, {"a": 1, "b": 2}).count() == 1
 
 
@@ -208,6 +210,16 @@ def test_iceberg_by_peer_set_is_exact_above_the_bound(three):
     assert iceberg(s.cube, 20, s.codes, "entry").count() < iceberg(s.cube, 20, s.codes, "peer").count() <= s.cube.count()
 
 
+def test_a_thinned_cube_is_exact_above_its_bound(three):
+    for tau in (2, 3):
+        s = Search.prepare(three)
+        whole = [tuple(r) for r in s.find_rows(Options(tau=tau, k=2000)) if r.weight >= 0.3]
+        thin = Search.prepare(three, min_percent=30, depth=tau)
+        assert thin.cells < s.cells
+        got = [tuple(r) for r in thin.find_rows(Options(tau=tau, k=2000, min_percent=30))]
+        assert [r[:-3] for r in got] == [r[:-3] for r in whole]
+
+
 def test_constraint(three):
     found = find(three, k=50, only={"b": "p"}).collect()
     assert found and all(r.cell.get("b") == "p" for r in found)
