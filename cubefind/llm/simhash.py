@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubefind.llm.shared import as_bytes, small_batches, stored
+from cubefind.llm.shared import as_bytes, mix, small_batches, stored
 
 BLOCK, RADIUS = 23, 3
 GENERATOR = 0b101011100011  # fixed value: generator polynomial of the binary Golay code, x^11+x^9+x^7+x^6+x^5+x+1
@@ -183,14 +183,42 @@ def near_duplicates(docs: DataFrame, size: int = 3, most: int = 2) -> DataFrame:
     return marked.join(by_fp, "fp").select("doc_id", "row_id", digits, "component_id")
 
 
-def keep_one(docs: DataFrame, size: int = 3, most: int = 2) -> DataFrame:
+def _more_fingerprints(size: int, tables: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in small_batches(batches, "text"):
+            made = []
+            for text in batch.column("text").to_pylist():
+                hashes = shingle_hashes(text, size)
+                own = hashes.astype(np.uint64)
+                made.append((fingerprint(hashes), *(fingerprint(mix(own + np.uint64(k))) for k in range(1, tables))))
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("row_id"), *(pa.array(c, pa.int64()) for c in zip(*made))], names=["doc_id", "row_id", *(f"fp{k}" for k in range(tables))])
+
+    return run
+
+
+def keep_one(docs: DataFrame, size: int = 3, most: int = 2, tables: int = 4) -> DataFrame:
     """The rows of docs but for all rows of a group save one: the least doc_id stays (ids before null), of repeated
-    rows the first in the table. docs must give the same rows in the same order when read again, as tables do."""
-    marked = stored(fingerprints(docs, size), "fingerprints")
+    rows the first in the table. docs must give the same rows in the same order when read again, as tables do.
+
+    Table 0 is the fingerprint of near_duplicates. One fingerprint within two bits misses about half of the copies in
+    which one word of some hundred is changed (three bits differ on average); the further tables are fingerprints of the
+    same shingles under other hash functions, each covered and compared in the same way, and a link in any table counts."""
+    rows = docs.select("doc_id", F.monotonically_increasing_id().alias("row_id"), as_bytes().alias("text"))
+    names = [f"fp{k}" for k in range(tables)]
+    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, row_id long, " + ", ".join(f"{n} long" for n in names)
+    marked = stored(rows.mapInArrow(_more_fingerprints(size, tables), schema), "fingerprints")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_id")).alias("first")
-    classes = stored(marked.groupBy("fp").agg(first), "fingerprint-classes")
-    found = components(links(classes.select("fp"), most))
-    rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    classes = stored(marked.groupBy(*names).agg(first, F.min("row_id").alias("class")), "fingerprint-classes")
+    edges = None
+    for n in names:
+        own = stored(classes.groupBy(F.col(n).alias("fp")).agg(F.min("class").alias("head")), "fingerprint-table")
+        same = classes.select("class", F.col(n).alias("fp")).join(own, "fp").where("class <> head").select(F.col("head").alias("a"), F.col("class").alias("b"))
+        near = links(own.select("fp"), most)
+        near = near.join(own.select(F.col("fp").alias("a"), F.col("head").alias("x")), "a").join(own.select(F.col("fp").alias("b"), F.col("head").alias("y")), "b")
+        here = same.unionByName(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
+        edges = here if edges is None else edges.unionByName(here)
+    found = components(edges.distinct())
+    rooted = classes.join(found.withColumnRenamed("node", "class"), "class", "left").withColumn("root", F.coalesce("root", "class"))
     stay = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.row_id").alias("stay"))
     columns = [f"c{i}" for i in range(len(docs.columns))]
     rows = docs.toDF(*columns).withColumn("row_id", F.monotonically_increasing_id())

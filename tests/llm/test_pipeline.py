@@ -13,7 +13,7 @@ def test_stages(spark):
     from cubefind.llm.shared import stored
     from tests.llm.test_decontaminate import brute as leaks
     from tests.llm.test_line_chunks import brute as lines
-    from tests.llm.test_simhash import brute as groups
+    from tests.llm.test_simhash import kept_by_brute
 
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     assert [n for n, _ in p.STAGES] == ["toxicity", "line dedup", "simhash near-dedup", "benchmark decontamination", "packing"]
@@ -36,8 +36,8 @@ def test_stages(spark):
     assert all(r.n_chars == len(r.text) for r in short.collect() if r.text != left[r.doc_id])
     before = sorted(pairs(short))
     one = stored(p.drop_near_duplicates(spark, short, SF), "t")
-    want = {int(c) for _, _, c in groups([t for _, t in before], [i for i, _ in before])}
-    assert {i for i, _ in pairs(one)} == want
+    want = kept_by_brute([t for _, t in before], [i for i, _ in before])
+    assert sorted(str(i) for i, _ in pairs(one)) == want
     items = [(r.item_id, r.text) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()]
     before = sorted(pairs(one))
     rest = stored(p.drop_contaminated(spark, one, SF), "t")

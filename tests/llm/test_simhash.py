@@ -104,14 +104,57 @@ def test_links_and_components_of_dense_and_chained_fingerprints(spark):
     assert {f: roots.get(f, f) for f in fps} == {f: root(f) for f in fps}
 
 
+def brute_tables(t, tables=4):
+    from cubefind.llm.shared import mix
+
+    w = (t or "").encode().lower().split()
+    s = [b" ".join(w[i : i + 3]) for i in range(max(1, len(w) - 2))] if w else []
+    h = [xxhash.xxh64_intdigest(x, 42) for x in s]
+    out = [brute_fp(t)]
+    for k in range(1, tables):
+        # the same majority over mixed hashes; mixed values are read in memory order
+        m = [int.from_bytes(int(x).to_bytes(8, "little"), "big") for x in mix(np.array(h, np.uint64) + np.uint64(k))]
+        out.append(sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in m) > len(m)) if m else 0)
+    return out
+
+
+def kept_by_brute(rows, ids):
+    fps = [brute_tables(t) for t in rows]
+    up = list(range(len(rows)))
+
+    def root(x):
+        while up[x] != x:
+            x = up[x]
+        return x
+
+    for i in range(len(rows)):
+        for j in range(i):
+            if any((a ^ b).bit_count() <= 2 for a, b in zip(fps[i], fps[j])):
+                up[root(i)] = root(j)
+    groups = {}
+    for i, d in enumerate(ids):
+        groups.setdefault(root(i), []).append((d is None, d or 0))
+    return sorted(str(None if g[0] else g[1]) for g in map(min, groups.values()))
+
+
 def test_keep_one(spark):
     from cubefind.llm.simhash import keep_one
 
     rows = texts() + ["same text here again", "same text here again"]
+    rng = random.Random(6)
+    long = next(t for t in rows if t and len(t.split()) > 250).split()
+    edited = []
+    for _ in range(20):
+        w = list(long)
+        w[rng.randrange(len(w))] = "edit%d" % rng.randrange(99)
+        edited.append(" ".join(w))
+    rows += edited
     ids = [(7 * i) % 1009 for i in range(len(rows))]
     docs = frame(spark, rows, ids, extra=True)
     got = keep_one(docs)
     assert got.columns == docs.columns
-    groups = {c for _, _, c in brute(rows, ids)}
-    assert sorted(str(r.doc_id) for r in got.collect()) == sorted(groups)
+    left = sorted(str(r.doc_id) for r in got.collect())
+    assert left == kept_by_brute(rows, ids)
+    assert sum(str(i) in left for i in ids[-20:]) <= 3  # nearly all copies with one word changed go
     assert keep_one(frame(spark, ["x", "x", None], [3, 3, None])).count() == 2
+    assert keep_one(frame(spark, [])).count() == 0
