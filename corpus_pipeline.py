@@ -4,7 +4,7 @@ Every stage takes (spark, docs, sf_dir), where docs is a stored table with the c
 rows that the one before kept. All but the last return those columns; packing returns its pieces.
 
 Training labels of the toxicity stage are those rows of `labels` whose documents are still there; near duplicates are
-the groups of operator 5 under its contract (3-word shingles, 2 bits).
+the groups of operator 5 (3-word shingles, 2 bits), linked over four fingerprints for more recall than its query's one.
 """
 
 from __future__ import annotations
