@@ -144,6 +144,7 @@ def equal_texts(docs: DataFrame) -> DataFrame:
     best = F.min(F.struct((-F.col("n_chars")).alias("n"), F.col("doc_id").isNull().alias("none"), "doc_id", "row_id")).alias("best")
     groups = recipes.groupBy("list").agg(best, F.count("*").alias("group_size"))
     groups = groups.select("list", F.col("best.doc_id").alias("keep_id"), F.col("best.row_id").alias("keep_row"), "group_size")
+    groups = stored(groups, "recipe-groups")  # so that the join below is one that Spark may split where a list is hot
     return recipes.join(groups, "list").select(
         "doc_id", "row_id", "keep_id", "keep_row", "group_size", (F.col("row_id") == F.col("keep_row")).alias("kept"),
         (F.octet_length("recipe") / 16).cast("long").alias("n_chunks"), F.lower(F.hex("digest")).alias("text_sha256"),

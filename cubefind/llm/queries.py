@@ -108,6 +108,33 @@ QUERIES = {
     "op10_decontamination": op10_decontamination,
 }
 SQL = {
+    "op3_suffix_dedup": r"""
+WITH d AS (
+  SELECT row_number() OVER () AS r, doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n FROM documents
+), w AS (
+  SELECT r, i, hash(substr(h, 2 * i + 1, 400)) AS k, md5(substr(h, 2 * i + 1, 400)) AS m FROM d, unnest(range(0, n - 199)) AS u(i) WHERE n >= 200
+), twice AS (
+  SELECT k, m FROM w GROUP BY k, m HAVING count(*) > 1
+), hit AS (
+  SELECT r, i, lag(i) OVER (PARTITION BY r ORDER BY i) AS before FROM w JOIN twice USING (k, m)
+), island AS (
+  SELECT r, i, sum(CASE WHEN before IS NULL OR i - before > 200 THEN 1 ELSE 0 END) OVER (PARTITION BY r ORDER BY i) AS g FROM hit
+), run AS (
+  SELECT r, min(i) AS s, max(i) + 200 AS e FROM island GROUP BY r, g
+), piece AS (
+  SELECT r, coalesce(lag(e) OVER (PARTITION BY r ORDER BY s), 0) AS a, s AS b FROM run
+  UNION ALL SELECT r, coalesce((SELECT max(e) FROM run WHERE run.r = d.r), 0), n FROM d
+), kept AS (
+  SELECT r, string_agg(substr(h, (2 * a + 1)::BIGINT, (2 * (b - a))::BIGINT), '' ORDER BY a) AS k FROM piece JOIN d USING (r) GROUP BY r
+), gone AS (SELECT r, sum(e - s) AS n_removed, count(*) AS n_spans FROM run GROUP BY r)
+SELECT doc_id, n::BIGINT AS n_bytes, coalesce(n_removed, 0)::BIGINT AS n_removed, coalesce(n_spans, 0)::BIGINT AS n_spans, sha256(unhex(k)) AS kept_sha256
+FROM d JOIN kept USING (r) LEFT JOIN gone USING (r)""",
+    "op4_warc": r"""
+WITH p AS (
+  SELECT page_id, octet_length(encode(coalesce(html, '')))::BIGINT AS payload_bytes, sha256(coalesce(html, '')) AS payload_digest FROM pages
+), f AS (SELECT *, min(page_id) OVER (PARTITION BY payload_digest, payload_bytes) AS first FROM p)
+SELECT page_id, payload_bytes, payload_digest, CASE WHEN payload_bytes >= 100 AND first <> page_id THEN 'revisit' ELSE 'response' END AS record_type,
+       CASE WHEN payload_bytes >= 100 AND first <> page_id THEN first END AS refers_to FROM f""",
     "op7_exact_dedup": r"""
 WITH n AS (
   SELECT doc_id, coalesce(text, '') AS t, regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g') AS x FROM documents

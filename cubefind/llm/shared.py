@@ -32,8 +32,23 @@ def shared_dir(spark: SparkSession) -> str:
     return found if "://" in found or found.startswith("file:") else "file://" + os.path.abspath(found)
 
 
+_MADE: list[str] = []
+
+
 def new_folder(spark: SparkSession, what: str) -> str:
-    return f"{shared_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}"
+    _MADE.append(f"{shared_dir(spark).rstrip('/')}/{what}-{uuid.uuid4().hex}")
+    return _MADE[-1]
+
+
+def drop_intermediate(spark: SparkSession) -> int:
+    """Deletes what this driver's operators have put into the shared folder: for use once their results are written
+    elsewhere. Returns the number of folders."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    n = 0
+    while _MADE:
+        path = jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        n += path.getFileSystem(conf).delete(path, True)
+    return n
 
 
 def stored(df: DataFrame, what: str) -> DataFrame:
