@@ -148,12 +148,12 @@ SENTENCES = "array<struct<start:long,end:long,score:double>>"
 _SENTENCE_TYPE = pa.list_(pa.struct([pa.field("start", pa.int64()), pa.field("end", pa.int64()), pa.field("score", pa.float64())]))
 
 
-def _score(model: tuple[bytes, bytes, float], locate: float):
+def _score(model: tuple[bytes, bytes, float], locate: float, column: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         vocab, weights, bias = np.frombuffer(model[0], np.uint64), np.frombuffer(model[1]), model[2]
-        for batch in small_batches(batches, "text_bytes", 2 << 20):
+        for batch in small_batches(batches, column, 2 << 20):
             n = batch.num_rows
-            words, number, row, start, end = sentence_words(batch.column("text_bytes"))
+            words, number, row, start, end = sentence_words(batch.column(column).cast(pa.binary()))
             if len(vocab) and len(words):
                 place = np.minimum(np.searchsorted(vocab, words), len(vocab) - 1)
                 hit = vocab[place] == words
@@ -171,9 +171,8 @@ def _score(model: tuple[bytes, bytes, float], locate: float):
             else:
                 score, at = np.zeros(n), np.zeros(n + 1, np.int64)
                 spans = pa.StructArray.from_arrays([pa.array([], pa.int64()), pa.array([], pa.int64()), pa.array([], pa.float64())], names=["start", "end", "score"])
-            rest = {c: batch.column(c) for c in batch.schema.names if c != "text_bytes"}
             found = pa.ListArray.from_arrays(pa.array(at.astype(np.int32)), spans).cast(_SENTENCE_TYPE)
-            yield pa.RecordBatch.from_arrays([*rest.values(), pa.array(score), found], names=[*rest, "toxic_score", "sentences"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(score), found], names=[*batch.schema.names, "toxic_score", "sentences"])
 
     return run
 
@@ -182,6 +181,5 @@ def score(docs: DataFrame, model: tuple[bytes, bytes, float], locate: float = 0.
     """The columns of docs, then toxic_score and sentences (byte range and score of those scoring `locate` or more)."""
     columns = [f"c{i}" for i in range(len(docs.columns))]
     plain = docs.toDF(*columns)
-    whole = plain.withColumn("text_bytes", as_bytes(columns[docs.columns.index("text")]))
-    out = whole.mapInArrow(_score(model, locate), ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in plain.schema), "toxic_score double", f"sentences {SENTENCES}"]))
+    out = plain.mapInArrow(_score(model, locate, columns[docs.columns.index("text")]), ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in plain.schema), "toxic_score double", f"sentences {SENTENCES}"]))
     return out.select(*(F.col(c).alias(n) for c, n in zip(columns, docs.columns)), "toxic_score", "sentences")
