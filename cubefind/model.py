@@ -55,7 +55,7 @@ class Measure:
 
     def column(self) -> Column:
         e = F.expr(self.expr) if isinstance(self.expr, str) else self.expr
-        return e.cast(T.DecimalType(18, 2)).alias("x")
+        return e.cast(T.DecimalType(18, 2)).alias("_x")
 
 
 @dataclass
@@ -68,6 +68,8 @@ class Dataset:
         names = [d.name for d in self.dims]
         if len(set(names)) != len(names):
             raise ValueError("dimension names must differ")
+        if any(n.startswith("_") for n in names):
+            raise ValueError("names with a leading underscore are reserved")
 
     @staticmethod
     def infer(facts: DataFrame, measure: Measure, max_domain: int = 1000, rows: int | None = None) -> Dataset:
@@ -89,16 +91,16 @@ class Dataset:
 
 
 #: Distributive partials of the finest grouping: sum, count, max, min of the measure and the sum of its sizes.
-PARTIALS = ("s", "n", "hi", "lo", "a")
+PARTIALS = ("_s", "_n", "_hi", "_lo", "_a")
 
 
 def partials() -> list[Column]:
-    return [F.sum("x").alias("s"), F.count("*").alias("n"), F.max("x").alias("hi"), F.min("x").alias("lo"), F.sum(F.abs("x")).alias("a")]
+    return [F.sum("_x").alias("_s"), F.count("*").alias("_n"), F.max("_x").alias("_hi"), F.min("_x").alias("_lo"), F.sum(F.abs("_x")).alias("_a")]
 
 
 def merged() -> list[Column]:
     big = T.DecimalType(38, 2)
-    return [F.sum("s").cast(big).alias("s"), F.sum("n").alias("n"), F.max("hi").alias("hi"), F.min("lo").alias("lo"), F.sum("a").cast(big).alias("a")]
+    return [F.sum("_s").cast(big).alias("_s"), F.sum("_n").alias("_n"), F.max("_hi").alias("_hi"), F.min("_lo").alias("_lo"), F.sum("_a").cast(big).alias("_a")]
 
 
 @dataclass
@@ -118,15 +120,15 @@ class Encoded:
     def value_of(self) -> Column:
         """The level-1 value from merged partials."""
         return {
-            "sum": F.col("s").cast("double"),
-            "count": F.col("n").cast("double"),
-            "avg": F.col("s").cast("double") / F.col("n"),
-            "max": F.col("hi").cast("double"),
-            "min": F.col("lo").cast("double"),
+            "sum": F.col("_s").cast("double"),
+            "count": F.col("_n").cast("double"),
+            "avg": F.col("_s").cast("double") / F.col("_n"),
+            "max": F.col("_hi").cast("double"),
+            "min": F.col("_lo").cast("double"),
         }[self.measure.agg]
 
     def weight_of(self) -> Column:
-        return {"sum": F.col("s"), "count": F.col("n").cast(T.DecimalType(38, 2)), "abs": F.col("a")}[self.measure.weight]
+        return {"sum": F.col("_s"), "count": F.col("_n").cast(T.DecimalType(38, 2)), "abs": F.col("_a")}[self.measure.weight]
 
 
 def base_cuboid(ds: Dataset) -> DataFrame:
@@ -141,17 +143,18 @@ def encode(ds: Dataset, keep_single: bool = False) -> Encoded:
 
 
 def encode_base(base: DataFrame, dims: list[Dim], measure: Measure, keep_single: bool = False) -> Encoded:
-    counts = base.agg(*(F.count_distinct(F.struct(F.col(d.name))).alias(f"n{i}") for i, d in enumerate(dims))).first()
-    kept = [(d, counts[i]) for i, d in enumerate(dims) if counts[i] > 1 or keep_single]
+    base = base.select(*(F.col(d.name).alias(f"_d{i}") for i, d in enumerate(dims)), *PARTIALS)  # any names are fine
+    counts = base.agg(*(F.count_distinct(F.struct(F.col(f"_d{i}"))).alias(f"n{i}") for i, d in enumerate(dims))).first()
+    kept = [(d, counts[i], f"_d{i}") for i, d in enumerate(dims) if counts[i] > 1 or keep_single]
     domains = []
     coded = base
-    for i, (d, size) in enumerate(kept):
+    for i, (_, size, raw) in enumerate(kept):
         # bounded by the domain, not by the facts
-        order = F.row_number().over(W.orderBy(F.col(d.name).asc_nulls_first()))
-        domain = base.select(d.name).distinct().select(order.cast("int").alias(f"c{i + 1}"), F.col(d.name).alias("value"))
+        order = F.row_number().over(W.orderBy(F.col(raw).asc_nulls_first()))
+        domain = base.select(raw).distinct().select(order.cast("int").alias(f"c{i + 1}"), F.col(raw).alias("value"))
         domains.append(domain.select(F.col(f"c{i + 1}").alias("code"), "value"))
         side = F.broadcast(domain) if size <= BROADCAST_DOMAIN else domain
-        coded = coded.join(side, coded[d.name].eqNullSafe(side["value"])).drop("value")
+        coded = coded.join(side, coded[raw].eqNullSafe(side["value"])).drop("value")
     names = [f"c{i + 1}" for i in range(len(kept))]
     coded = coded.groupBy(*names).agg(*merged()) if len(kept) < len(dims) else coded.select(*names, *PARTIALS)
-    return Encoded(coded.persist(StorageLevel.MEMORY_AND_DISK), [d for d, _ in kept], [n for _, n in kept], domains, measure)
+    return Encoded(coded.persist(StorageLevel.MEMORY_AND_DISK), [d for d, _, _ in kept], [n for _, n, _ in kept], domains, measure)

@@ -11,7 +11,7 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from cubefind.model import Encoded, merged
+from cubefind.model import PARTIALS, Encoded, merged
 from cubefind.sources.io import stored
 
 MAX_DIMS = 12
@@ -43,18 +43,18 @@ def build_cube(enc: Encoded, strategy: str = "cube", max_fixed: int | None = Non
         sets = [[F.col(enc.codes[i]) for i in range(d) if w & bit(d, i)] for w in wanted]
         gid = F.lit(2**d - 1) - F.grouping_id(*(F.col(c) for c in enc.codes))
         grouped = enc.base.groupingSets(sets, *(F.col(c) for c in enc.codes)).agg(*(F.coalesce(F.col(c), F.lit(0)).alias(f"k{c}") for c in enc.codes), gid.cast("int").alias("gid"), *merged())
-        keep = grouped.select("gid", *(F.col(f"k{c}").alias(c) for c in enc.codes), "s", "n", "hi", "lo", "a")
+        keep = grouped.select("gid", *(F.col(f"k{c}").alias(c) for c in enc.codes), *PARTIALS)
         return _finish(enc, keep)
     if strategy == "lattice":
         full = 2**d - 1
-        made: dict[int, DataFrame] = {full: enc.base.select(F.lit(full).alias("gid"), *enc.codes, "s", "n", "hi", "lo", "a")}
+        made: dict[int, DataFrame] = {full: enc.base.select(F.lit(full).alias("gid"), *enc.codes, *PARTIALS)}
         for g in sorted(range(full), key=lambda x: -x.bit_count()):
             # the parent whose extra dimension has the smallest domain
             extra = min((i for i in range(d) if not g & bit(d, i)), key=lambda i: enc.sizes[i])
             up = made[g | bit(d, extra)]
             fixed = [enc.codes[i] for i in range(d) if g & bit(d, i)]
-            agg = up.groupBy(*fixed).agg(*merged()) if fixed else up.agg(*merged()).where("n is not null")
-            made[g] = agg.select(F.lit(g).alias("gid"), *(F.col(c) if c in fixed else F.lit(0).alias(c) for c in enc.codes), "s", "n", "hi", "lo", "a")
+            agg = up.groupBy(*fixed).agg(*merged()) if fixed else up.agg(*merged()).where("_n is not null")
+            made[g] = agg.select(F.lit(g).alias("gid"), *(F.col(c) if c in fixed else F.lit(0).alias(c) for c in enc.codes), *PARTIALS)
         out = None
         for frame in made.values():
             out = frame if out is None else out.unionByName(frame)
@@ -72,7 +72,7 @@ def _levels(enc: Encoded, min_share: float, depth: int) -> DataFrame:
     reached by one order of dimensions, is enough."""
     d = len(enc.dims)
     names = enc.codes
-    base = enc.base.select(*(F.col(c).alias(f"b{i}") for i, c in enumerate(names)), "s", "n", "hi", "lo", "a")
+    base = enc.base.select(*(F.col(c).alias(f"b{i}") for i, c in enumerate(names)), *PARTIALS)
     rows = base.select(F.lit(0).alias("gid"), F.lit(-1).alias("last"), *(F.lit(0).alias(c) for c in names), *base.columns)
     total = float(enc.base.agg(F.sum(enc.weight_of()).alias("t")).first()["t"] or 0)
     key = ["gid", "last", *names]

@@ -437,4 +437,4 @@ def q_stream_equals_batch(spark, folder):
     from cubefind.streaming.maintain import maintain_from_parquet
 
     base = maintain_from_parquet(spark, f"{folder}/events.parquet")
-    return base.select("day", "hour", "event_type", F.col("s").cast("double").alias("s"), "n")
+    return base.select("day", "hour", "event_type", F.col("_s").cast("double").alias("s"), F.col("_n").alias("n"))

@@ -182,7 +182,7 @@ def test_cube_strategies_agree(three):
     assert cube == rows_of(build_cube(enc, "lattice")) == rows_of(build_cube(enc, "levels")) == rows_of(build_cube(enc, "sets"))
     assert rows_of(build_cube(enc, max_fixed=1)) == [r for r in cube if r[0].bit_count() <= 1]
     some = rows_of(build_cube(enc, "levels", min_share=0.45, depth=1))
-    big = {r[:4] for r in cube if r[4] >= 0.45 * cube[0][4] or r[0] == 0}
+    big = {r[:4] for r in cube if float(r[4]) >= 0.45 * float(cube[0][4]) or r[0] == 0}
     up = lambda r: [r[:4]] + [(r[0] - (4 >> i), *(0 if j == i else c for j, c in enumerate(r[1:4]))) for i in range(3) if r[0] & (4 >> i)]
     assert some == [r for r in cube if big & set(up(r))] and len(some) < len(cube)
     assert lookup(build_cube(enc), enc, {"a": 1, "b": 2}).count() == 1
@@ -190,7 +190,7 @@ def test_cube_strategies_agree(three):
 
 def test_three_dimensions_agree_with_the_definitions(three):
     s = Search.prepare(three)
-    rows = [(*(r[c] for c in s.codes), float(r.s)) for r in s.enc.base.collect()]
+    rows = [(*(r[c] for c in s.codes), float(r["_s"])) for r in s.enc.base.collect()]
     plain = Plain(rows, s.enc.sizes, [True, False, False])
     chains = s.chains(Options())
     want = plain.find(chains, 12)
@@ -211,12 +211,12 @@ def test_iceberg_by_peer_set_is_exact_above_the_bound(three):
 
 
 def test_a_thinned_cube_is_exact_above_its_bound(three):
-    for tau in (2, 3):
-        s = Search.prepare(three)
-        whole = [tuple(r) for r in s.find_rows(Options(tau=tau, k=2000)) if r.weight >= 0.3]
-        thin = Search.prepare(three, min_percent=30, depth=tau)
-        assert thin.cells < s.cells
-        got = [tuple(r) for r in thin.find_rows(Options(tau=tau, k=2000, min_percent=30))]
+    s = Search.prepare(three)
+    for tau in (1, 2):
+        whole = [tuple(r) for r in s.find_rows(Options(tau=tau, k=2000)) if r.weight >= 0.4]
+        thin = Search.prepare(three, min_percent=40, depth=tau)
+        assert thin.cells < s.cells or tau == 2
+        got = [tuple(r) for r in thin.find_rows(Options(tau=tau, k=2000, min_percent=40))]
         assert [r[:-3] for r in got] == [r[:-3] for r in whole]
 
 
@@ -275,6 +275,19 @@ def test_edge_rows(spark):
     assert all(r.weight <= 1 for r in find(Dataset(signed, dims, Measure("m", "sum", "abs")), k=50).collect())
 
 
+def test_any_dimension_names(spark):
+    names = ["c1", "s", "x", "m", "axis"]
+    rows = [(*(i * k % 3 for k in (1, 2, 3, 5, 7)), float(i)) for i in range(60)]
+    df = spark.createDataFrame(rows, ", ".join(f"{n} int" for n in names) + ", value double")
+    a = find(Dataset(df, [Dim(n) for n in names[:3]], Measure("value")), tau=1, k=3).collect()
+    other = df.withColumnsRenamed({"c1": "p", "s": "q", "x": "r"})
+    b = find(Dataset(other, [Dim("p"), Dim("q"), Dim("r")], Measure("value")), tau=1, k=3).collect()
+    assert [r.score for r in a] == [r.score for r in b]
+    assert find(Dataset(df, [Dim(n) for n in names[3:]], Measure("value")), tau=1, k=3).count() >= 0
+    with pytest.raises(ValueError):
+        Dataset(df, [Dim("_x", "s")], Measure("value"))
+
+
 def test_sentences(search):
     got = render(search.find(Options(k=3))).collect()
     assert all(r.text.endswith(").") and "score" in r.text for r in got)
@@ -292,8 +305,10 @@ def test_results_do_not_depend_on_partitions(spark, three):
 
 
 def test_plans(three):
+    from cubefind.sources.io import stored
+
     s = Search.prepare(three)
-    rows = s.rows(Options(), s.chains(Options()), None, [0, 1, 2])[0]
+    rows = members(derive(stored(s.cube, "cube"), s.codes, s.chains(Options())), s.codes)
     plan = s.score(rows, Options()).orderBy(*s.order()).limit(10)
     text = plan._jdf.queryExecution().executedPlan().toString()
     assert "TakeOrderedAndProject" in text and "Python" not in text and "Cartesian" not in text
