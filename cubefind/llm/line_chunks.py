@@ -1,10 +1,14 @@
 """Line dedup by content-defined chunks of lines.
 
-A rolling hash over the hashes of the last two lines puts a boundary after about every third line, once a chunk has
-two; so the same lines are cut alike wherever they stand, soon after an insertion. A chunk of several lines with words
-in it that occurs again anywhere (same document included) is removed but for its first occurrence, by doc_id, then
-position. Occurrences are counted on 64-bit hashes with partial aggregation; the bytes of repeated chunks are then sent
-once a task and compared, and a hash under which bytes differ removes nothing. The text itself is never shuffled.
+A line of at least 16 bytes between its outer white space is a chunk of its own, so a repeated passage of such lines
+goes whatever stands round it. Runs of shorter lines, which mean little alone, are cut after about every third line, by
+the hash of the line itself, once a chunk has two. A chunk of one such line or of several lines with words in them that
+occurs again anywhere (same document included) is removed but for its first occurrence, by doc_id, then position.
+Occurrences are counted on 64-bit hashes with partial aggregation; the bytes of repeated chunks are then sent once a
+task and compared, and a hash under which bytes differ removes nothing. The text itself is never shuffled.
+
+Only whole lines go: a passage inside a longer line stays, as does a single short line, and of repeated runs of short
+lines the two ends may stay.
 
 Row numbers come from the scan: docs must give the same rows in the same order when read again, as tables do.
 
@@ -23,36 +27,35 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from xxhash import xxh64_intdigest
 
-from cubefind.llm.shared import SortedArrays, as_bytes, mix, small_batches, stored
+from cubefind.llm.shared import SortedArrays, as_bytes, small_batches, stored
 
-LEAST_LINES, EVERY, LONGEST = 2, 3, 200
+LEAST_LINES, EVERY, LONGEST, ALONE = 2, 3, 200, 16
 
 
-def chunk_ends(hashes: np.ndarray) -> list[int]:
+def chunk_ends(lines: list[bytes]) -> list[int]:
     """Line numbers past each chunk's last line."""
-    n = len(hashes)
-    rolled = hashes.copy()
-    rolled[1:] += hashes[:-1] * np.uint64(0xA24BAED4963EE407)
-    may = (np.flatnonzero(mix(rolled) % np.uint64(EVERY) == 0) + 1).tolist()
     out, start = [], 0
-    for end in [*may, n]:
-        while end - start > LONGEST:
-            start += LONGEST
-            out.append(start)
-        if end - start >= LEAST_LINES or end == n > start:
-            out.append(end)
-            start = end
+    for at, line in enumerate(lines):
+        if len(line) >= ALONE and len(line.strip()) >= ALONE:
+            if at > start:
+                out.append(at)
+            out.append(at + 1)
+            start = at + 1
+        elif (n := at + 1 - start) >= LONGEST or n >= LEAST_LINES and xxh64_intdigest(line, 3) % EVERY == 0:
+            out.append(at + 1)
+            start = at + 1
+    if start < len(lines):
+        out.append(len(lines))
     return out
 
 
 def line_chunks(text: bytes) -> list[tuple[int, int, int, bytes]]:
-    """(hash, first line, line past the last, bytes) of each chunk; hash 0: one line, or no words."""
+    """(hash, first line, line past the last, bytes) of each chunk; hash 0: one short line, or no words."""
     lines = text.split(b"\n")
-    hashes = np.array([xxh64_intdigest(x, 3) for x in lines], np.uint64)
     out, start = [], 0
-    for end in chunk_ends(hashes):
-        part = b"\n".join(lines[start:end])
-        counts = end - start >= LEAST_LINES and not part.isspace() and part
+    for end in chunk_ends(lines):
+        part = lines[start] if end - start == 1 else b"\n".join(lines[start:end])
+        counts = len(part.strip()) >= ALONE if end - start < LEAST_LINES else not part.isspace() and part
         out.append((xxh64_intdigest(part, 11) or 1 if counts else 0, start, end, part))
         start = end
     return out

@@ -1,7 +1,8 @@
+import random
 from collections import Counter
 
 from cubefind.llm.line_chunks import line_chunks, remove_repeated_lines
-from tests.llm.fixtures import frame, texts
+from tests.llm.fixtures import frame, texts, words
 
 
 def documents():
@@ -61,3 +62,24 @@ def test_repeated_rows_and_null_ids(spark):
     got = sorted(((r.doc_id is None, r.doc_id or 0), len(r.text)) for r in remove_repeated_lines(frame(spark, [t, t, t], [None, 4, 4])).collect())
     assert sorted(n for _, n in got)[-1] == len(t) and got[-1][1] < len(t)
     assert remove_repeated_lines(frame(spark, [])).count() == 0
+
+
+def planted(lines, size, copies=20):
+    """Texts of distinct lines, one passage of `lines` lines of `size` words in each; the passage's lines."""
+    rng = random.Random(lines)
+    passage = [" ".join(words(rng, size)) for _ in range(lines)]
+    out = []
+    for _ in range(copies):
+        own = [" ".join(words(rng, rng.randint(10, 40))) for _ in range(8)]
+        at = rng.randint(1, 7)
+        out.append("\n".join(own[:at] + passage + own[at:]))
+    return out, passage
+
+
+def test_repeated_passages_go_whole_and_own_lines_stay(spark):
+    for lines, size in ((1, 60), (2, 30), (4, 27), (6, 27)):
+        rows, passage = planted(lines, size)
+        got = [r.text.split("\n") for r in remove_repeated_lines(frame(spark, rows)).orderBy("doc_id").collect()]
+        assert got[0] == rows[0].split("\n")
+        for have, row in zip(got[1:], rows[1:]):
+            assert have == [x for x in row.split("\n") if x not in passage]
