@@ -4,7 +4,8 @@ Every stage takes (spark, docs, sf_dir), where docs is a stored table with the c
 rows that the one before kept. All but the last return those columns; packing returns its pieces.
 
 Training labels of the toxicity stage are those rows of `labels` whose documents are still there; near duplicates are
-the groups of operator 5 (3-word shingles, 2 bits), linked over four fingerprints for more recall than its query's one.
+texts whose 5-word shingles have a Jaccard similarity of 0.8 or more, together with the groups of operator 5 (3-word
+shingles, 2 bits) over four fingerprints.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ from pyspark.sql import functions as F
 
 from cubefind.llm.decontaminate import clean_documents
 from cubefind.llm.line_chunks import remove_repeated_lines
+from cubefind.llm.near_pairs import similar_rows
 from cubefind.llm.packing import pack
 from cubefind.llm.shared import stored
 from cubefind.llm.simhash import keep_one
@@ -39,7 +41,7 @@ def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return keep_one(docs)
+    return keep_one(docs, also=similar_rows(docs))
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

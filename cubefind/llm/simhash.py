@@ -196,13 +196,13 @@ def _more_fingerprints(size: int, tables: int):
     return run
 
 
-def keep_one(docs: DataFrame, size: int = 3, most: int = 2, tables: int = 4) -> DataFrame:
+def keep_one(docs: DataFrame, size: int = 3, most: int = 2, tables: int = 4, also: DataFrame | None = None) -> DataFrame:
     """The rows of docs but for all rows of a group save one: the least doc_id stays (ids before null), of repeated
     rows the first in the table. docs must give the same rows in the same order when read again, as tables do.
 
     Table 0 is the fingerprint of near_duplicates. One fingerprint within two bits misses about half of the copies in
     which one word of some hundred is changed (three bits differ on average); the further tables are fingerprints of the
-    same shingles under other hash functions, each covered and compared in the same way, and a link in any table counts."""
+    same shingles under other hash functions, each covered and compared in the same way, and a link in any table counts. `also`: further links a, b between row numbers."""
     rows = docs.select("doc_id", F.monotonically_increasing_id().alias("row_id"), as_bytes().alias("text"))
     names = [f"fp{k}" for k in range(tables)]
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, row_id long, " + ", ".join(f"{n} long" for n in names)
@@ -217,6 +217,10 @@ def keep_one(docs: DataFrame, size: int = 3, most: int = 2, tables: int = 4) ->
         near = near.join(own.select(F.col("fp").alias("a"), F.col("head").alias("x")), "a").join(own.select(F.col("fp").alias("b"), F.col("head").alias("y")), "b")
         here = same.unionByName(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
         edges = here if edges is None else edges.unionByName(here)
+    if also is not None:
+        of_row = marked.join(classes, names).select("row_id", "class")
+        ends = also.join(of_row.toDF("a", "x"), "a").join(of_row.toDF("b", "y"), "b").where("x <> y")
+        edges = edges.unionByName(ends.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
     found = components(edges.distinct())
     rooted = classes.join(found.withColumnRenamed("node", "class"), "class", "left").withColumn("root", F.coalesce("root", "class"))
     stay = rooted.groupBy("root").agg(F.min("first").alias("first")).select(F.col("first.row_id").alias("stay"))
