@@ -415,13 +415,13 @@ def q_size_vs_minsup(spark, folder):
     return cube.select(each).groupBy("percent").agg(F.count("*").alias("cells"))
 
 
-query("q_vary_k")(lambda spark, folder: workloads.vary_k(spark, folder, D3, (1, 10), ("shared", "bounded")))
+query("q_vary_k")(lambda spark, folder: workloads.vary_k(spark, folder, D6, methods=("shared",)).unionByName(workloads.vary_k(spark, folder, D3, (1, 10), ("shared", "bounded"))))
 query("q_vary_rows")(lambda spark, folder: workloads.vary_rows(spark, folder, D4))
 query("q_vary_dims")(lambda spark, folder: workloads.vary_dims(spark, folder))
 query("q_vary_depth")(lambda spark, folder: workloads.vary_depth(spark, folder, D3))
 query("q_vary_domain")(lambda spark, folder: workloads.vary_domain(spark, folder))
 query("q_ablation")(lambda spark, folder: workloads.ablation(spark, folder, D3))
-query("q_breakdown")(lambda spark, folder: workloads.breakdown(spark, folder, ds=(2, 4)))
+query("q_breakdown")(lambda spark, folder: workloads.breakdown(spark, folder, ds=(2, 4, 6)))
 
 
 @query("q_rendered")
