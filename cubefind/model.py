@@ -14,9 +14,13 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from cubefind.sources.io import stored
+
 AGGREGATES = ("sum", "count", "avg", "max", "min")
 #: A domain table up to this many values is broadcast to code the facts; a larger one is joined by shuffle.
 BROADCAST_DOMAIN = 200_000
+#: A domain up to this many values is numbered in one task.
+ONE_TASK = 1_000_000
 
 
 @dataclass(frozen=True)
@@ -112,6 +116,11 @@ class Encoded:
     sizes: list[int]
     domains: list[DataFrame]
     measure: Measure
+    raw: DataFrame | None = None
+
+    def release(self) -> None:
+        for frame in [self.base, *self.domains, *([self.raw] if self.raw is not None else [])]:
+            frame.unpersist()
 
     @property
     def codes(self) -> list[str]:
@@ -138,23 +147,38 @@ def base_cuboid(ds: Dataset) -> DataFrame:
 
 
 def encode(ds: Dataset, keep_single: bool = False) -> Encoded:
-    base = base_cuboid(ds).persist(StorageLevel.MEMORY_AND_DISK)
-    return encode_base(base, ds.dims, ds.measure, keep_single)
+    return encode_base(base_cuboid(ds), ds.dims, ds.measure, keep_single)
+
+
+def domain_of(base: DataFrame, raw: str, size: int) -> DataFrame:
+    """code, value: the column's values numbered from 1 in order, null first. A domain of more than ONE_TASK values is dealt by
+    ranges, numbered in each, and shifted by the number of values in the ranges before."""
+    values = base.select(F.col(raw).alias("value")).distinct()
+    order = F.col("value").asc_nulls_first()
+    if size <= ONE_TASK:
+        return values.select(F.row_number().over(W.orderBy(order)).cast("int").alias("code"), "value")
+    parts = int(base.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    ranged = stored(values.repartitionByRange(parts, order).withColumn("part", F.spark_partition_id()), "domain")
+    before = F.coalesce(F.sum("n").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    shifts = ranged.groupBy("part").agg(F.count("*").alias("n")).select("part", before.alias("shift"))  # a row a range
+    local = F.row_number().over(W.partitionBy("part").orderBy(order))
+    return ranged.withColumn("local", local).join(F.broadcast(shifts), "part").select((F.col("local") + F.col("shift")).cast("int").alias("code"), "value")
 
 
 def encode_base(base: DataFrame, dims: list[Dim], measure: Measure, keep_single: bool = False) -> Encoded:
     base = base.select(*(F.col(d.name).alias(f"_d{i}") for i, d in enumerate(dims)), *PARTIALS)  # any names are fine
+    base = base.persist(StorageLevel.MEMORY_AND_DISK)
     counts = base.agg(*(F.count_distinct(F.struct(F.col(f"_d{i}"))).alias(f"n{i}") for i, d in enumerate(dims))).first()
     kept = [(d, counts[i], f"_d{i}") for i, d in enumerate(dims) if counts[i] > 1 or keep_single]
     domains = []
     coded = base
     for i, (_, size, raw) in enumerate(kept):
-        # bounded by the domain, not by the facts
-        order = F.row_number().over(W.orderBy(F.col(raw).asc_nulls_first()))
-        domain = base.select(raw).distinct().select(order.cast("int").alias(f"c{i + 1}"), F.col(raw).alias("value"))
-        domains.append(domain.select(F.col(f"c{i + 1}").alias("code"), "value"))
-        side = F.broadcast(domain) if size <= BROADCAST_DOMAIN else domain
-        coded = coded.join(side, coded[raw].eqNullSafe(side["value"])).drop("value")
+        domain = domain_of(base, raw, size).persist(StorageLevel.MEMORY_AND_DISK)
+        domains.append(domain)
+        side = domain.select(F.col("code").alias(f"c{i + 1}"), F.col("value").alias(f"_v{i}"))
+        side = F.broadcast(side) if size <= BROADCAST_DOMAIN else side
+        coded = coded.join(side, coded[raw].eqNullSafe(side[f"_v{i}"])).drop(f"_v{i}")
     names = [f"c{i + 1}" for i in range(len(kept))]
     coded = coded.groupBy(*names).agg(*merged()) if len(kept) < len(dims) else coded.select(*names, *PARTIALS)
-    return Encoded(coded.persist(StorageLevel.MEMORY_AND_DISK), [d for d, _, _ in kept], [n for _, n, _ in kept], domains, measure)
+    coded = coded.persist(StorageLevel.MEMORY_AND_DISK)
+    return Encoded(coded, [d for d, _, _ in kept], [n for _, n, _ in kept], domains, measure, base)

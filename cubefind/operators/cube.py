@@ -31,8 +31,8 @@ def build_cube(enc: Encoded, strategy: str = "cube", max_fixed: int | None = Non
     down one dimension at a time and keeps just the cells that searches of the given depth read for peer sets of
     min_share of the total or more (for non-negative measures; exact above that weight)."""
     d = len(enc.dims)
-    if d > MAX_DIMS:
-        raise ValueError(f"{d} dimensions make {2**d} groupings; at most {MAX_DIMS} are allowed")
+    if d > MAX_DIMS and strategy != "levels" and not (strategy == "sets" or max_fixed is not None):
+        raise ValueError(f"{d} dimensions make {2**d} groupings; at most {MAX_DIMS} are allowed: use the levels, or max_fixed")
     if strategy == "cube" and max_fixed is None:
         gid = F.lit(2**d - 1) - F.grouping_id(*(F.col(c) for c in enc.codes))
         grouped = enc.base.cube(*enc.codes).agg(gid.cast("int").alias("gid"), *merged())

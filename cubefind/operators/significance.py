@@ -20,6 +20,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from cubefind.functions.stats import SLOPE_LOCATION, SLOPE_SCALE, logistic_tail, normal_cdf, student_as_normal
+from cubefind.operators.steps import rank_in_ranges
 
 BETA = 0.7
 TYPES = ("first", "last", "trend")
@@ -27,20 +28,24 @@ TYPES = ("first", "last", "trend")
 FLAT = 1e-12
 
 
-def series_sums(rows: DataFrame, key: list[str], beta: float = BETA) -> DataFrame:
+def series_sums(rows: DataFrame, key: list[str], beta: float = BETA, split: bool = False) -> DataFrame:
     """One row per key: the sums all built-in tests need. rows: key, member (position), value (null: not in the series),
-    m (weight measure of the member)."""
+    m (weight measure of the member; may be absent). split: the series are too long for one task each."""
     live = F.col("value").isNotNull()
-    w = W.partitionBy(*key)
-    rows = rows.withColumn("r", F.row_number().over(w.orderBy(F.col("value").desc_nulls_last(), "member")))
-    rows = rows.withColumn("n", F.count("value").over(w))
+    if split:
+        whole = rows.groupBy(*key).agg(F.count("value").alias("n"))
+        rows = rank_in_ranges(rows.withColumnRenamed("member", "position"), key, "r", False).withColumnRenamed("position", "member").join(F.broadcast(whole), key)
+    else:
+        w = W.partitionBy(*key)
+        rows = rows.withColumn("r", F.row_number().over(w.orderBy(F.col("value").desc_nulls_last(), "member")))
+        rows = rows.withColumn("n", F.count("value").over(w))
     down = F.pow(F.col("r").cast("double"), F.lit(-beta))
     up = F.pow((F.col("n") - F.col("r") + 1).cast("double"), F.lit(-beta))
     x, t = F.col("value"), F.col("member").cast("double")
     after_first, before_last = live & (F.col("r") > 1), live & (F.col("r") < F.col("n"))
     add = lambda cond, e, name: F.sum(F.when(cond, e).otherwise(0.0)).alias(name)
     return rows.groupBy(*key).agg(
-        F.sum("m").alias("m"), F.max("n").alias("n"),
+        *([F.sum("m").alias("m")] if "m" in rows.columns else []), F.max("n").alias("n"),
         F.max(F.when(live & (F.col("r") == 1), x)).alias("top"), F.max(F.when(live & (F.col("r") == F.col("n")), x)).alias("low"),
         F.max(F.when(live & (F.col("r") == 1), F.col("member"))).alias("top_at"), F.max(F.when(live & (F.col("r") == F.col("n")), F.col("member"))).alias("low_at"),
         add(live, x, "sx"), add(live, x * x, "sxx"), add(live, t, "st"), add(live, t * t, "stt"), add(live, t * x, "stx"), add(live, F.abs(x), "sa"),
@@ -99,7 +104,8 @@ def findings_of(sums: DataFrame, key: list[str], ordinal_axes: list[int], types:
             cases.append(F.struct(F.lit(t).alias("type"), F.lit("high" if t == "first" else "low").alias("direction"), F.col("top_at" if t == "first" else "low_at").alias("subject"), sig_point(t, tail, min_fit).alias("significance")))
         elif t == "trend":
             cases.append(F.struct(F.lit(t).alias("type"), F.when(slope < 0, "falling").otherwise("rising").alias("direction"), F.lit(0).alias("subject"), sig_shape(slope_scale=slope_scale).alias("significance")))
-    wide = sums.select(*key, "m", "n", F.explode(F.array(*cases)).alias("f")).select(*key, "m", "n", "f.*")
+    carried = [*key, *(["m"] if "m" in sums.columns else []), "n"]
+    wide = sums.select(*carried, F.explode(F.array(*cases)).alias("f")).select(*carried, "f.*")
     least = F.when(F.col("type") == "trend", 3).otherwise(4)
     on_axis = (F.col("type") != "trend") | F.col("axis").isin(ordinal_axes) if ordinal_axes else F.col("type") != "trend"
     return wide.where((F.col("n") >= least) & on_axis).drop("n")
@@ -146,17 +152,17 @@ def register_type(name: str, test: Callable[[pd.DataFrame], float], needs_ordina
 
 
 def findings_of_type(rows: DataFrame, key: list[str], name: str, ordinal_axes: list[int]) -> DataFrame:
-    """key, m, type, direction, subject, significance by a registered test. A series is the members of one peer set."""
+    """key, type, direction, subject, significance by a registered test. A series is the members of one peer set."""
     test, needs_ordinal = TESTS[name]
     use = rows.where(F.col("axis").isin(ordinal_axes)) if needs_ordinal else rows
     types = {f.name: f.dataType.simpleString() for f in rows.schema}
-    schema = ", ".join([*(f"{k} {types[k]}" for k in key), f"m {types['m']}", "type string, direction string, subject int, significance double"])
+    schema = ", ".join([*(f"{k} {types[k]}" for k in key), "type string, direction string, subject int, significance double"])
 
     def run(df: pd.DataFrame) -> pd.DataFrame:
         live = df[df["value"].notna()].sort_values("member")
         if live.empty:
-            return pd.DataFrame(columns=[*key, "m", "type", "direction", "subject", "significance"])
+            return pd.DataFrame(columns=[*key, "type", "direction", "subject", "significance"])
         head = {k: [df[k].iloc[0]] for k in key}
-        return pd.DataFrame(head | {"m": [sum(df["m"])], "type": [name], "direction": ["-"], "subject": [0], "significance": [min(1.0, max(0.0, float(test(live[["member", "value"]]))))]})
+        return pd.DataFrame(head | {"type": [name], "direction": ["-"], "subject": [0], "significance": [min(1.0, max(0.0, float(test(live[["member", "value"]]))))]})
 
     return use.groupBy(*key).applyInPandas(run, schema)

@@ -14,6 +14,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from cubefind.sources.io import stored
+
 
 @dataclass(frozen=True)
 class Step:
@@ -76,31 +78,38 @@ def apply_step(cells: DataFrame, codes: list[str], dim: int, value: str, name: s
     return cells.where(F.col(codes[dim]) != 0).withColumn(out, STEPS[name].make(F.col(value), F.col(codes[dim]), peers))
 
 
-def share_by_totals(cells: DataFrame, codes: list[str], dim: int, value: str, out: str) -> DataFrame:
-    """The share step without a window, for peer sets too large for one task: sums with partial aggregation, then a join."""
-    peers = ["gid", *(c for i, c in enumerate(codes) if i != dim)]
-    own = cells.where(F.col(codes[dim]) != 0)
-    whole = own.groupBy(*peers).agg(F.sum(value).alias("whole"))
-    return own.join(whole, peers).withColumn(out, F.when(F.col("whole") != 0, F.col(value) / F.col("whole"))).drop("whole")
-
-
-def rank_by_range(cells: DataFrame, value: str, out: str, parts: int) -> DataFrame:
-    """Rank (1 = largest, ties share the least) within one peer set too large for one task: range partitions by value,
-    local ranks, and each partition's offset (one row a partition)."""
-    from cubefind.sources.io import stored
-
-    ranged = stored(cells.repartitionByRange(parts, F.col(value).desc()).withColumn("part", F.spark_partition_id()), "ranges")
-    counts = ranged.groupBy("part").agg(F.count("*").alias("n"))
-    before = counts.select("part", F.coalesce(F.sum("n").over(W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("shift"))
-    local = F.rank().over(W.partitionBy("part").orderBy(F.desc(value)))
-    # equal values fall in one range partition
-    return ranged.withColumn("local", local).join(F.broadcast(before), "part").withColumn(out, (F.col("local") + F.col("shift")).cast("double")).drop("part", "local", "shift")
-
-
-def prev_by_join(cells: DataFrame, codes: list[str], dim: int, value: str, out: str) -> DataFrame:
-    """The change from the predecessor for peer sets too large for one task: positions are dense codes, so a self-join on
-    the code shifted by one finds it; both sides are dealt by the full cell."""
-    peers = ["gid", *(c for i, c in enumerate(codes) if i != dim)]
-    own = cells.where(F.col(codes[dim]) != 0)
-    before = own.select(*peers, (F.col(codes[dim]) + 1).alias(codes[dim]), F.col(value).alias("before"))
-    return own.join(before, [*peers, codes[dim]], "left").withColumn(out, F.col(value) - F.col("before")).drop("before")
+def rank_in_ranges(rows: DataFrame, key: list[str], out: str, ties: bool) -> DataFrame:
+    """Places (1 = largest value) within keys whose rows are too many for one task: range partitions over (key, value), local
+    places, and the key's rows in the partitions before (one row per key and partition). ties: equal values share the
+    least place, else the position decides. Nulls come last."""
+    parts = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    order = [F.desc_nulls_last("value"), *([] if ties else ["position"])]
+    ranged = stored(rows.repartitionByRange(parts, *key, *order).withColumn("part", F.spark_partition_id()), "ranges")
+    counts = ranged.groupBy(*key, "part").agg(F.count("*").alias("n"))
+    before = W.partitionBy(*key).orderBy("part").rowsBetween(W.unboundedPreceding, -1)
+    before = counts.select(*key, "part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("shift"))
+    local = (F.rank() if ties else F.row_number()).over(W.partitionBy(*key, "part").orderBy(*order))
+    placed = ranged.withColumn("local", local).join(F.broadcast(before), [*key, "part"])  # equal keys and values fall in one part
+    return placed.withColumn(out, F.col("local") + F.col("shift")).drop("part", "local", "shift")
+
+
+def apply_split(rows: DataFrame, key: list[str], steps: list[str]) -> DataFrame:
+    """The steps as columns w_<step>, for peer sets too large for one task. rows: key, position, value and others.
+
+    Sums, means and maxima are aggregated by part and broadcast (one row a peer set); the predecessor is found by an equi-join
+    on the position; ranks by ranges. Steps of the user's own have no such form and run as windows."""
+    for s in steps:
+        out = f"w_{s}"
+        if s in ("share", "dev", "gap_top"):
+            whole = rows.groupBy(*key).agg({"share": F.sum("value"), "dev": F.avg("value"), "gap_top": F.max("value")}[s].alias("whole"))
+            v = F.col("value")
+            e = F.when(F.col("whole") != 0, v / F.col("whole")) if s == "share" else v - F.col("whole")
+            rows = rows.join(F.broadcast(whole), key).withColumn(out, e).drop("whole")
+        elif s == "prev":
+            before = rows.select(*key, (F.col("position") + 1).alias("position"), F.col("value").alias("before"))
+            rows = rows.join(before, [*key, "position"], "left").withColumn(out, F.col("value") - F.col("before")).drop("before")
+        elif s == "rank":
+            rows = rank_in_ranges(rows, key, out, True).withColumn(out, F.when(F.col("value").isNotNull(), F.col(out).cast("double")))
+        else:
+            rows = rows.withColumn(out, STEPS[s].make(F.col("value"), F.col("position"), key))
+    return rows

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import combinations
+
 from cubefind.functions.stats import logistic_tail_sql, normal_cdf_sql
 from cubefind.model import Dim, Measure
 from cubefind.operators.cube import bit
@@ -27,46 +29,68 @@ class Sql:
     def others(self, x: int) -> str:
         return ", ".join(["gid", *(c for i, c in enumerate(self.codes) if i != x)])
 
-    def add(self, name: str, body: str) -> None:
-        self.parts.append(f"{name} AS ({body})")
+    def add(self, name: str, body: str, keep: bool = False) -> None:
+        """keep: the part is read more than once, so it is computed once."""
+        self.parts.append(f"{name} AS {'MATERIALIZED ' if keep else ''}({body})")
 
-    def cells(self) -> Sql:
-        """cells: gid, codes, m (decimal), v; total."""
-        self.add("facts", self.given.facts_sql())
+    def cells(self, most: int | None = None) -> Sql:
+        """cells: gid, codes, m (decimal), v. most: only those with so many fixed dimensions, which is all that heavy peer sets
+        need if no cell of `most` dimensions is heavy."""
+        self.add("facts", self.given.facts_sql(), keep=True)
         ranks = ", ".join(f"CAST(dense_rank() OVER (ORDER BY {n} NULLS FIRST) AS INT) AS c{i + 1}, {n}" for i, (n, _, _) in enumerate(self.given.dims))
-        self.add("coded", f"SELECT {ranks}, x FROM facts")
+        self.add("coded", f"SELECT {ranks}, x FROM facts", keep=True)
         masks = f"{2**self.d - 1} - grouping({', '.join(self.codes)})"
+        groups = f"CUBE ({', '.join(self.codes)})"
+        if most is not None:
+            groups = "GROUPING SETS (" + ", ".join(f"({', '.join(g)})" for n in range(most + 1) for g in combinations(self.codes, n)) + ")"
         zero = ", ".join(SPAN.format(c=c) for c in self.codes)
-        self.add("grouped", f"SELECT CAST({masks} AS INT) AS gid, {zero}, sum(x) AS s, count(*) AS n, max(x) AS hi, min(x) AS lo FROM coded GROUP BY CUBE ({', '.join(self.codes)})")
+        self.add("grouped", f"SELECT CAST({masks} AS INT) AS gid, {zero}, sum(x) AS s, count(*) AS n, max(x) AS hi, min(x) AS lo FROM coded GROUP BY {groups}", keep=True)
         v = {"sum": "CAST(s AS DOUBLE)", "count": "CAST(n AS DOUBLE)", "avg": "CAST(s AS DOUBLE) / n", "max": "CAST(hi AS DOUBLE)", "min": "CAST(lo AS DOUBLE)"}[self.given.agg]
         m = "CAST(n AS DECIMAL(38, 2))" if self.given.agg == "count" else "CAST(s AS DECIMAL(38, 2))"
-        self.add("cells", f"SELECT gid, {self.list()}, {m} AS m, {v} AS v FROM grouped WHERE n > 0")
+        self.add("cells", f"SELECT gid, {self.list()}, {m} AS m, {v} AS v FROM grouped WHERE n > 0", keep=True)
         return self
 
     def derived(self, chains: list[Chain]) -> Sql:
-        """derived: gid, codes, m, chain, value."""
+        """derived: gid, codes, m, chain, value. Level by level: all steps along one dimension are columns of one pass."""
         self.chains = chains
-        made: dict[tuple, str] = {(): "cells"}
-        out = []
-        for i, chain in enumerate(chains):
-            for k in range(1, len(chain.steps) + 1):
-                prefix = chain.steps[:k]
-                if prefix not in made:
-                    step, x = prefix[-1]
-                    name = f"p{len(made)}"
-                    e = STEPS[step].sql("v", self.codes[x], self.others(x))
-                    self.add(name, f"SELECT gid, {self.list()}, m, {e} AS v FROM {made[prefix[:-1]]} WHERE {self.codes[x]} <> 0")
-                    made[prefix] = name
-            out.append(f"SELECT gid, {self.list()}, m, {i} AS chain, v AS value FROM {made[chain.steps]}")
-        self.add("derived", " UNION ALL ".join(out))
+        steps = list(dict.fromkeys(s for c in chains for s, _ in c.steps))
+        number = {(s, x): 1 + i * self.d + x for i, s in enumerate(steps) for x in range(self.d)}
+        base = len(number) + 1
+        ends, after = {}, {}
+        for i, c in enumerate(chains):
+            node = 0
+            for k, step in enumerate(c.steps):
+                node = node * base + number[step]
+                after.setdefault(k, set()).add((step, node))
+            ends[node] = i
+        self.add("level0", f"SELECT gid, {self.list()}, m, 0::BIGINT AS node, v AS value FROM cells")
+        for k in sorted(after):
+            parts = []
+            for x in range(self.d):
+                here = [s for s in steps if any(y == x and s == t for (t, y), _ in after[k])]
+                if here:
+                    made = ", ".join(f"{STEPS[s].sql('value', self.codes[x], 'node, ' + self.others(x))} AS w_{s}" for s in here)
+                    pairs = " UNION ALL ".join(f"SELECT gid, {self.list()}, m, node * {base} + {number[s, x]} AS node, w_{s} AS value FROM made" for s in here)
+                    parts.append(f"SELECT * FROM (WITH made AS MATERIALIZED (SELECT gid, {self.list()}, m, node, {made} FROM level{k} WHERE {self.codes[x]} <> 0) {pairs}) AS t{x}")
+            valid = ", ".join(str(n) for n in sorted({n for _, n in after[k]}))
+            self.add(f"level{k + 1}", f"SELECT * FROM ({' UNION ALL '.join(parts)}) AS u WHERE node IN ({valid})", keep=True)
+        numbers = ", ".join(f"({n}::BIGINT, {i})" for n, i in ends.items())
+        depths = sorted({len(c.steps) for c in chains})
+        rows = " UNION ALL ".join(f"SELECT * FROM level{k}" for k in depths)
+        self.add("derived", f"SELECT gid, {self.list()}, m, chain, value FROM ({rows}) AS l JOIN (VALUES {numbers}) AS e(node, chain) ON l.node = e.node")
         return self
 
-    def members(self, axes: list[int] | None = None, source: str = "derived", more: str = "m, chain, value") -> Sql:
+    def members(self, axes: list[int] | None = None, source: str = "derived", more: str = "m, chain, value", floor: float = 0.0) -> Sql:
+        """floor: only peer sets of that share of the total, enough for findings of that score (a score is at most the share)."""
         out = []
         for a in range(self.d) if axes is None else axes:
             zero = ", ".join(f"0 AS {c}" if i == a else c for i, c in enumerate(self.codes))
             out.append(f"SELECT {a} AS axis, gid - {bit(self.d, a)} AS gid, {zero}, {self.codes[a]} AS member, {more} FROM {source} WHERE {self.codes[a]} <> 0")
-        self.add("members", " UNION ALL ".join(out))
+        body = " UNION ALL ".join(out)
+        if floor:
+            heavy = f"SELECT gid, {self.list()} FROM cells WHERE CAST(m AS DOUBLE) >= {floor} * (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0)"
+            body = f"SELECT * FROM ({body}) AS a SEMI JOIN ({heavy}) AS h USING (gid, {self.list()})"
+        self.add("members", body)
         return self
 
     def findings(self, types: tuple[str, ...] = TYPES, beta: float = BETA) -> Sql:
@@ -82,7 +106,7 @@ class Sql:
             add(f"{live} AND r > 1", f"{x} * {down}", "fxz"), add(f"{live} AND r > 1", f"{down} * {down}", "fzz"), add(f"{live} AND r > 1", down, "fz"),
             add(f"{live} AND r < n", f"-{x} * {up}", "lxz"), add(f"{live} AND r < n", f"{up} * {up}", "lzz"), add(f"{live} AND r < n", up, "lz"),
         ]
-        self.add("sums", f"SELECT {key}, {', '.join(cols)} FROM ranked GROUP BY {key}")
+        self.add("sums", f"SELECT {key}, {', '.join(cols)} FROM ranked GROUP BY {key}", keep=True)
         out = []
         for kind in types:
             if kind == "trend":
@@ -128,5 +152,15 @@ def all_chains(given: Input, tau: int, **kw) -> list[Chain]:
     return enumerate_chains([Dim(n, None, o) for n, _, o in given.dims], Measure("1", given.agg), tau, **kw)
 
 
-def top_sql(given: Input, k: int, tau: int = 2, types: tuple[str, ...] = TYPES, where: str = "true", **kw) -> str:
-    return Sql(given).cells().derived(all_chains(given, tau, **kw)).members().findings(types).top(k, where)
+def top_sql(given: Input, k: int, tau: int = 2, types: tuple[str, ...] = TYPES, where: str = "true", floor: float = 0.0, most: int | None = None, **kw) -> str:
+    return Sql(given).cells(most).derived(all_chains(given, tau, **kw)).members(floor=floor).findings(types).top(k, where)
+
+
+def sweep_sql(name: str, points: list[tuple[float, tuple[str, ...], str]]) -> str:
+    """One row per point and method: experiment, method, value, findings, best and k-th score. points: (value, methods, SQL of
+    the findings)."""
+    parts = []
+    for value, methods, sql in points:
+        names = ", ".join(f"('{m}')" for m in methods)
+        parts.append(f"SELECT '{name}' AS experiment, method, CAST({value} AS DOUBLE) AS value, findings, best, last FROM (SELECT count(*) AS findings, max(score) AS best, min(score) AS last FROM ({sql}) AS t) AS a CROSS JOIN (VALUES {names}) AS m(method)")
+    return " UNION ALL ".join(parts)

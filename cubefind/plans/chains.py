@@ -25,10 +25,6 @@ class Chain:
     def name(self, dims: list[Dim]) -> str:
         return ">".join([self.agg, *(f"{s}@{dims[x].name}" for s, x in self.steps)])
 
-    @property
-    def mask_dims(self) -> frozenset[int]:
-        return self.dims
-
 
 def kind_of_measure(m: Measure) -> str:
     return "additive" if m.agg in ("sum", "count") else "plain"

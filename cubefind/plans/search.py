@@ -1,35 +1,40 @@
 """The three searches. All return the same findings.
 
-exhaustive: every chain on every axis, each by its own join tree (every step fetches its peers anew), nothing reused.
-bounded: the same join trees, but only for peer sets whose weight can still reach the cut-off. A peer set's weight bounds the
-score of all its findings, and it is known from the cube before any series is computed; so peer sets are taken in waves
-of descending weight (a half and more, a quarter and more, ...), inside a wave axes with few values first, and the search ends
-when the cut-off exceeds every weight that is left.
-shared: waves as in bounded, but a chain's value at a cell is a column that windows compute once for all axes: one window stage
-per (prefix of chains, dimension), over just the cells that the wave's peer sets need.
-
-Only the best k rows of each wave and the cut-off pass through the driver.
+exhaustive: every chain on every peer set, each member fetching the peers it needs anew with one probe a value (see
+cubefind.plans.extract), nothing pruned, nothing reused.
+bounded: the same asking, but peers come from the peer cube, one entry a peer set, and only peer sets whose weight can
+still reach the cut-off are evaluated. A peer set's weight bounds the score of all its findings, and it is known from the
+cube before any series is computed; so peer sets are taken in waves of descending weight (a half and more, an eighth and
+more, ...), inside a wave axes with few values first, and the search ends when the cut-off exceeds every weight that is
+left.
+shared: waves and peer cube as in bounded, but a chain's value at a cell is a column that windows compute once for all
+members, peer sets and axes: one window stage a level, over just the cells that the wave's peer sets need.
+
+A wave is one job; only its best k rows and the cut-off pass through the driver.
 """
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from functools import cached_property
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Row
 from pyspark.sql import functions as F
 
 from cubefind.counters import Counters
 from cubefind.model import Dataset, Encoded, encode
-from cubefind.operators.cube import bit, build_cube, total_of
-from cubefind.operators.peers import members
+from cubefind.operators.cube import build_cube, total_of
 from cubefind.operators.significance import TYPES, findings_of, findings_of_type, series_sums
-from cubefind.operators.steps import DEFAULT_STEPS, STEPS, apply_step
-from cubefind.plans.chains import Chain, chain_trie, enumerate_chains
-
-WAVES = 12
-#: Up to so many (cell, chain) values are derived once for all waves; beyond, each wave derives what its peer sets need.
-STORE_VALUES = 20_000_000
+from cubefind.operators.steps import DEFAULT_STEPS
+from cubefind.plans.chains import Chain, enumerate_chains
+from cubefind.plans.extract import SET, Trie, by_asking, by_windows, large_sets
+from cubefind.plans.grid import Grid
+
+#: Lower ends of the waves' weights; the last wave goes down to the floor.
+EDGES = (1 / 2, 1 / 8, 1 / 32, 1 / 128, 1 / 1024, 1 / 8192)
+#: A wave's parents are broadcast only if their proven bound, 2^d / weight, is at most this.
+BROADCAST_PARENTS = 200_000
 SCORE_DIGITS = 9
 
 
@@ -50,84 +55,37 @@ class Options:
     bound: bool = True
     outer_order: bool = True
     inner_order: bool = True
+    peer_cube: bool | None = None  # the techniques of a method one by one; None: as the method has them
+    share_within: bool | None = None
+    share_across: bool | None = None
     min_percent: float | None = None
     strategy: str = "cube"
+    max_window: int = 1_000_000  # members of a peer set that one task may hold
 
     def __post_init__(self):
         if self.method not in ("exhaustive", "bounded", "shared"):
             raise ValueError(f"unknown method {self.method}")
 
+    @property
+    def lists(self) -> bool:
+        return self.method != "exhaustive" if self.peer_cube is None else self.peer_cube
+
+    @property
+    def within(self) -> bool:
+        return self.method == "shared" if self.share_within is None else self.share_within
+
+    @property
+    def across(self) -> bool:
+        return self.method == "shared" if self.share_across is None else self.share_across
+
 
-# ---- series ------------------------------------------------------------------------------------------------------
-
-
-def series_by_joins(cells: DataFrame, cube: DataFrame, codes: list[str], chain: Chain) -> DataFrame:
-    """cells with the chain's value: every step joins each cell with its peers and recurses on every one of them."""
-    if not chain.steps:
-        return cells.withColumn("value", F.col("v"))
-    step, x = chain.steps[-1]
-    rest = [c for i, c in enumerate(codes) if i != x]
-    own = [c for c in cells.columns if c not in ("gid", *codes)]
-    asked = cells.where(F.col(codes[x]) != 0).withColumn("asked", F.struct(*cells.columns))
-    asked = asked.select("asked", F.col("gid").alias("g"), *(F.col(c).alias(f"a_{c}") for c in rest))
-    found = cube.where(F.col(codes[x]) != 0)
-    wide = asked.join(found, [F.col("g") == F.col("gid"), *(F.col(f"a_{c}") == F.col(c) for c in rest)]).select("asked", "gid", *codes, "m", "v")
-    inner = series_by_joins(wide, cube, codes, Chain(chain.agg, chain.steps[:-1]))
-    made = inner.withColumn("value", STEPS[step].make(F.col("value"), F.col(codes[x]), ["asked"]))
-    mine = made.where(F.col(codes[x]) == F.col("asked")[codes[x]])
-    return mine.select(*(F.col("asked")[c].alias(c) for c in ("gid", *codes, *own)), "value")
-
-
-def _need_peers(cube: DataFrame, need: DataFrame | None, codes: list[str], x: int) -> DataFrame | None:
-    """The cells that share a peer set along x with a needed cell."""
-    if need is None:
-        return None
-    rest = ["gid", *(c for i, c in enumerate(codes) if i != x)]
-    keys = need.where(F.col(codes[x]) != 0).select(*rest).distinct()
-    return cube.where(F.col(codes[x]) != 0).join(keys, rest, "left_semi")
-
-
-def derive(cube: DataFrame, codes: list[str], chains: list[Chain], need: DataFrame | None = None) -> DataFrame:
-    """gid, codes, m, chain (index), value: each chain's value of every cell that is valid for it (and needed, if given).
-
-    Walks the trie of chain prefixes; all steps that follow one prefix along one dimension are columns of one window
-    stage over all groupings at once."""
-    trie = chain_trie(chains)
-    index = {c.steps: i for i, c in enumerate(chains)}
-    keep = ["gid", *codes, "m"]
-    parts: list[DataFrame] = []
-    if () in index:
-        cells = cube if need is None else need
-        parts.append(cells.select(*keep, F.lit(index[()]).alias("chain"), F.col("v").alias("value")))
-
-    def emit(frame: DataFrame, named: list[tuple[int, str]]) -> None:
-        pairs = F.explode(F.array(*(F.struct(F.lit(i).alias("chain"), F.col(c).alias("value")) for i, c in named))).alias("p")
-        parts.append(frame.select(*keep, pairs).select(*keep, "p.chain", "p.value"))
-
-    def value_of(prefix: tuple, need: DataFrame | None) -> DataFrame:
-        """keep and v: the prefix's values at the needed cells' peers along the next dimension."""
-        if not prefix:
-            return (cube if need is None else need).select(*keep, "v")
-        step, x = prefix[-1]
-        below = value_of(prefix[:-1], _need_peers(cube, need, codes, x))
-        made = apply_step(below, codes, x, "v", step, "w").select(*keep, F.col("w").alias("v"))
-        return made if need is None else made.join(need.select("gid", *codes), ["gid", *codes], "left_semi")
-
-    for prefix, after in trie.items():
-        ends = [(step, x) for step, x in after if (*prefix, (step, x)) in index]
-        for x in sorted({x for _, x in ends}):
-            frame = value_of(prefix, _need_peers(cube, need, codes, x))
-            own = frame.where(F.col(codes[x]) != 0)
-            peers = ["gid", *(c for i, c in enumerate(codes) if i != x)]
-            named = []
-            for step in dict.fromkeys(s for s, y in ends if y == x):
-                own = own.withColumn(f"w_{step}", STEPS[step].make(F.col("v"), F.col(codes[x]), peers))
-                named.append((index[(*prefix, (step, x))], f"w_{step}"))
-            emit(own, named)
-    out = parts[0]
-    for p in parts[1:]:
-        out = out.unionByName(p)
-    return out
+def derive(cube: DataFrame, enc: Encoded, chains: list[Chain]) -> DataFrame:
+    """gid, codes, chain (index), value: each chain's value of every cell that is valid for it."""
+    grid = Grid(enc.codes, enc.sizes)
+    trie = Trie(chains, grid.d)
+    cells = cube.select(grid.cell().alias("cell"), "v")
+    made = trie.named(by_windows(cells, grid.opened(cells), grid, trie))
+    return made.select(grid.gid().alias("gid"), *grid.all_codes(), "chain", "value")
 
 
 # ---- search ------------------------------------------------------------------------------------------------------
@@ -140,14 +98,6 @@ class Search:
     enc: Encoded
     cube: DataFrame
     total: float
-    stores: dict = field(default_factory=dict)
-    _cells: int | None = None
-
-    @property
-    def cells(self) -> int:
-        if self._cells is None:
-            self._cells = self.cube.count()
-        return self._cells
 
     @property
     def codes(self) -> list[str]:
@@ -157,6 +107,26 @@ class Search:
     def ordinal_axes(self) -> list[int]:
         return [i for i, d in enumerate(self.enc.dims) if d.ordinal]
 
+    @cached_property
+    def cells(self) -> int:
+        return self.cube.count()
+
+    @cached_property
+    def grid(self) -> Grid:
+        return Grid(self.enc.codes, self.enc.sizes)
+
+    @cached_property
+    def packed(self) -> DataFrame:
+        return self.cube.select(self.grid.cell().alias("cell"), "v")
+
+    @cached_property
+    def peers(self) -> DataFrame:
+        """The peer cube in long form, dealt by peer set and ordered by measure: what the first step of a chain ranges over is
+        there without a shuffle."""
+        weighed = self.cube.select(self.grid.cell().alias("cell"), "m", "v")
+        rows = self.grid.opened(weighed).repartition(*SET).sortWithinPartitions(*SET, F.desc("m"), "position")
+        return rows.select(*SET, "position", "cell", "v").persist(StorageLevel.MEMORY_AND_DISK)
+
     @staticmethod
     def prepare(ds: Dataset, strategy: str = "cube", min_percent: float | None = None, counters: Counters | None = None, depth: int = 2) -> Search:
         """With min_percent, the cube holds what searches up to that depth need for peer sets of that share of the total:
@@ -173,112 +143,88 @@ class Search:
             total = total_of(cube)
         return Search(enc, cube, total)
 
+    def release(self) -> None:
+        if "peers" in self.__dict__:
+            self.peers.unpersist()
+            del self.__dict__["peers"]
+        self.cube.unpersist()
+        self.enc.release()
+
     def chains(self, o: Options) -> list[Chain]:
         return enumerate_chains(self.enc.dims, self.enc.measure, o.tau, o.rules, o.steps)
 
+    def trie(self, o: Options) -> Trie:
+        return Trie(self.chains(o), len(self.enc.dims), o.steps)
+
     # -- parts
 
-    def parents(self, o: Options, low: float, high: float | None, allowed: dict[str, list[int]]) -> DataFrame:
-        """Cells whose weight lies in [low, high): the parents of the wave's peer sets."""
+    def parents(self, low: float, high: float | None, allowed: dict[str, list[int]]) -> DataFrame:
+        """parent, weight of the cells whose weight lies in [low, high): the parents of the wave's peer sets."""
         found = self.cube.where(F.col("m") >= F.lit(low * self.total)) if low > 0 else self.cube
         if high is not None:
             found = found.where(F.col("m") < F.lit(high * self.total))
-        for c, codes in allowed.items():
-            found = found.where(F.col(c).isin([0, *codes]))
-        return found.select("gid", *self.codes)
-
-    def rows(self, o: Options, chains: list[Chain], parents: DataFrame | None, axes: list[int]) -> list[DataFrame]:
-        """Long-form members with values: axis, gid, codes, member, m, chain, value; several frames for the join trees."""
-        key = ["gid", *self.codes]
-
-        def of_wave(frame: DataFrame, axes: list[int]) -> DataFrame:
-            frame = members(frame, self.codes, axes)
-            if parents is None:
-                return frame
-            return frame.join(F.broadcast(parents) if self.small else parents, key, "left_semi")
-
-        if o.method == "shared":
-            need = None
-            if self.cells * len(chains) <= STORE_VALUES:
-                return [of_wave(self.store(chains), axes)]
-            if parents is not None:
-                own = of_wave(self.cube.withColumn("self", F.struct(*key)), axes)
-                own = own.select("self.*").distinct()
-                need = self.cube.join(own, key, "left_semi")
-            return [of_wave(derive(self.cube, self.codes, chains, need), axes)]
-        out = []
-        for i, chain in enumerate(chains):
-            for a in axes:
-                cells = self.cube.where(F.col(self.codes[a]) != 0)
-                for x in chain.dims:
-                    cells = cells.where(F.col(self.codes[x]) != 0)
-                if parents is not None:  # the cells whose parent along this axis is in the wave
-                    rest = [c for j, c in enumerate(self.codes) if j != a]
-                    up = parents.where(F.col(self.codes[a]) == 0).select((F.col("gid") + bit(len(self.codes), a)).alias("gid"), *rest)
-                    cells = cells.join(F.broadcast(up) if self.small else up, ["gid", *rest], "left_semi")
-                made = series_by_joins(cells, self.cube, self.codes, chain).select("gid", *self.codes, "m", F.lit(i).alias("chain"), "value")
-                out.append(members(made, self.codes, [a]))
-        return out
-
-    def store(self, chains: list[Chain]) -> DataFrame:
-        """The derived-value store: every chain's value of every cell, computed once and kept for later waves, k and options."""
-        key = tuple(chains)
-        if key not in self.stores:
-            self.stores[key] = derive(self.cube, self.codes, chains).persist(StorageLevel.MEMORY_AND_DISK)
-        return self.stores[key]
-
-    def release(self) -> None:
-        for frame in [*self.stores.values(), self.cube, self.enc.base]:
-            frame.unpersist()
-        self.stores.clear()
-
-    @property
-    def small(self) -> bool:
-        """Parents of a wave: at most 2**d / weight of them. Broadcast only below a fixed number of cells."""
-        return self._low > 0 and 2 ** len(self.enc.dims) / self._low <= 200_000
-
-    _low: float = 0.0
+        for c, codes in allowed.items():  # the dimension must be fixed at the value
+            found = found.where(F.col(c).isin(codes))
+        found = found.select(self.grid.cell().alias("parent"), (F.col("m").cast("double") / F.lit(self.total or 1.0)).alias("weight"))
+        return F.broadcast(found) if low > 0 and 2 ** len(self.enc.dims) / low <= BROADCAST_PARENTS else found
+
+    def rows(self, o: Options, parents: DataFrame, axes: list[int], whole: bool = False) -> DataFrame:
+        """axis, parent, weight, node (chain), member, value of the parents' peer sets. whole: they are all there are."""
+        trie = self.trie(o)
+        if o.across:
+            wanted = None if whole else self.peers.where(F.col("axis").isin(axes)).join(parents, "parent", "left_semi").select("cell").distinct()
+            made = by_windows(self.packed, self.peers, self.grid, trie, wanted, self.large(o))
+            return self.grid.opened(made, axes).join(parents, "parent").select(*SET, "weight", "node", F.col("position").alias("member"), "value")
+        each = F.explode(F.filter(F.array(*(F.when(self.grid.code(a, "parent") == 0, F.lit(a)) for a in axes)), lambda a: a.isNotNull())).alias("axis")
+        return by_asking(parents.select(each, "parent", "weight"), self.peers, self.packed, self.grid, trie, o.lists, o.within)
+
+    def large(self, o: Options) -> DataFrame | None:
+        return large_sets(self.peers, self.grid, o.max_window)
 
     def score(self, rows: DataFrame, o: Options) -> DataFrame:
-        key = ["axis", "gid", *self.codes, "chain"]
+        """axis, gid and codes of the parent, node (chain), type, direction, subject, weight, significance, score."""
+        key = [*SET, "weight", "node"]
         parts = []
         built_in = tuple(t for t in o.types if t in TYPES)
         if built_in:
-            parts.append(findings_of(series_sums(rows, key, o.beta), key, self.ordinal_axes, built_in, o.tail, o.slope_scale, o.min_fit))
+            large = self.large(o)
+            if large is None:
+                sums = series_sums(rows, key, o.beta)
+            else:
+                sums = series_sums(rows.join(F.broadcast(large), SET, "left_anti"), key, o.beta)
+                sums = sums.unionByName(series_sums(rows.join(F.broadcast(large), SET, "left_semi"), key, o.beta, split=True))
+            parts.append(findings_of(sums, key, self.ordinal_axes, built_in, o.tail, o.slope_scale, o.min_fit))
         for t in o.extra_types:
             parts.append(findings_of_type(rows, key, t, self.ordinal_axes))
         out = parts[0]
         for p in parts[1:]:
             out = out.unionByName(p)
-        weight = F.col("m").cast("double") / F.lit(self.total or 1.0)
-        return out.select(*key, "type", "direction", "subject", weight.alias("weight"), "significance", (weight * F.col("significance")).alias("score"))
+        score = (F.col("weight") * F.col("significance")).alias("score")
+        return out.select("axis", self.grid.gid("parent").alias("gid"), *self.grid.all_codes("parent"), "node", "type", "direction", "subject", "weight", "significance", score)
 
     def order(self):
-        return [F.desc(F.round("score", SCORE_DIGITS)), "axis", "gid", *self.codes, "chain", "type"]
+        return [F.desc(F.round("score", SCORE_DIGITS)), "axis", "gid", *self.codes, "node", "type"]
 
-    def best(self, frames: list[DataFrame], o: Options) -> list:
-        """The best k rows of a wave: TakeOrderedAndProject, k rows to the driver a frame."""
-        found = []
-        for f in frames:
-            found += self.score(f, o).where("significance > 0").orderBy(*self.order()).limit(o.k).collect()
-        return found
+    def best(self, rows: DataFrame, o: Options, cut: float = 0.0) -> list[Row]:
+        """The best k rows of a wave: TakeOrderedAndProject, k rows to the driver. Ties with the cut-off stay in."""
+        scored = self.score(rows, o).where("significance > 0").where(F.col("score") >= F.lit(cut * (1 - 1e-8)))
+        ends = self.trie(o).ends
+        found = scored.orderBy(*self.order()).limit(o.k).collect()
+        return [Row(**{("chain" if k == "node" else k): (ends[v] if k == "node" else v) for k, v in r.asDict().items()}) for r in found]
 
     # -- the loop
 
     def find_rows(self, o: Options, counters: Counters | None = None) -> list:
         counters = counters or Counters()
-        chains = self.chains(o)
         d = len(self.enc.dims)
-        if not chains or self.total <= 0 or d == 0:
+        if d == 0 or self.total <= 0 or not self.chains(o):
             return []
         allowed = self.allowed_codes(o)
-        # o.only: peer sets must fix the dimension at the value
-        must = sum(bit(d, self.codes.index(c)) for c in allowed)
         floor = (o.min_percent or 0) / 100
         pruned = o.method != "exhaustive" and o.bound
         bands: list[tuple[float, float | None]] = [(floor, None)]
         if pruned and o.outer_order:
-            edges = [e for e in (2.0**-i for i in range(1, WAVES + 1)) if e > floor] + [floor]
+            edges = [*(e for e in EDGES if e > floor), floor]
             bands = list(zip(edges, [None, *edges[:-1]]))
         groups = [list(range(d))]
         if pruned and o.inner_order and d > 2:
@@ -288,25 +234,26 @@ class Search:
         board: list = []
         cut = 0.0
         rank = lambda r: (-round(r["score"], SCORE_DIGITS), r["axis"], r["gid"], *(r[c] for c in self.codes), r["chain"], r["type"])
+        if "peers" not in self.__dict__:
+            with counters.timed("peer cube"):
+                self.peers.count()
         for low, high in bands:
             if high is not None and cut > high:
                 break
             for axes in groups:
-                least = max(low, cut * (1 - 1e-12)) if pruned else low
+                least = max(low, cut * (1 - 1e-8)) if pruned else low
                 if high is not None and least > high:
                     break
-                self._low = least
-                whole = least <= 0 and high is None and not allowed
                 with counters.timed("waves"):
-                    parents = None if whole else self.parents(o, least, high, allowed)
-                    if parents is not None and must:
-                        parents = parents.where(F.col("gid").bitwiseAND(must) == must)
-                    board += self.best(self.rows(o, chains, parents, axes), o)
+                    parents = self.parents(least, high, allowed)
+                    whole = least <= 0 and high is None and not allowed
+                    board += self.best(self.rows(o, parents, axes, whole), o, cut if pruned else 0.0)
                     board = sorted(board, key=rank)[: o.k]
                     cut = board[-1]["score"] if len(board) == o.k else 0.0
                 wave = {"low": least, "high": high, "axes": axes, "cut_off": cut}
                 if counters.detailed:
-                    wave["parents"] = self.cube.count() if parents is None else parents.count()
+                    wave["parents"] = parents.count()
+                    wave["peer_sets"] = self.peers.where(F.col("axis").isin(axes)).join(parents, "parent", "left_semi").select(*SET).distinct().count()
                 counters.waves.append(wave)
         return board
 
@@ -321,12 +268,21 @@ class Search:
 
     def all_findings(self, o: Options) -> DataFrame:
         """Every finding, unpruned, in codes: for whoever wants the full ranking."""
-        self._low = 0.0
-        out = None
-        for f in self.rows(o, self.chains(o), None, list(range(len(self.enc.dims)))):
-            s = self.score(f, o)
-            out = s if out is None else out.unionByName(s)
-        return out
+        axes = list(range(len(self.enc.dims)))
+        found = self.trie(o).named(self.score(self.rows(o, self.parents(0.0, None, {}), axes, whole=True), o))
+        return found.select("axis", "gid", *self.codes, "chain", "type", "direction", "subject", "weight", "significance", "score")
+
+    def series(self, chain: Chain, axis: int, o: Options = Options()) -> DataFrame:
+        """axis, gid and codes of the parent, member, value of one chain over all peer sets of an axis, by asking or by windows."""
+        trie = Trie([chain], len(self.enc.dims))
+        parents = self.parents(0.0, None, {})
+        if o.across:
+            made = by_windows(self.packed, self.peers, self.grid, trie)
+            made = self.grid.opened(made, [axis]).withColumnRenamed("position", "member")
+        else:
+            sets = parents.where(self.grid.code(axis, "parent") == 0).select(F.lit(axis).alias("axis"), "parent", "weight")
+            made = by_asking(sets, self.peers, self.packed, self.grid, trie, o.lists, o.within)
+        return made.select("axis", self.grid.gid("parent").alias("gid"), *self.grid.all_codes("parent"), "member", "value")
 
     def decode(self, rows: list, o: Options, spark) -> DataFrame:
         """k rows with names and values in place of codes."""
@@ -365,11 +321,3 @@ def find(ds: Dataset, counters: Counters | None = None, **options) -> DataFrame:
     """The k best findings of a dataset: place, score, weight, significance, cell, axis, chain, type, direction, subject."""
     o = Options(**options)
     return Search.prepare(ds, o.strategy, o.min_percent, counters, o.tau).find(o, counters)
-
-
-def needed_partitions(cube: DataFrame, need: DataFrame, codes: list[str], chain: Chain) -> DataFrame:
-    """All cells that a chain reads to give the needed cells their values: peers along its steps, outermost first."""
-    out = need
-    for _, x in reversed(chain.steps):
-        out = _need_peers(cube, out, codes, x)
-    return out

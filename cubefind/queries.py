@@ -18,6 +18,7 @@ from cubefind.operators.steps import STEPS
 from cubefind.oracle import Sql, all_chains, top_sql
 from cubefind.plans.chains import Chain, search_space
 from cubefind.plans.search import Options, Search, derive
+from cubefind.sources.io import stored
 from cubefind.workloads import CAR, CONVERSATIONS, DOCUMENTS, EVENTS, INTERN, TABLET, Input, dataset, lines
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -33,21 +34,43 @@ def six(*names: str) -> list[Column]:
     return [F.round(n, 6).alias(n) for n in names]
 
 
+#: What the running queries have persisted, to be released with their results.
+_OPEN: list[list] = []
+
+
 def query(name: str, sql: str | None = None):
+    """Registers a query. Where it persisted tables its result is stored and they are released."""
+
     def add(f: Query) -> Query:
-        QUERIES[name] = f
+        def run(spark: SparkSession, folder: str) -> DataFrame:
+            _OPEN.append([])
+            try:
+                out = f(spark, folder)
+                return stored(out, "result") if _OPEN[-1] else out
+            finally:
+                for x in _OPEN.pop():
+                    x.release()
+
+        QUERIES[name] = run
         if sql is not None:
             SQL[name] = sql
-        return f
+        return run
 
     return add
 
 
 def cube_of(spark: SparkSession, folder: str, given: Input, **kw):
     enc = encode(dataset(spark, folder, given))
+    _OPEN[-1].append(enc)
     return enc, build_cube(enc, **kw)
 
 
+def prepared(spark: SparkSession, folder: str, given: Input, o: Options = Options()) -> Search:
+    search = Search.prepare(dataset(spark, folder, given), min_percent=o.min_percent, depth=o.tau)
+    _OPEN[-1].append(search)
+    return search
+
+
 def codes(d: int) -> list[str]:
     return [f"c{i + 1}" for i in range(d)]
 
@@ -119,7 +142,7 @@ def _derived(given: Input, chain: Chain) -> tuple[Query, str]:
 
     def run(spark, folder):
         enc, cube = cube_of(spark, folder, given)
-        return derive(cube, enc.codes, [chain]).select("gid", *enc.codes, *six("value"))
+        return derive(cube, enc, [chain]).select("gid", *enc.codes, *six("value"))
 
     return run, Sql(given).cells().derived([chain]).sql(f"SELECT gid, {', '.join(codes(d))}, round(value, 6) AS value FROM derived")
 
@@ -132,24 +155,19 @@ for _name, _steps in (("prev_rank", (("prev", 0), ("rank", 1))), ("share_dev", (
     query(f"q_chain_{_name}", _sql)(_run)
 
 
-def _series(chain: Chain, axis: int) -> tuple[Query, str]:
+def _series(chain: Chain, axis: int, method: str) -> tuple[Query, str]:
     def run(spark, folder):
-        from cubefind.plans.search import series_by_joins
-
-        enc, cube = cube_of(spark, folder, D4)
-        cells = cube.where(F.col(enc.codes[axis]) != 0)
-        for x in chain.dims:
-            cells = cells.where(F.col(enc.codes[x]) != 0)
-        made = series_by_joins(cells, cube, enc.codes, chain)
-        return members(made, enc.codes, [axis]).select("axis", "gid", *enc.codes, "member", *six("value"))
+        search = prepared(spark, folder, D4)
+        return search.series(chain, axis, Options(method=method)).select("axis", "gid", *search.codes, "member", *six("value"))
 
     sql = Sql(D4).cells().derived([chain]).members([axis]).sql("SELECT axis, gid, c1, c2, c3, c4, member, round(value, 6) AS value FROM members")
     return run, sql
 
 
 for _name, _chain, _axis in (("share", Chain("sum", (("share", 2),)), 0), ("prev_rank", Chain("sum", (("prev", 0), ("rank", 2))), 2)):
-    _run, _sql = _series(_chain, _axis)
-    query(f"q_series_by_joins_{_name}", _sql)(_run)
+    for _method, _way in (("exhaustive", "by_probes"), ("bounded", "by_lists"), ("shared", "by_windows")):
+        _run, _sql = _series(_chain, _axis, _method)
+        query(f"q_series_{_way}_{_name}", _sql)(_run)
 
 
 # ---- significance ---------------------------------------------------------------------------------------------------
@@ -161,7 +179,7 @@ def _significance(kind: str) -> tuple[Query, str]:
 
     def run(spark, folder):
         enc, cube = cube_of(spark, folder, D4)
-        rows = members(derive(cube, enc.codes, chains), enc.codes)
+        rows = members(derive(cube, enc, chains), enc.codes)
         sums = series_sums(rows, key)
         if kind == "trend":
             return sums.where("n >= 3 and axis in (0, 1)").select(*key, F.round(sig_shape(), 6).alias("significance"))
@@ -181,7 +199,7 @@ def _variant(name: str, column: Callable[[], Column]) -> None:
     def run(spark, folder):
         enc, cube = cube_of(spark, folder, D4)
         key = ["axis", "gid", *enc.codes, "chain"]
-        rows = members(derive(cube, enc.codes, [Chain("sum"), Chain("sum", (("share", 0),))]), enc.codes)
+        rows = members(derive(cube, enc, [Chain("sum"), Chain("sum", (("share", 0),))]), enc.codes)
         return series_sums(rows, key).where("n >= 4").select(*key, F.round(column(), 6).alias("significance"))
 
 
@@ -196,7 +214,7 @@ def q_sig_point_loglog(spark, folder):
 
     enc, cube = cube_of(spark, folder, D4)
     key = ["axis", "gid", *enc.codes]
-    return sig_point_loglog(members(derive(cube, enc.codes, [Chain("sum")]), enc.codes), key).select(*key, *six("significance"))
+    return sig_point_loglog(members(derive(cube, enc, [Chain("sum")]), enc.codes), key).select(*key, *six("significance"))
 
 
 CORRELATION = (
@@ -210,7 +228,7 @@ CORRELATION = (
 @query("q_correlation", CORRELATION)
 def q_correlation(spark, folder):
     enc, cube = cube_of(spark, folder, D4)
-    rows = members(derive(cube, enc.codes, [Chain("sum")]), enc.codes, [0]).where("c3 <> 0")
+    rows = members(derive(cube, enc, [Chain("sum")]), enc.codes, [0]).where("c3 <> 0")
     return sig_correlation(rows, ["gid", "c2", "c4"], "c3").select("c2", "c4", "a", "b", "n", *six("r"))
 
 
@@ -222,7 +240,7 @@ def q_correlation(spark, folder):
 )
 def q_season(spark, folder):
     enc, cube = cube_of(spark, folder, EVENTS)
-    rows = members(derive(cube, enc.codes, [Chain("sum")]), enc.codes, [0])
+    rows = members(derive(cube, enc, [Chain("sum")]), enc.codes, [0])
     return sig_season(rows, ["gid", "c2", "c3"], 7).select("gid", "c2", "c3", "n", *six("r"))
 
 
@@ -238,10 +256,7 @@ def flat(found: DataFrame, given: Input) -> DataFrame:
 def top(given: Input, **options) -> Query:
     def run(spark, folder):
         o = Options(**options)
-        search = Search.prepare(dataset(spark, folder, given), min_percent=o.min_percent, depth=o.tau)
-        out = flat(search.find(o), given)
-        search.release()
-        return out
+        return flat(prepared(spark, folder, given, o).find(o), given)
 
     return run
 
@@ -277,15 +292,13 @@ query("q_case_intern_names")(top(Input(INTERN.source, (INTERN.dims[0], *INTERN.d
 
 @query("q_topk_constraint", top_sql(D4, 10, where="c3 = 1"))
 def q_topk_constraint(spark, folder):
-    search = Search.prepare(dataset(spark, folder, D4))
-    out = flat(search.find(Options(only={"returnflag": "A"})), D4)
-    search.release()
-    return out
+    search = prepared(spark, folder, D4)
+    return flat(search.find(Options(only={"returnflag": "A"})), D4)
 
 
 @query("q_methods_agree", "SELECT 'bounded' AS method, 0::BIGINT AS differences UNION ALL SELECT 'exhaustive', 0::BIGINT")
 def q_methods_agree(spark, folder):
-    search = Search.prepare(dataset(spark, folder, D3))
+    search = prepared(spark, folder, D3)
     base = search.find(Options()).drop("cell")
     out = None
     for m in ("bounded", "exhaustive"):
@@ -298,14 +311,14 @@ def q_methods_agree(spark, folder):
 
 @query("q_findings_all", Sql(D4).cells().derived(all_chains(D4, 2)).members().findings().sql("SELECT axis, gid, c1, c2, c3, c4, chain, type, direction, subject, round(weight, 6) AS weight, round(significance, 6) AS significance FROM findings"))
 def q_findings_all(spark, folder):
-    search = Search.prepare(dataset(spark, folder, D4))
+    search = prepared(spark, folder, D4)
     return search.all_findings(Options()).select("axis", "gid", *codes(4), "chain", "type", "direction", "subject", *six("weight", "significance"))
 
 
 @query("q_iceberg_recall")
 def q_iceberg_recall(spark, folder):
     """Share of the exact findings that searches over thinned cubes return."""
-    search = Search.prepare(dataset(spark, folder, D4))
+    search = prepared(spark, folder, D4)
     o = Options(k=20)
     exact = {tuple(r)[:-3] for r in search.find_rows(o)}
     rows = []
@@ -314,8 +327,7 @@ def q_iceberg_recall(spark, folder):
             thin = Search(search.enc, iceberg(search.cube, percent, search.codes, mode).persist(), search.total)
             got = {tuple(r)[:-3] for r in thin.find_rows(o)}
             rows.append((mode, percent, len(exact & got) / max(1, len(exact))))
-            for s in thin.stores.values():
-                s.unpersist()
+            thin.peers.unpersist()
             thin.cube.unpersist()
     return spark.createDataFrame(rows, "mode string, percent double, recall double")
 
@@ -327,7 +339,7 @@ def q_iceberg_recall(spark, folder):
 def q_raw_vs_derived(spark, folder):
     enc, cube = cube_of(spark, folder, D4)
     raw = baselines.raw_series(cube, enc.codes, 0).withColumnRenamed("v", "raw")
-    own = derive(cube.where("gid = 8"), enc.codes, [Chain("sum", (("prev", 0),))]).select(F.col("c1").alias("member"), F.round("value", 6).alias("derived"))
+    own = derive(cube.where("gid = 8"), enc, [Chain("sum", (("prev", 0),))]).select(F.col("c1").alias("member"), F.round("value", 6).alias("derived"))
     return raw.join(own, "member")
 
 
@@ -428,7 +440,7 @@ query("q_breakdown")(lambda spark, folder: workloads.breakdown(spark, folder, ds
 def q_rendered(spark, folder):
     from cubefind.render import render
 
-    search = Search.prepare(dataset(spark, folder, CAR))
+    search = prepared(spark, folder, CAR)
     return render(search.find(Options(k=5))).select("place", "text")
 
 

@@ -44,9 +44,8 @@ def series_of(search: Search, cell: dict[str, int], axis: str, chain: Chain) ->
     open_dims = [i for n, i in index.items() if n not in cell and i != a]
     for i in open_dims:
         cube = cube.where(F.col(search.codes[i]) == 0)
-    key = ["gid", *search.codes]
-    raw = cube.select(*key, F.col("v").alias("raw"))
-    own = derive(cube, search.codes, [chain]).select(*key, "value").join(raw, key)
+    raw = cube.select("gid", *search.codes, F.col("v").alias("raw"))
+    own = derive(cube, search.enc, [chain]).drop("chain").join(raw, ["gid", *search.codes])
     rows = members(own, search.codes, [a])
     for name, code in cell.items():
         rows = rows.where(F.col(search.codes[index[name]]) == code)

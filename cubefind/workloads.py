@@ -108,17 +108,10 @@ def _timed(search: Search, o: Options) -> tuple[float, Counters, list]:
     return time.perf_counter() - began, c, rows
 
 
-def _fresh(search: Search) -> None:
-    for s in search.stores.values():
-        s.unpersist()
-    search.stores.clear()
-
-
 ROW = "experiment string, method string, parameter string, value double, seconds double, waves int, best double"
 
 
 def _row(name: str, method: str, parameter: str, value: float, search: Search, o: Options) -> tuple:
-    _fresh(search)
     seconds, c, rows = _timed(search, o)
     return name, method, parameter, float(value), seconds, len(c.waves), float(rows[0]["score"]) if rows else 0.0
 

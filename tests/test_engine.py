@@ -9,7 +9,7 @@ from cubefind.functions import stats
 from cubefind.model import Dataset, Dim, Measure, encode
 from cubefind.operators.cube import build_cube, iceberg, lookup
 from cubefind.operators.peers import build_peer_cube, members, peer_lists, peers_of
-from cubefind.operators.steps import STEPS, prev_by_join, rank_by_range, register_step, share_by_totals
+from cubefind.operators.steps import STEPS, register_step
 from cubefind.plans.chains import Chain, chain_trie, compatible, enumerate_chains, enumeration_calls, is_valid, search_space, shares_within
 from cubefind.plans.search import Options, Search, derive, find
 from cubefind.reference import Plain
@@ -98,24 +98,16 @@ def test_searches_agree_with_the_definitions(search, tau):
     chains = search.chains(Options(tau=tau))
     for k in (1, 10, 1000) if tau == 2 else (10,):
         want = plain.find(chains, k)
-        methods = ("shared", "bounded", "exhaustive") if tau < 3 and k == 10 else ("shared",)
+        methods = ("shared", "bounded", "exhaustive") if k == 10 else ("shared",)
         for method in methods:
             got = search.find_rows(Options(tau=tau, k=k, method=method))
             assert [(r.axis, tuple(r[c] for c in search.codes), r.chain, r.type, r.direction, r.subject) for r in got] == [w[1:] for w in want], (method, k)
             assert all(math.isclose(r.score, w[0], abs_tol=1e-9) and r.score <= r.weight + 1e-12 for r, w in zip(got, want))
 
 
-def test_waves_that_derive_only_what_they_need(search, monkeypatch):
-    import cubefind.plans.search as p
-
-    want = [tuple(r) for r in search.find_rows(Options(k=20))]
-    monkeypatch.setattr(p, "STORE_VALUES", 0)
-    assert [tuple(r) for r in search.find_rows(Options(k=20))] == want
-
-
 def test_ablation_flags_change_no_result(search):
     base = [tuple(r) for r in search.find_rows(Options(k=7))]
-    for flags in ({"bound": False}, {"outer_order": False}, {"inner_order": False}):
+    for flags in ({"bound": False}, {"outer_order": False}, {"inner_order": False}, {"share_across": False}, {"share_across": False, "share_within": False}, {"share_across": False, "peer_cube": False}, {"method": "bounded", "bound": False}):
         assert [tuple(r) for r in search.find_rows(Options(k=7, **flags))] == base
 
 
@@ -137,7 +129,7 @@ def test_validity_and_compatibility(search):
 
 def test_members_of_one_axis_share_their_values(search):
     """Along the last step's own axis, the values one level down are the same set for all members."""
-    rows = derive(search.cube, search.codes, [Chain("sum")]).where("gid = 3")
+    rows = derive(search.cube, search.enc, [Chain("sum")]).where("gid = 3")
     by_member = {}
     for r in rows.collect():
         by_member.setdefault(r.c2, {})[r.c1] = r.value
@@ -251,15 +243,45 @@ def test_own_type(three):
         del TESTS["spread"]
 
 
-def test_large_peer_set_paths(three):
+def test_large_peer_sets_are_split(three):
+    s = Search.prepare(three)
+    for tau in (1, 2, 3):
+        want = s.find_rows(Options(tau=tau, k=30))
+        got = s.find_rows(Options(tau=tau, k=30, max_window=2))
+        same = lambda rows: [(round(r.score, 9), *tuple(r)[:-3]) for r in rows]
+        assert same(got) == same(want)
+
+
+def test_large_domains_are_numbered_by_ranges(three, monkeypatch):
+    import cubefind.model as m
+
+    rows = lambda e: [sorted(map(tuple, d.collect())) for d in e.domains]
+    want = rows(encode(three))
+    monkeypatch.setattr(m, "ONE_TASK", 1)
+    monkeypatch.setattr(m, "BROADCAST_DOMAIN", 1)
+    assert rows(encode(three)) == want
+    assert find(three, k=5).collect()
+
+
+def test_many_dimensions(spark):
+    """Fifteen dimensions, one of them near-unique: more cells than a bigint numbers."""
+    d = 15
+    data = [(*((i * (k + 3) // 7) % (3 + k % 4) if k else i for k in range(d)), 10 + i % 3) for i in range(40_000)]
+    names = [f"n{k}" for k in range(d)]
+    ds = Dataset(spark.createDataFrame(data, [*names, "m"]), [Dim(n) for n in names], Measure("m", "count"))
+    got = find(ds, k=5, min_percent=60).collect()
+    assert len(got) == 5 and got[-1].score >= 0.6
+
+
+def test_cells_beyond_a_bigint(three):
+    from cubefind.plans.grid import Grid
+
     s = Search.prepare(three)
-    cells = s.cube.where("gid = 4")
-    want = {r.c1: r.value for r in derive(cells, s.codes, [Chain("sum", (("share", 0),))]).collect()}
-    assert {r.c1: r.w for r in share_by_totals(cells, s.codes, 0, "v", "w").collect()} == pytest.approx(want)
-    want = {r.c1: r.value for r in derive(cells, s.codes, [Chain("sum", (("rank", 0),))]).collect()}
-    assert {r.c1: r.w for r in rank_by_range(cells, "v", "w", 3).collect()} == want
-    want = {r.c1: r.value for r in derive(s.cube, s.codes, [Chain("sum", (("prev", 0),))]).where("gid = 4").collect()}
-    assert {r.c1: r.w for r in prev_by_join(cells, s.codes, 0, "v", "w").collect()} == want
+    want = [tuple(r) for r in s.find_rows(Options(k=10))]
+    wide = Search(s.enc, s.cube, s.total)
+    wide.__dict__["grid"] = Grid(s.codes, [10**9, 10**9, 10**9])
+    assert wide.grid.kind.startswith("decimal")
+    assert [tuple(r) for r in wide.find_rows(Options(k=10, max_window=10**10))] == want
 
 
 def test_edge_rows(spark):
@@ -308,9 +330,13 @@ def test_plans(three):
     from cubefind.sources.io import stored
 
     s = Search.prepare(three)
-    rows = members(derive(stored(s.cube, "cube"), s.codes, s.chains(Options())), s.codes)
-    plan = s.score(rows, Options()).orderBy(*s.order()).limit(10)
-    text = plan._jdf.queryExecution().executedPlan().toString()
-    assert "TakeOrderedAndProject" in text and "Python" not in text and "Cartesian" not in text
-    # one exchange per dimension that a step ranges over, one to regroup by peer set
-    assert text.count("Exchange hashpartitioning") <= len(s.enc.dims) + 1
+    s = Search(s.enc, stored(s.cube, "cube"), s.total)
+
+    def text(o):
+        plan = s.score(s.rows(o, s.parents(0.25, None, {}), [0, 1, 2]), o).orderBy(*s.order()).limit(10)
+        return plan._jdf.queryExecution().executedPlan().toString()
+
+    whole, few = text(Options(tau=3)), text(Options(tau=3, steps=("dev",)))
+    assert "TakeOrderedAndProject" in whole and "Python" not in whole and "Cartesian" not in whole
+    # shuffles grow with the depth alone, not with chains
+    assert whole.count("Exchange hashpartitioning") == few.count("Exchange hashpartitioning") > text(Options(tau=2)).count("Exchange hashpartitioning")
