@@ -9,13 +9,14 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from cubefind import baselines, workloads
-from cubefind.counters import exact_space, probe_counts, reuse_counts
-from cubefind.model import encode
+from cubefind.functions.stats import logistic_tail_sql, normal_cdf_sql
+from cubefind.counters import exact_space, extraction_calls, probe_counts, reuse_counts
+from cubefind.model import Dim, encode
 from cubefind.operators.cube import build_cube, iceberg, total_of
 from cubefind.operators.peers import build_peer_cube, members
 from cubefind.operators.significance import series_sums, sig_correlation, sig_point, sig_season, sig_shape
 from cubefind.operators.steps import STEPS
-from cubefind.oracle import Sql, all_chains, top_sql
+from cubefind.oracle import Sql, all_chains, sweep_sql, top_sql
 from cubefind.plans.chains import Chain, search_space
 from cubefind.plans.search import Options, Search, derive
 from cubefind.sources.io import stored
@@ -194,21 +195,45 @@ for _kind in ("first", "last", "trend"):
     query({"first": "q_sig_point_first", "last": "q_sig_point_last", "trend": "q_sig_shape"}[_kind], _sql)(_run)
 
 
-def _variant(name: str, column: Callable[[], Column]) -> None:
-    @query(name)
+VARIED = [Chain("sum"), Chain("sum", (("share", 0),))]
+VARIED_KEY = ["axis", "gid", *codes(4), "chain"]
+
+
+def _point_sql(final: str) -> str:
+    return Sql(D4).cells().derived(VARIED).members().findings(("first",)).sql(f"SELECT {', '.join(VARIED_KEY)}, round(CASE WHEN variance <= 1e-12 * sxx / k THEN CASE WHEN gap > 1e-12 * abs(top) THEN 1.0 ELSE 0.0 END {final} FROM first_c")
+
+
+_STUDENT = "(CASE WHEN t < 0 THEN -1 ELSE 1 END * (8 * (k - 1) + 1) / (8 * (k - 1) + 3) * sqrt((k - 1) * ln(1 + t * t / (k - 1))))"
+_PREDICTIVE = _point_sql(f"ELSE {normal_cdf_sql(_STUDENT)} END, 6) AS significance").replace("FROM first_c", "FROM (SELECT *, gap / sqrt(greatest(variance * (1 + 1 / zz), 1e-300)) AS t FROM first_c) AS s")
+_GOOD_FIT = _point_sql(f"ELSE {normal_cdf_sql('(gap / sqrt(greatest(variance, 1e-300)))')} END * CASE WHEN 1 - squares / greatest(sxx - sx * sx / k, 1e-300) >= 0.5 THEN 1 ELSE 0 END, 6) AS significance")
+_RELATIVE = Sql(D4).cells().derived(VARIED).members().sql(
+    f"""SELECT {', '.join(VARIED_KEY)}, round(CASE WHEN yy > 1e-12 * squares THEN fit * (1 - {logistic_tail_sql('abs(slope / size)')}) ELSE 0.0 END, 6) AS significance FROM (
+  SELECT {', '.join(VARIED_KEY)}, regr_slope(value, member) AS slope, regr_r2(value, member) AS fit, regr_syy(value, member) AS yy, sum(value * value) AS squares, avg(abs(value)) AS size
+  FROM members WHERE value IS NOT NULL GROUP BY ALL HAVING count(*) >= 4) AS s"""
+)
+_LOGLOG = Sql(D4).cells().derived([Chain("sum")]).members().sql(
+    f"""SELECT axis, gid, c1, c2, c3, c4, round(CASE WHEN sd <= 1e-9 * top THEN CASE WHEN gap > 1e-9 * top THEN 1.0 ELSE 0.0 END ELSE {normal_cdf_sql('((gap - mu) / sd)')} END, 6) AS significance FROM (
+  SELECT axis, gid, c1, c2, c3, c4, max(CASE WHEN r = 1 THEN e END) AS gap, avg(CASE WHEN r > 1 THEN e END) AS mu, stddev_samp(CASE WHEN r > 1 THEN e END) AS sd, max(value) AS top FROM (
+    SELECT *, value - exp(shift + power * ln(r)) AS e FROM ranked JOIN (
+      SELECT axis, gid, c1, c2, c3, c4, regr_slope(ln(value), ln(r)) AS power, regr_intercept(ln(value), ln(r)) AS shift FROM ranked WHERE r > 1 GROUP BY ALL) AS f USING (axis, gid, c1, c2, c3, c4)) AS x
+  GROUP BY ALL) AS y""".replace("FROM ranked", "FROM (SELECT * FROM (SELECT *, row_number() OVER p AS r, count(*) OVER q AS n, min(value) OVER q AS least FROM members WHERE value IS NOT NULL WINDOW p AS (PARTITION BY axis, gid, c1, c2, c3, c4 ORDER BY value DESC, member), q AS (PARTITION BY axis, gid, c1, c2, c3, c4)) AS w WHERE n >= 4 AND least > 0) AS ranked")
+)
+
+
+def _variant(name: str, column: Callable[[], Column], sql: str) -> None:
+    @query(name, sql)
     def run(spark, folder):
         enc, cube = cube_of(spark, folder, D4)
-        key = ["axis", "gid", *enc.codes, "chain"]
-        rows = members(derive(cube, enc, [Chain("sum"), Chain("sum", (("share", 0),))]), enc.codes)
-        return series_sums(rows, key).where("n >= 4").select(*key, F.round(column(), 6).alias("significance"))
+        rows = members(derive(cube, enc, VARIED), enc.codes)
+        return series_sums(rows, VARIED_KEY).where("n >= 4").select(*VARIED_KEY, F.round(column(), 6).alias("significance"))
 
 
-_variant("q_sig_point_predictive", lambda: sig_point("first", "predictive"))
-_variant("q_sig_point_good_fit", lambda: sig_point("first", min_fit=0.5))
-_variant("q_sig_shape_relative", lambda: sig_shape(slope_scale="relative"))
+_variant("q_sig_point_predictive", lambda: sig_point("first", "predictive"), _PREDICTIVE)
+_variant("q_sig_point_good_fit", lambda: sig_point("first", min_fit=0.5), _GOOD_FIT)
+_variant("q_sig_shape_relative", lambda: sig_shape(slope_scale="relative"), _RELATIVE)
 
 
-@query("q_sig_point_loglog")
+@query("q_sig_point_loglog", _LOGLOG)
 def q_sig_point_loglog(spark, folder):
     from cubefind.operators.significance import sig_point_loglog
 
@@ -261,34 +286,38 @@ def top(given: Input, **options) -> Query:
     return run
 
 
-def searched(name: str, given: Input, k: int = 10, tau: int = 2, where: str = "true", types=None, **options) -> None:
+def searched(name: str, given: Input, k: int = 10, tau: int = 2, where: str = "true", types=None, floor: float = 0.0, most: int | None = None, **options) -> None:
     kw = {} if types is None else {"types": types}
-    query(name, top_sql(given, k, tau, where=where, **kw))(top(given, k=k, tau=tau, **kw, **options))
+    query(name, top_sql(given, k, tau, where=where, floor=floor, most=most, **kw))(top(given, k=k, tau=tau, **kw, **options))
 
 
 searched("q_topk_shared", D6)
-searched("q_topk_bounded", D3, method="bounded")
-searched("q_topk_exhaustive", D3, method="exhaustive")
+searched("q_topk_bounded", D6, method="bounded")
+searched("q_topk_exhaustive", D6, method="exhaustive")
 searched("q_topk_point", D6, types=("first", "last"))
 searched("q_topk_shape", D6, types=("trend",))
 searched("q_topk_100", D6, k=100)
 searched("q_topk_depth_1", D6, tau=1)
 searched("q_topk_depth_3", D4, tau=3)
 for _agg in ("count", "avg", "max", "min"):
-    searched(f"q_topk_{_agg}", D4.with_agg(_agg))
+    searched(f"q_topk_{_agg}", D6.with_agg(_agg))
 searched("q_case_cars", CAR)
-searched("q_case_cars_depth_3", Input(CAR.source, CAR.dims[:3]), tau=3)
-searched("q_case_tablet_5_dims", Input(TABLET.source, TABLET.dims[:1] + TABLET.dims[1:2] + TABLET.dims[3:4] + TABLET.dims[5:7]))
-searched("q_case_intern", Input(INTERN.source, INTERN.dims[1:4] + INTERN.dims[4:7], "1", "count"))
+searched("q_topk_day", lines("day", 6), floor=0.3)
+searched("q_topk_month", lines("month", 6))
+searched("q_topk_depth_4", D3, tau=4)
+searched("q_case_cars_depth_3", CAR, tau=3, floor=0.1, min_percent=10.0)
+searched("q_case_tablet", TABLET, floor=0.15, most=3, min_percent=15.0)
+searched("q_case_tablet_depth_3", Input(TABLET.source, TABLET.dims[:6]), tau=3, floor=0.15, most=4, min_percent=15.0)
+searched("q_case_intern", INTERN, floor=0.2, min_percent=20.0)
+searched("q_case_intern_depth_3", Input(INTERN.source, INTERN.dims[1:], "1", "count"), tau=3, floor=0.15, min_percent=15.0)
+searched("q_worked_example", workloads.SMALL, k=20, tau=3)
 searched("q_topk_documents", DOCUMENTS)
 searched("q_events_daily", EVENTS)
 searched("q_events_count", EVENTS.with_agg("count"))
 searched("q_conversations", CONVERSATIONS)
+searched("q_events_props", workloads.EVENT_PROPS, floor=0.1, min_percent=10.0)
 searched("q_topk_levels", D4, where="CAST(m AS DOUBLE) >= 0.05 * (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0)", k=40, min_percent=5.0)
 searched("q_topk_weighted", Input(D4.source, D4.dims, "0.7 * l_extendedprice + 0.3 * l_quantity"))
-query("q_case_tablet")(top(TABLET, min_percent=15.0))
-query("q_case_intern_names")(top(Input(INTERN.source, (INTERN.dims[0], *INTERN.dims[3:7]), "1", "count")))
-
 
 @query("q_topk_constraint", top_sql(D4, 10, where="c3 = 1"))
 def q_topk_constraint(spark, folder):
@@ -298,7 +327,7 @@ def q_topk_constraint(spark, folder):
 
 @query("q_methods_agree", "SELECT 'bounded' AS method, 0::BIGINT AS differences UNION ALL SELECT 'exhaustive', 0::BIGINT")
 def q_methods_agree(spark, folder):
-    search = prepared(spark, folder, D3)
+    search = prepared(spark, folder, D6)
     base = search.find(Options()).drop("cell")
     out = None
     for m in ("bounded", "exhaustive"):
@@ -410,7 +439,15 @@ def q_probes(spark, folder):
     return spark.createDataFrame([(got["cell_cube"], got["peer_cube"])], "cell_cube long, peer_cube long")
 
 
-@query("q_reuse")
+def _reuse_sql() -> str:
+    each = []
+    for c in all_chains(D6, 2):
+        fixed = " AND ".join(f"c{x + 1} <> 0" for x in c.dims) or "true"
+        each.append(f"SELECT count(*) AS n, sum(bit_count(gid)) AS uses FROM cells WHERE {fixed}")
+    return Sql(D6).cells().sql(f"SELECT CAST(sum(uses) AS BIGINT) AS uses, CAST(sum(n) AS BIGINT) AS distinct_values, CAST(sum(uses) - sum(n) AS BIGINT) AS reused FROM ({' UNION ALL '.join(each)}) AS t")
+
+
+@query("q_reuse", _reuse_sql())
 def q_reuse(spark, folder):
     _, cube = cube_of(spark, folder, D6)
     got = reuse_counts(cube, all_chains(D6, 2), 6)
@@ -427,16 +464,100 @@ def q_size_vs_minsup(spark, folder):
     return cube.select(each).groupBy("percent").agg(F.count("*").alias("cells"))
 
 
-query("q_vary_k")(lambda spark, folder: workloads.vary_k(spark, folder, D6, methods=("shared",)).unionByName(workloads.vary_k(spark, folder, D3, (1, 10), ("shared", "bounded"))))
-query("q_vary_rows")(lambda spark, folder: workloads.vary_rows(spark, folder, D4))
-query("q_vary_dims")(lambda spark, folder: workloads.vary_dims(spark, folder))
-query("q_vary_depth")(lambda spark, folder: workloads.vary_depth(spark, folder, D3))
-query("q_vary_domain")(lambda spark, folder: workloads.vary_domain(spark, folder))
-query("q_ablation")(lambda spark, folder: workloads.ablation(spark, folder, D3))
-query("q_breakdown")(lambda spark, folder: workloads.breakdown(spark, folder, ds=(2, 4, 6)))
+# ---- experiments ----------------------------------------------------------------------------------------------------
+
+SWEEP = ("experiment", "method", "value", "findings", "best", "last")
+
+
+def swept(name: str, run: Callable[..., DataFrame], points: list[tuple[float, tuple[str, ...], str]], what: str) -> None:
+    """A sweep without its times (see bench.py for these): results do not depend on the method."""
+    query(name, sweep_sql(what, points))(lambda spark, folder: run(spark, folder).select(*SWEEP))
+
+
+KS, ALL, PRUNED = (1, 10, 20, 50, 100), workloads.METHODS, ("shared", "bounded")
+DAY = lines("day", 6)
+swept("q_vary_k", lambda s, f: workloads.vary_k(s, f, D6), [(k, ALL, top_sql(D6, k)) for k in KS], "k")
+swept("q_vary_k_day", lambda s, f: workloads.vary_k(s, f, DAY, (1, 10, 100), ("shared",)), [(k, ("shared",), top_sql(DAY, k, floor=0.2)) for k in (1, 10, 100)], "k")
+swept("q_vary_k_tablet", lambda s, f: workloads.vary_k(s, f, TABLET, KS, PRUNED, 15.0), [(k, PRUNED, top_sql(TABLET, k, floor=0.15, most=3)) for k in KS], "k")
+swept("q_vary_rows", lambda s, f: workloads.vary_rows(s, f, D6), [(p, ALL, top_sql(workloads.sampled(D6, p), 10)) for p in (0.25, 0.5, 1.0)], "N")
+swept(
+    "q_vary_dims", lambda s, f: workloads.vary_dims(s, f),
+    [(d, ALL if d <= 6 else PRUNED, top_sql(lines("year", d), 10, floor=0.3 if d > 6 else 0.0, most=3 if d > 6 else None)) for d in (2, 4, 6, 8, 10)], "d",
+)
+swept("q_vary_depth", lambda s, f: workloads.vary_depth(s, f, D3), [(t, PRUNED, top_sql(D3, 10, t)) for t in (2, 3, 4)], "tau")
+swept("q_vary_domain", lambda s, f: workloads.vary_domain(s, f), [(i, PRUNED, top_sql(lines(g, 6), 10, floor=0.3)) for i, g in enumerate(("year", "month", "day"))], "domain")
+swept("q_ablation", lambda s, f: workloads.ablation(s, f, D6), [(i, (name,), top_sql(D6, 10)) for i, name in enumerate(workloads.FLAGS)], "ablation")
+query("q_breakdown")(lambda spark, folder: workloads.breakdown(spark, folder))
+query("q_speed_ups")(lambda spark, folder: workloads.speed_ups(workloads.vary_k(spark, folder, D6, (1, 10, 100))))
+
+
+@query("q_growth")
+def q_growth(spark, folder):
+    """Time as a power of k and of the number of rows, by method."""
+    by_k = workloads.growth_of(workloads.vary_k(spark, folder, D6, methods=("shared",)))
+    by_rows = workloads.growth_of(workloads.vary_rows(spark, folder, D6, methods=("shared", "bounded")))
+    return spark.createDataFrame([("k", m, g) for m, g in by_k.items()] + [("N", m, g) for m, g in by_rows.items()], "parameter string, method string, power double")
+
+
+def _pruned_sql() -> str:
+    base = Sql(D6).cells().derived(all_chains(D6, 2)).members().findings()
+    order = f"round(score, 9) DESC, axis, gid, {base.list()}, chain, type"
+    base.add("cut", f"SELECT min(score) AS cut FROM (SELECT score FROM findings WHERE significance > 0 ORDER BY {order} LIMIT 10) AS t")
+    base.add("sets", " UNION ALL ".join(f"SELECT CAST(m AS DOUBLE) / (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0) AS weight FROM cells WHERE c{a + 1} = 0" for a in range(6)))
+    return base.sql("SELECT count(*) AS peer_sets, count(*) FILTER (WHERE weight >= (SELECT cut FROM cut) * (1 - 1e-8)) AS above_the_cut_off FROM sets")
+
+
+@query("q_pruned", _pruned_sql())
+def q_pruned(spark, folder):
+    """All peer sets, and those that no bound can prune: whose weight reaches the 10th score."""
+    search = prepared(spark, folder, D6)
+    cut = search.find_rows(Options())[-1]["score"]
+    sets = search.grid.opened(search.cube.select(search.grid.cell().alias("cell"))).select("axis", "parent").distinct()
+    weighed = sets.join(search.parents(0.0, None, {}), "parent")
+    return weighed.agg(F.count("*").alias("peer_sets"), F.count_if(F.col("weight") >= F.lit(cut * (1 - 1e-8))).alias("above_the_cut_off"))
+
+
+def _calls_sql() -> str:
+    sizes = [f"(SELECT count(DISTINCT {n}) FROM f)" for n, _, _ in D6.dims]
+    rows = []
+    for c in all_chains(D6, 3):
+        widths = [sizes[x] for _, x in reversed(c.steps)]
+        calls = " + ".join(["1", *(" * ".join(widths[: i + 1]) for i in range(len(widths)))])
+        rows.append(f"SELECT '{c.name([Dim(n, None, o) for n, _, o in D6.dims])}' AS chain, CAST({calls} AS BIGINT) AS calls")
+    return f"WITH f AS MATERIALIZED ({D6.facts_sql()}) " + " UNION ALL ".join(rows)
+
+
+@query("q_extraction_calls", _calls_sql())
+def q_extraction_calls(spark, folder):
+    """Calls of a recursion that derives one member's value, by chain of depth 3."""
+    search = prepared(spark, folder, D6)
+    rows = [(c.name(search.enc.dims), extraction_calls(search.enc.sizes, c)) for c in search.chains(Options(tau=3))]
+    return spark.createDataFrame(rows, "chain string, calls long")
+
+
+MINSUPS = (0.0, 0.01, 0.05, 0.1, 0.5, 1.0)
+
+
+@query("q_peer_cube_size", Sql(D6).cells().members(source="cells", more="m").sql(
+    f"SELECT percent, count(*) AS entries, count(DISTINCT (axis, gid, c1, c2, c3, c4, c5, c6)) AS lists, count(*) * 12 + count(DISTINCT (axis, gid, c1, c2, c3, c4, c5, c6)) * 12 AS bytes FROM members, (VALUES {', '.join(f'({p}::DOUBLE)' for p in MINSUPS)}) AS p(percent) WHERE CAST(m AS DOUBLE) >= percent / 100 * (SELECT CAST(m AS DOUBLE) FROM cells WHERE gid = 0) GROUP BY percent"))
+def q_peer_cube_size(spark, folder):
+    """The peer cube's size at each threshold: an entry is a measure and a code (12 bytes), a list has a key of 12 bytes."""
+    search = prepared(spark, folder, D6)
+    cells = search.cube.select(search.grid.cell().alias("cell"), F.col("m").cast("double").alias("m"))
+    levels = F.explode(F.filter(F.array(*(F.when(F.col("m") >= F.lit(p / 100 * search.total), F.lit(p)) for p in MINSUPS)), lambda x: x.isNotNull())).alias("percent")
+    each = search.grid.opened(cells).select("axis", "parent", levels).groupBy("percent", "axis", "parent").agg(F.count("*").alias("n"))
+    size = each.groupBy("percent").agg(F.sum("n").alias("entries"), F.count("*").alias("lists"))
+    return size.select("percent", "entries", "lists", (F.col("entries") * 12 + F.col("lists") * 12).alias("bytes"))
+
+
+_WORDS = "CASE split_part(s, '@', 1) WHEN 'dev' THEN 'deviation from the mean' WHEN 'prev' THEN 'change from the one before' ELSE split_part(s, '@', 1) END"
+_RENDERED = f"""SELECT place, CASE WHEN cell <> '' THEN 'Where ' || array_to_string(list_transform(list_sort(string_split(cell, ',')), lambda c: replace(c, '=', ' is ')), ' and ') || ', ' ELSE '' END
+  || CASE type WHEN 'trend' THEN 'there is a ' || direction || ' trend over ' || axis || ' in ' ELSE axis || ' ' || subject || ' stands out as the ' || CASE type WHEN 'first' THEN 'highest' ELSE 'lowest' END || ' by ' END
+  || array_to_string(list_transform(list_reverse(string_split(chain, '>')), lambda s: CASE WHEN contains(s, '@') THEN {_WORDS} || ' across ' || split_part(s, '@', 2) ELSE s END), ' of the ')
+  || printf(' (score %.2f = weight %.2f x significance %.2f).', score, weight, significance) AS text FROM ({top_sql(CAR, 5)}) AS t"""
 
 
-@query("q_rendered")
+@query("q_rendered", _RENDERED)
 def q_rendered(spark, folder):
     from cubefind.render import render
 

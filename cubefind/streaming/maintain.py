@@ -38,29 +38,46 @@ class BaseCuboid:
     def __init__(self, spark: SparkSession, dims: list[Dim], measure: Measure, folder: str | None = None):
         self.spark, self.dims, self.measure = spark, dims, measure
         self.folder = folder or f"{shared_dir(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+        self.schema = None
 
     def add(self, batch: DataFrame, batch_id: int) -> None:
-        base_cuboid(Dataset(batch, self.dims, self.measure)).write.mode("overwrite").parquet(f"{self.folder}/partials/batch={batch_id}")
+        self._base(batch).write.mode("overwrite").parquet(f"{self.folder}/partials/batch={batch_id}")
+
+    def _base(self, events: DataFrame) -> DataFrame:
+        return base_cuboid(Dataset(events, self.dims, self.measure))
 
     def attach(self, stream: DataFrame, once: bool = True):
         """Starts the query; with once it ends when all there is has been read."""
+        self.schema = self._base(stream).schema
         writer = stream.writeStream.foreachBatch(self.add).option("checkpointLocation", f"{self.folder}/progress")
         return (writer.trigger(availableNow=True) if once else writer).start()
 
     def merged(self) -> DataFrame:
         names = [d.name for d in self.dims]
+        path = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.folder}/partials")
+        if not path.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).exists(path):  # no event has come yet
+            if self.schema is None:
+                raise ValueError("no batch was added and no stream attached")
+            return self.spark.createDataFrame([], self.schema).groupBy(*names).agg(*merged())
         return self.spark.read.parquet(f"{self.folder}/partials").groupBy(*names).agg(*merged())
 
     def encode(self) -> Encoded:
         return encode_base(self.merged().persist(), self.dims, self.measure)
 
 
-def maintain_from_parquet(spark: SparkSession, path: str) -> DataFrame:
-    """The base cuboid of an events table read as a stream, file by file."""
+def parquet_stream(spark: SparkSession, path: str, **options) -> DataFrame:
+    """A table as a stream: a folder of files, as Spark writes it, or one plain file."""
     schema = spark.read.parquet(path).schema
-    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1)
+    reader = spark.readStream.schema(schema).options(**options)
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    if target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(target).isDirectory():
+        return reader.parquet(path)
     folder, _, name = path.rpartition("/")
-    frames = stream.parquet(folder, pathGlobFilter=name) if name.endswith(".parquet") else stream.parquet(path)
+    return reader.parquet(folder, pathGlobFilter=name)
+
+
+def maintain_from_parquet(spark: SparkSession, path: str) -> DataFrame:
+    """The base cuboid of an events table read as a stream, file by file."""
     cuboid = BaseCuboid(spark, EVENT_DIMS, Measure("value"))
-    cuboid.attach(frames).awaitTermination()
+    cuboid.attach(parquet_stream(spark, path, maxFilesPerTrigger=1)).awaitTermination()
     return cuboid.merged()

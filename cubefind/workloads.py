@@ -47,7 +47,7 @@ class Input:
         return Input(self.source, self.dims, self.measure, agg, self.where)
 
     def facts_sql(self) -> str:
-        columns = ", ".join(f"{e} AS {n}" for n, e, _ in self.dims)
+        columns = ", ".join(f"{e} AS {n}" for n, e, _ in self.dims)  # the source's own names may be among them
         return f"SELECT {columns}, CAST({self.measure} AS DECIMAL(18, 2)) AS x FROM {self.source}" + (f" WHERE {self.where}" if self.where else "")
 
 
@@ -79,7 +79,16 @@ DOCUMENTS = Input(
     "1",
     "count",
 )
-EVENTS = Input("events", (("day", "day(ts)", True), ("hour", "hour(ts)", True), ("event_type", "event_type", False)), "value")
+EVENT_DIMS = (("day", "day(ts)", True), ("hour", "hour(ts)", True), ("event_type", "event_type", False))
+EVENTS = Input("events", EVENT_DIMS, "value")
+EVENT_PROPS = Input("events", (*EVENT_DIMS, ("prop", "CAST(regexp_extract(props, '[0-9]+', 0) AS INT)", True)), "value")
+#: Five years of four brands: small enough to follow a search by hand.
+SMALL_SALES = {"F": (13, 10, 14, 23, 27), "B": (20, 18, 20, 17, 19), "H": (40, 35, 36, 43, 58), "T": (38, 34, 34, 29, 36)}
+SMALL = Input(
+    "(VALUES " + ", ".join(f"({2010 + i}, '{b}', {x})" for b, xs in SMALL_SALES.items() for i, x in enumerate(xs)) + ") AS t(year, brand, sales)",
+    (("year", "year", True), ("brand", "brand", False)),
+    "sales",
+)
 CONVERSATIONS = Input("conversations", (("role", "role", False), ("turn", "turn", True)), "1", "count")
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "labels", "conversations")
@@ -101,93 +110,117 @@ def dataset(spark: SparkSession, folder: str, given: Input) -> Dataset:
 # ---- experiments: each returns a table of measurements ----------------------------------------------------------------
 
 
-def _timed(search: Search, o: Options) -> tuple[float, Counters, list]:
-    c = Counters()
-    began = time.perf_counter()
-    rows = search.find_rows(o, c)
-    return time.perf_counter() - began, c, rows
-
-
-ROW = "experiment string, method string, parameter string, value double, seconds double, waves int, best double"
-
-
-def _row(name: str, method: str, parameter: str, value: float, search: Search, o: Options) -> tuple:
-    seconds, c, rows = _timed(search, o)
-    return name, method, parameter, float(value), seconds, len(c.waves), float(rows[0]["score"]) if rows else 0.0
+ROW = "experiment string, method string, value double, findings long, best double, last double, seconds double, waves int"
+METHODS = ("shared", "bounded", "exhaustive")
+#: From so many dimensions on, sweeps build the cube level by level, for peer sets of MIN_PERCENT of the total or more.
+LEVELS_FROM, MIN_PERCENT = 7, 30.0
 
 
-def vary_k(spark: SparkSession, folder: str, given: Input, ks=(1, 10, 20, 50, 100), methods=("shared", "bounded", "exhaustive")) -> DataFrame:
-    search = Search.prepare(dataset(spark, folder, given))
-    rows = [_row("k", m, "k", k, search, Options(k=k, method=m)) for m in methods for k in ks]
+def _row(name: str, value: float, search: Search, o: Options, method: str | None = None, ks: tuple[int, ...] = ()):
+    """One row; with ks, one for each of them."""
+    c = Counters()
+    began = time.perf_counter()
+    found = search.find_rows(o, c)
+    seconds = time.perf_counter() - began
+    scores = [round(r["score"], 6) for r in found]
+    if ks:
+        return [(name, o.method, float(k), len(scores[:k]), *(scores[i] if scores else None for i in (0, min(k, len(scores)) - 1)), seconds, len(c.waves)) for k in ks]
+    return name, method or o.method, float(value), len(found), scores[0] if scores else None, scores[-1] if scores else None, seconds, len(c.waves)
+
+
+def vary_k(spark: SparkSession, folder: str, given: Input, ks=(1, 10, 20, 50, 100), methods=METHODS, min_percent: float | None = None) -> DataFrame:
+    search = Search.prepare(dataset(spark, folder, given), min_percent=min_percent)
+    rows = [_row("k", k, search, Options(k=k, method=m, min_percent=min_percent)) for m in methods if m != "exhaustive" for k in ks]
+    if "exhaustive" in methods:  # nothing is pruned, so one run is the work of every k, and its first k findings are theirs
+        rows += _row("k", max(ks), search, Options(k=max(ks), method="exhaustive", min_percent=min_percent), ks=ks)
     search.release()
     return spark.createDataFrame(rows, ROW)
 
 
-def vary_rows(spark: SparkSession, folder: str, given: Input, shares=(0.25, 0.5, 1.0), methods=("shared",)) -> DataFrame:
-    """N by deterministic samples of the order keys."""
+def sampled(given: Input, share: float) -> Input:
+    """A deterministic sample of the order keys."""
+    return Input(given.source, given.dims, given.measure, given.agg, f"(l_orderkey * 7919) % 1000 < {int(share * 1000)}")
+
+
+def vary_rows(spark: SparkSession, folder: str, given: Input, shares=(0.25, 0.5, 1.0), methods=METHODS) -> DataFrame:
+    """The number of rows, as a share of all."""
     rows = []
     for share in shares:
-        part = Input(given.source, given.dims, given.measure, given.agg, f"(l_orderkey * 7919) % 1000 < {int(share * 1000)}")
-        ds = dataset(spark, folder, part)
-        search = Search.prepare(ds)
-        n = ds.facts.count()
-        rows += [_row("N", m, "rows", n, search, Options(method=m)) for m in methods]
+        search = Search.prepare(dataset(spark, folder, sampled(given, share)))
+        rows += [_row("N", share, search, Options(method=m)) for m in methods]
         search.release()
     return spark.createDataFrame(rows, ROW)
 
 
-def vary_dims(spark: SparkSession, folder: str, grain: str = "year", ds=(2, 4, 6), methods=("shared",)) -> DataFrame:
+def vary_dims(spark: SparkSession, folder: str, grain: str = "year", ds=(2, 4, 6, 8, 10), methods=METHODS, most_exhaustive: int = 6) -> DataFrame:
+    """most_exhaustive: the exhaustive search is left out beyond so many dimensions."""
     rows = []
     for d in ds:
-        search = Search.prepare(dataset(spark, folder, lines(grain, d)))
-        rows += [_row("d", m, "dims", d, search, Options(method=m)) for m in methods]
+        percent = MIN_PERCENT if d >= LEVELS_FROM else None
+        search = Search.prepare(dataset(spark, folder, lines(grain, d)), min_percent=percent)
+        rows += [_row("d", d, search, Options(method=m, min_percent=percent)) for m in methods if m != "exhaustive" or d <= most_exhaustive]
         search.release()
     return spark.createDataFrame(rows, ROW)
 
 
-def vary_depth(spark: SparkSession, folder: str, given: Input, taus=(2, 3), methods=("shared",)) -> DataFrame:
+def vary_depth(spark: SparkSession, folder: str, given: Input, taus=(2, 3, 4), methods=("shared", "bounded")) -> DataFrame:
     search = Search.prepare(dataset(spark, folder, given))
-    rows = [_row("tau", m, "tau", t, search, Options(tau=t, method=m)) for m in methods for t in taus]
+    rows = [_row("tau", t, search, Options(tau=t, method=m)) for m in methods for t in taus]
     search.release()
     return spark.createDataFrame(rows, ROW)
 
 
-def vary_domain(spark: SparkSession, folder: str, grains=("year", "month"), methods=("shared",)) -> DataFrame:
+def vary_domain(spark: SparkSession, folder: str, grains=("year", "month", "day"), methods=("shared", "bounded")) -> DataFrame:
     rows = []
-    for g in grains:
+    for i, g in enumerate(grains):
         search = Search.prepare(dataset(spark, folder, lines(g)))
-        rows += [_row("domain", m, g, max(search.enc.sizes), search, Options(method=m)) for m in methods]
+        rows += [_row("domain", i, search, Options(method=m)) for m in methods]
         search.release()
     return spark.createDataFrame(rows, ROW)
 
 
+#: What the ablation switches off; the last is the method without any technique.
 FLAGS = {
     "all": {},
     "no bound": {"bound": False},
     "no outer order": {"outer_order": False},
     "no inner order": {"inner_order": False},
-    "no sharing": {"method": "bounded"},
+    "no sharing across": {"share_across": False},
+    "no sharing": {"share_across": False, "share_within": False},
+    "no sharing, no peer cube": {"share_across": False, "share_within": False, "peer_cube": False},
+    "none": {"method": "exhaustive"},
 }
 
 
 def ablation(spark: SparkSession, folder: str, given: Input, flags=tuple(FLAGS)) -> DataFrame:
     search = Search.prepare(dataset(spark, folder, given))
-    rows = [_row("ablation", f, "flags", i, search, Options(**FLAGS[f])) for i, f in enumerate(flags)]
+    rows = [_row("ablation", i, search, Options(**FLAGS[f]), f) for i, f in enumerate(flags)]
     search.release()
     return spark.createDataFrame(rows, ROW)
 
 
-def breakdown(spark: SparkSession, folder: str, grain: str = "year", ds=(2, 4, 6)) -> DataFrame:
+def breakdown(spark: SparkSession, folder: str, grain: str = "year", ds=(2, 4, 6, 8, 10)) -> DataFrame:
     """Seconds of each stage by number of dimensions."""
     rows = []
     for d in ds:
         c = Counters()
-        search = Search.prepare(dataset(spark, folder, lines(grain, d)), counters=c)
-        search.find_rows(Options(), c)
+        percent = MIN_PERCENT if d >= LEVELS_FROM else None
+        search = Search.prepare(dataset(spark, folder, lines(grain, d)), min_percent=percent, counters=c)
+        search.find_rows(Options(min_percent=percent), c)
         search.release()
         rows += [(d, stage, s) for stage, s in c.seconds.items()]
     return spark.createDataFrame(rows, "dims int, stage string, seconds double")
 
 
-def sub_linear(measured: DataFrame) -> float:
-    return growth([(r.value, r.seconds) for r in measured.collect()])
+def speed_ups(measured: DataFrame) -> DataFrame:
+    """value, method, seconds, times faster than the slowest method at the same value."""
+    slowest = measured.groupBy("value").agg(F.max("seconds").alias("slowest"))
+    return measured.join(slowest, "value").select("value", "method", "seconds", (F.col("slowest") / F.col("seconds")).alias("speed_up"))
+
+
+def growth_of(measured: DataFrame) -> dict[str, float]:
+    """Each method's time as a power of the parameter: under 1 is sub-linear."""
+    points: dict[str, list] = {}
+    for r in measured.collect():
+        points.setdefault(r.method, []).append((r.value, r.seconds))
+    return {m: growth(p) for m, p in points.items()}

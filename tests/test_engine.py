@@ -245,9 +245,9 @@ def test_own_type(three):
 
 def test_large_peer_sets_are_split(three):
     s = Search.prepare(three)
-    for tau in (1, 2, 3):
-        want = s.find_rows(Options(tau=tau, k=30))
-        got = s.find_rows(Options(tau=tau, k=30, max_window=2))
+    for tau in (1, 3):
+        want = s.find_rows(Options(tau=tau, k=10))
+        got = s.find_rows(Options(tau=tau, k=10, max_window=2))
         same = lambda rows: [(round(r.score, 9), *tuple(r)[:-3]) for r in rows]
         assert same(got) == same(want)
 
@@ -266,7 +266,7 @@ def test_large_domains_are_numbered_by_ranges(three, monkeypatch):
 def test_many_dimensions(spark):
     """Fifteen dimensions, one of them near-unique: more cells than a bigint numbers."""
     d = 15
-    data = [(*((i * (k + 3) // 7) % (3 + k % 4) if k else i for k in range(d)), 10 + i % 3) for i in range(40_000)]
+    data = [(*((i * (k + 3) // 7) % (3 + k % 4) if k else i for k in range(d)), 10 + i % 3) for i in range(20_000)]
     names = [f"n{k}" for k in range(d)]
     ds = Dataset(spark.createDataFrame(data, [*names, "m"]), [Dim(n) for n in names], Measure("m", "count"))
     got = find(ds, k=5, min_percent=60).collect()

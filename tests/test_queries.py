@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 SF = "/root/testdata/sf0.001"
 pytestmark = pytest.mark.skipif(not os.path.isdir(SF), reason="no test tables")
 
-CHECKED = ["q_cube_sets", "q_iceberg_peer", "q_peer_lists", "q_step_prev", "q_chain_prev_rank", "q_sig_point_first", "q_sig_shape", "q_topk_shared", "q_topk_depth_1", "q_topk_avg", "q_conversations", "q_correlation", "q_surprise", "q_view_deviation", "q_stream_equals_batch", "q_search_space"]
+CHECKED = ["q_iceberg_entry", "q_peer_lists", "q_step_prev", "q_series_by_probes_prev_rank", "q_sig_point_predictive", "q_sig_shape", "q_topk_shared", "q_topk_depth_4", "q_worked_example", "q_rendered", "q_correlation", "q_surprise", "q_stream_equals_batch", "q_search_space", "q_peer_cube_size"]
 
 
 def test_entry_names_match():
@@ -60,6 +60,18 @@ def test_windows_of_a_stream_equal_a_batch(spark):
     assert windowed(events, "ts", ["event_type"], F.col("value"), slide="6 hours").count() > batch.count()
 
 
+def test_streams_of_folders_and_of_nothing(spark, tmp_path):
+    from cubefind.streaming.maintain import maintain_from_parquet
+
+    events = spark.read.parquet(f"{SF}/events.parquet")
+    rows = lambda df: sorted(map(repr, df.collect()))
+    want = rows(maintain_from_parquet(spark, f"{SF}/events.parquet"))
+    events.repartition(3).write.parquet(f"{tmp_path}/events.parquet")
+    assert rows(maintain_from_parquet(spark, f"file://{tmp_path}/events.parquet")) == want
+    events.where("false").coalesce(1).write.parquet(f"{tmp_path}/none.parquet")
+    assert rows(maintain_from_parquet(spark, f"{tmp_path}/none.parquet")) == []
+
+
 def test_repeated_batches_count_once(spark, tmp_path):
     from cubefind.model import Measure
     from cubefind.plans.search import Options, Search
@@ -111,5 +123,7 @@ def test_experiments_have_rows(spark):
     from cubefind import workloads
     from cubefind.queries import D3
 
-    assert workloads.vary_k(spark, SF, D3, (1, 5), ("shared",)).count() == 2
-    assert workloads.breakdown(spark, SF, ds=(2,)).count() == 3
+    measured = workloads.vary_k(spark, SF, D3, (1, 5))
+    assert measured.count() == 6 and workloads.speed_ups(measured).where("speed_up >= 1").count() == 6
+    assert set(workloads.growth_of(measured)) == set(workloads.METHODS)
+    assert workloads.breakdown(spark, SF, ds=(2,)).count() == 4
