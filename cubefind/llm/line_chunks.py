@@ -121,14 +121,14 @@ def _remove(verified: SortedArrays):
     return run
 
 
-def remove_repeated_lines(docs: DataFrame) -> DataFrame:
+def remove_repeated_lines(docs: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """The columns of docs, text without repeated chunks, then lines_seen and lines_removed."""
     from pyspark.sql.pandas.types import to_arrow_type
 
     columns = [f"c{i}" for i in range(len(docs.columns))]
     plain = docs.toDF(*columns)
     at = {name: columns[i] for i, name in reversed(list(enumerate(docs.columns)))}
-    text, doc_id = at["text"], at["doc_id"]
+    text, doc_id = at[text_column], at[id_column]
     plain = plain.withColumn("row_id", F.monotonically_increasing_id())
     kind = plain.schema[doc_id].dataType
     rows = plain.select(F.col(doc_id).alias("doc_id"), "row_id", as_bytes(text).alias("text"))

@@ -4,10 +4,13 @@ Candidates share one of 20 bands of 5 minimum hashes: a pair at similarity 0.8 i
 0.9 practically never. Every candidate is then decided by its exact similarity, of sets of 64-bit shingle hashes (two
 shingles of one text pair collide with a chance of about n**2 / 2**64); equal sets are one, by 128 bits.
 
-Pairs are checked in two rounds, so that a large group of near copies costs no square: first each member of a band
-against the band's least row; then, in bands whose members are still in several components, each member outside the
-largest component against all members of other components. Whatever is not compared is linked already, so components
-are those of all candidate pairs. Only a band full of texts that are not alike costs the square of its members.
+Pairs are checked in two rounds, so that a large group of near copies costs no square. First each member of a band is
+compared with the band's leader, the member whose bands are the fullest, which is the one nearest to whatever the group
+are copies of. Then, in bands whose members are still in several components, the strays (members outside the band's largest
+component) are joined exactly with all members of such bands by their rare shingles: with shingles ordered by how many of
+these texts hold them, two texts at the wanted similarity share one among the first of each, at places that leave room
+for the overlap they need (prefix, length and position bounds). What sets a stray apart is rare, so texts that are not alike
+hardly meet. Whatever is not compared is linked already or cannot be alike, so components are those of all candidate pairs.
 
 Row numbers come from the scan: docs must give the same rows in the same order when read again, as tables do. Null text
 is empty; a text with fewer words than a shingle is one shingle; an empty table gives no links.
@@ -20,6 +23,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from xxhash import xxh3_128_digest
 
@@ -88,13 +92,60 @@ def _alike(least: float):
 def _checked(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """Those of the distinct pairs a, b that are alike. A row with many pairs is dealt over several tasks."""
     pairs = stored(pairs, "pairs")
+    often = pairs.select(F.explode(F.array("a", "b")).alias("row")).groupBy("row").agg(F.count("*").alias("n")).where(F.col("n") > SPLIT).select("row", F.lit(True).alias("hot"))
+    # the end with many pairs goes to the left; a pair of two such ends stays as it is
+    turned = pairs.join(often.toDF("a", "hot_a"), "a", "left").join(often.toDF("b", "hot_b"), "b", "left")
+    turn = F.col("hot_a").isNull() & F.col("hot_b").isNotNull()
+    pairs = turned.select(F.when(turn, F.col("b")).otherwise(F.col("a")).alias("a"), F.when(turn, F.col("a")).otherwise(F.col("b")).alias("b"))
     parts = pairs.groupBy("a").agg(F.ceil(F.count("*") / SPLIT).cast("long").alias("parts"))
     left = sets.join(parts, sets["row_id"] == parts["a"]).select("a", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.col("hashes").alias("x"))
     right = pairs.join(parts, "a").select("a", "b", F.pmod(F.xxhash64("b"), "parts").alias("part"))
     right = right.join(sets.select(F.col("row_id").alias("b"), F.col("hashes").alias("y")), "b")
     n, m = F.octet_length("x"), F.octet_length("y")
     near = right.join(left, ["a", "part"]).where(F.least(n, m) >= F.greatest(n, m) * least - 1e-6)
-    return near.select("a", "b", "x", "y").mapInArrow(_alike(least), "a long, b long")
+    alike = near.select("a", "b", "x", "y").mapInArrow(_alike(least), "a long, b long")
+    return alike.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
+def _shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in small_batches(batches, "hashes", 1 << 20):
+        for row, root, stray, raw in zip(*(batch.column(c).to_pylist() for c in ("row", "root", "stray", "hashes"))):
+            hashes = np.frombuffer(raw, np.int64)
+            n = len(hashes)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, row)), pa.array(np.full(n, root)), pa.array(np.full(n, stray)), pa.array(np.full(n, n)), pa.array(hashes)], names=["row", "root", "stray", "n", "shingle"])
+
+
+STEP = 1.02  # lengths are matched by classes, each longer than the one before by this factor
+
+
+def _rare_pairs(rows: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """rows: row, root, stray. Pairs a < b of different roots, one a stray, that may be alike: none that are alike is missing."""
+    known = rows.join(sets.withColumnRenamed("row_id", "row"), "row").select("row", "root", "stray", "hashes")
+    each = stored(known.mapInArrow(_shingles, "row long, root long, stray boolean, n long, shingle long"), "rare-shingles")
+    counts = each.groupBy("shingle").agg(F.count("*").alias("held"))
+    place = F.row_number().over(W.partitionBy("row").orderBy("held", "shingle"))
+    placed = each.join(counts, "shingle").withColumn("at", place)
+    n, at, tiny = F.col("n"), F.col("at"), 1e-6
+    placed = stored(placed.where(at <= n - F.ceil(n * least - tiny) + 1).drop("held"), "rare-prefixes")
+
+    def length_class(e):
+        return F.floor(F.log(F.greatest(e, F.lit(1.0))) / float(np.log(STEP))).cast("int")
+
+    # of a pair the longer text asks (ties: both), the shorter one is found
+    found = placed.where(at <= n - F.ceil(n * (2 * least / (1 + least)) - tiny) + 1).withColumn("size", length_class(n))
+    room = F.least(n, F.floor((n - at + 1) * ((1 + least) / least) - n + tiny))
+    asking = placed.withColumn("room", room).where(F.col("room") >= n * least - tiny)
+    asking = asking.withColumn("size", F.explode(F.sequence(length_class(F.ceil(n * least - tiny)), length_class(F.col("room")))))
+    names = ["row", "root", "n", "at"]
+    out = None
+    for x, y in ((asking.where("stray"), found), (asking.where("not stray"), found.where("stray"))):
+        x = x.select("shingle", "size", *(F.col(c).alias(f"x_{c}") for c in names))
+        y = y.select("shingle", "size", *(F.col(c).alias(f"y_{c}") for c in names))
+        both = x.join(y, ["shingle", "size"]).where("x_root <> y_root and y_n <= x_n")
+        fits = F.least(F.col("x_n") - F.col("x_at"), F.col("y_n") - F.col("y_at")) + 1 >= (F.col("x_n") + F.col("y_n")) * (least / (1 + least)) - tiny
+        pairs = both.where(fits).select(F.least("x_row", "y_row").alias("a"), F.greatest("x_row", "y_row").alias("b"))
+        out = pairs if out is None else out.unionByName(pairs)
+    return out.distinct()
 
 
 def similar_rows(docs: DataFrame, size: int = 5, least: float = 0.8) -> DataFrame:
@@ -105,20 +156,21 @@ def similar_rows(docs: DataFrame, size: int = 5, least: float = 0.8) -> DataFram
     same = marked.select("row_id", "d0", "d1").join(heads.select("d0", "d1", "head"), ["d0", "d1"]).where("row_id <> head")
 
     each = heads.select("d0", F.col("head").alias("row"), F.explode("bands").alias("band"))
-    firsts = each.groupBy("band").agg(F.min("row").alias("first"), F.count("*").alias("n")).where("n > 1").select("band", "first")
-    members = stored(each.join(firsts, "band"), "bands")
+    full = each.groupBy("band").agg(F.count("*").alias("n")).where("n > 1")
+    members = stored(each.join(full, "band"), "bands")
+    weight = members.groupBy("row").agg(F.sum("n").alias("weight"))
+    leaders = members.join(weight, "row").groupBy("band").agg(F.min(F.struct((-F.col("weight")).alias("w"), "row"))["row"].alias("leader"))
+    members = stored(members.select("d0", "row", "band").join(leaders, "band"), "bands")
     wanted = SortedArrays.write(members.select("d0").distinct(), "d0")
     made = rows.mapInArrow(_sets(size, wanted), "row_id long, hashes binary")
     sets = stored(made.join(members.select(F.col("row").alias("row_id")).distinct(), "row_id", "left_semi"), "shingle-sets")
 
-    pairs = members.where("row <> first").select(F.col("first").alias("a"), F.col("row").alias("b")).distinct()
+    pairs = members.where("row <> leader").select(F.least("leader", "row").alias("a"), F.greatest("leader", "row").alias("b")).distinct()
     edges = stored(_checked(pairs, sets, least), "similar")
     found = components(edges)
     placed = stored(members.join(found.withColumnRenamed("node", "row"), "row", "left").select("band", "row", F.coalesce("root", "row").alias("root")), "bands")
     sizes = placed.groupBy("band", "root").agg(F.count("*").alias("n")).groupBy("band")
     mixed = sizes.agg(F.max(F.struct("n", "root")).alias("top"), F.count("*").alias("roots")).where("roots > 1").select("band", F.col("top.root").alias("main"))
-    mixed = placed.join(mixed, "band")
-    stray = mixed.where("root <> main").select("band", F.col("row").alias("x"), F.col("root").alias("own"))
-    more = stray.join(mixed.select("band", "row", "root"), "band").where("own <> root")
-    more = more.select(F.least("x", "row").alias("a"), F.greatest("x", "row").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
+    rows = placed.join(mixed, "band").groupBy("row", "root").agg(F.max(F.col("root") != F.col("main")).alias("stray"))
+    more = _rare_pairs(stored(rows, "strays"), sets, least).join(pairs, ["a", "b"], "left_anti")
     return same.select(F.col("head").alias("a"), F.col("row_id").alias("b")).unionByName(edges).unionByName(_checked(more, sets, least))

@@ -177,9 +177,9 @@ def _score(model: tuple[bytes, bytes, float], locate: float, column: str):
     return run
 
 
-def score(docs: DataFrame, model: tuple[bytes, bytes, float], locate: float = 0.5) -> DataFrame:
+def score(docs: DataFrame, model: tuple[bytes, bytes, float], locate: float = 0.5, column: str = "text") -> DataFrame:
     """The columns of docs, then toxic_score and sentences (byte range and score of those scoring `locate` or more)."""
     columns = [f"c{i}" for i in range(len(docs.columns))]
     plain = docs.toDF(*columns)
-    out = plain.mapInArrow(_score(model, locate, columns[docs.columns.index("text")]), ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in plain.schema), "toxic_score double", f"sentences {SENTENCES}"]))
+    out = plain.mapInArrow(_score(model, locate, columns[docs.columns.index(column)]), ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in plain.schema), "toxic_score double", f"sentences {SENTENCES}"]))
     return out.select(*(F.col(c).alias(n) for c, n in zip(columns, docs.columns)), "toxic_score", "sentences")

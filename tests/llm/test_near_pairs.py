@@ -61,3 +61,50 @@ def test_stage_removes_copies_with_a_few_words_changed(spark):
     alike = {20 + i for i in range(20) if len(sets[i] & sets[20 + i]) >= 0.8 * len(sets[i] | sets[20 + i])}
     assert len(alike) >= 18
     assert sorted(r.doc_id for r in left.collect()) == sorted(set(range(40)) - alike)
+
+
+def test_a_large_group_of_copies_costs_no_square(spark, monkeypatch):
+    """400 copies, many of them not alike: the links still give the components of all similar pairs, from few checks."""
+    from pyspark.sql import functions as F
+
+    from cubefind.llm import near_pairs
+    from cubefind.llm.shared import stored
+
+    rng = random.Random(5)
+    base = " ".join(words(rng, 120))
+    rows = [edited(rng, base, rng.choice((1, 2, 3, 5, 8, 12, 20))) for _ in range(400)] + [edited(rng, " ".join(words(rng, 60)), 2) for _ in range(20)]
+    docs = stored(frame(spark, rows), "docs")
+    at = {r.row: r.doc_id for r in docs.select("doc_id", F.monotonically_increasing_id().alias("row")).collect()}
+    checked = []
+    whole = near_pairs._checked
+    monkeypatch.setattr(near_pairs, "_checked", lambda pairs, sets, least: (checked.append(pairs.count()), whole(pairs, sets, least))[1])
+    got = [(at[r.a], at[r.b]) for r in near_pairs.similar_rows(docs).collect()]
+    sets = [shingles(t) for t in rows]
+    want = [(i, j) for i in range(len(rows)) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) - 1e-9]
+    assert {(max(p), min(p)) for p in got} <= set(want)
+    mine, theirs = roots(len(rows), got), roots(len(rows), want)
+    assert sum(m == t for m, t in zip(mine, theirs)) >= 0.99 * len(rows)
+    assert sum(checked) < 6 * len(rows)
+
+
+def test_rare_pairs_miss_nothing(spark):
+    import numpy as np
+
+    from cubefind.llm.near_pairs import _rare_pairs
+
+    rng = random.Random(8)
+    sets = []
+    for _ in range(12):
+        base = rng.sample(range(3000), rng.randint(1, 120))
+        for k in range(8):
+            own = rng.sample(base, max(1, len(base) - rng.randint(0, len(base) // 4 + 1)))
+            sets.append(sorted({*own, *(rng.randrange(3000, 9000) for _ in range(rng.randint(0, 12)))}))
+    table = spark.createDataFrame([(i, bytearray(np.array(s, np.int64).tobytes())) for i, s in enumerate(sets)], "row_id long, hashes binary").cache()
+    rows = spark.createDataFrame([(i, i, i % 2 == 0) for i in range(len(sets))], "row long, root long, stray boolean").cache()
+    got = {(r.a, r.b) for r in _rare_pairs(rows, table, 0.8).collect()}
+    for j, y in enumerate(sets):
+        for i, x in enumerate(sets[:j]):
+            both = len({*x} & {*y})
+            if both >= 0.8 * (len(x) + len(y) - both) - 1e-9 and (i % 2 == 0 or j % 2 == 0):
+                assert (i, j) in got
+    assert len(got) < len(sets) * 20

@@ -45,3 +45,29 @@ def test_stages(spark):
     packed = p.pack_sequences(spark, rest, SF).collect()
     assert {r.doc_id for r in packed} == {i for i, _ in pairs(rest)}
     assert p.run(spark, SF).count() == len(packed)
+
+
+def test_any_columns_and_awkward_rows(spark, tmp_path):
+    """Columns named like those that stages add, nulls, repeated rows, and empty tables."""
+    import corpus_pipeline as p
+    from pyspark.sql import functions as F
+    from tests.llm.fixtures import frame, texts
+
+    rows = [*texts(n=12), None, "twice the same text", "twice the same text"]
+    ids = [None if i == 3 else i for i in range(len(rows) - 1)] + [len(rows) - 2]
+    docs = frame(spark, rows, ids, extra=True)
+    for name in ("toxic_score", "sentences", "lines_seen", "lines_removed", "text_kept", "toxic", "label", "hashes", "given_0", "c0", "given_1", "stay", "class", "fp0", "words", "n_hit"):
+        docs = docs.withColumn(name, F.lit(name))
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    for name in ("labels", "benchmark"):
+        spark.read.parquet(f"{SF}/{name}.parquet").write.parquet(f"{tmp_path}/{name}.parquet")
+    kept = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    for _, stage in p.STAGES[:-1]:
+        kept = stage(spark, kept, str(tmp_path))
+        assert kept.columns == docs.columns
+        assert all(r.lines_seen == "lines_seen" and r.fp0 == "fp0" for r in kept.collect())
+    assert p.run(spark, str(tmp_path)).count() >= kept.count() > 0
+    docs.where("false").coalesce(1).write.parquet(f"{tmp_path}/none/documents.parquet")
+    for name in ("labels", "benchmark"):
+        spark.read.parquet(f"{SF}/{name}.parquet").where("false").coalesce(1).write.parquet(f"{tmp_path}/none/{name}.parquet")
+    assert p.run(spark, f"{tmp_path}/none").count() == 0
