@@ -93,7 +93,7 @@ def as_bytes(column: str = "text"):
     return F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")
 
 
-def small_batches(batches, column: str, most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def small_batches(batches, column: str, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts Arrow batches so that one holds `most` bytes of the column, or one row if that is longer."""
     for batch in batches:
         ends = offsets_of(batch.column(column))[1:]
