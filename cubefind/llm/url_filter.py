@@ -5,18 +5,21 @@ are the labelled ones, unless the caller gives labels of their own.
 
 The tree: a path's segments become shapes (hexadecimal and digit runs as wildcards) and rows are first added up by
 (host, shapes), which makes a host of any size a few rows. Then, level after level from the root,
-  1. a node with many children for its rows (`many` at least, and one for every `per_child` rows or fewer) has a variable
-     segment: its children become the wildcard;
-  2. sibling branches with the same rest of the path whose labelled share of blocked urls does not differ significantly
-     from that of all such siblings together (two-sided test at z, `evidence` labels at least) merge into one branch.
-A template is rejected when its purity, the blocked share of its labelled urls smoothed with `strength` labels at the
-overall share, reaches `purity`, on `evidence` labels at least. Urls that no rule decides take their template's verdict.
+  1. a node whose children are effectively `many` or more (the inverse of the sum of their squared shares of rows, which does
+     not depend on how many rows there are) has a variable segment: its children become the wildcard;
+  2. sibling branches that are statistically similar merge into one. A branch is similar if what lies beneath it is spread
+     over the same tails as beneath all its siblings (chi-square at z), and, where it has `evidence` labels, its blocked share
+     does not differ from that of all labelled siblings (two-sided test at z). So branches without labels join the
+     labelled ones that look like them.
+A template is rejected when its purity reaches `purity`, on `evidence` labels at least: the blocked share of its labelled
+urls, smoothed with `strength` labels at its host's share, which is smoothed likewise with the overall share. Urls that no rule
+decides take their template's verdict.
 
 All steps are DataFrame aggregations and joins on the added-up table; the depth of the tree is bounded by `levels`
 (deeper segments stay as they are, in one shape).
 
-Defined results: a null url, or one without "://", has empty host and path, and no rule; urls without labelled
-neighbours are allowed; of rules equally long the one that comes first alphabetically decides, block before allow under
+Defined results: a null url, or one without "://", has empty host and path, and no rule; urls whose template has too
+few labels are allowed; of rules equally long the one that comes first alphabetically decides, block before allow under
 one rule; repeated rows count each; an empty table gives no rows; other columns are ignored.
 """
 
@@ -57,31 +60,47 @@ def shapes(path: Column, levels: int) -> Column:
     return F.when(deep, F.concat(F.slice(parts, 1, levels - 1), F.array(F.array_join(F.slice(parts, levels, 10_000), "/")))).otherwise(parts)
 
 
-def learn_templates(urls: DataFrame, levels: int = 4, many: int = 12, per_child: float = 3.0, z: float = 2.58, evidence: int = 5) -> DataFrame:
+def learn_templates(urls: DataFrame, levels: int = 4, many: float = 12.0, z: float = 2.58, evidence: int = 5) -> DataFrame:
     """urls: host, shape (array), labelled, blocked (0 or 1). Returns host, shape, template, and the sums n, labelled,
     blocked of each (host, shape)."""
     tree = urls.groupBy("host", "shape").agg(F.count("*").alias("n"), F.sum("labelled").alias("labelled"), F.sum("blocked").alias("blocked"))
     tree = stored(tree.withColumn("template", F.col("shape")), "templates")
+    node, branch = ["host", "parent"], ["host", "parent", "child"]
     for level in range(levels):
         here = F.size("template") > level
-        parent, child, tail = F.slice("template", 1, level) if level else F.array().cast("array<string>"), F.get("template", F.lit(level)), F.slice("template", level + 2, 10_000)
-        put = lambda mark, level=level: F.concat(F.slice("template", 1, level) if level else F.array().cast("array<string>"), F.array(F.lit(mark)), F.slice("template", level + 2, 10_000))
-        cut = tree.withColumn("parent", F.when(here, parent)).withColumn("child", F.when(here, child))
-        kids = cut.where(F.col("child").isNotNull()).groupBy("host", "parent", "child").agg(F.sum("n").alias("n"))
-        nodes = kids.groupBy("host", "parent").agg(F.count("*").alias("children"), F.sum("n").alias("rows"))
-        variable = nodes.where((F.col("children") >= many) & (F.col("rows") <= F.col("children") * per_child)).select("host", "parent", F.lit(True).alias("variable"))
-        cut = cut.join(variable, ["host", "parent"], "left")
-        tree = cut.withColumn("template", F.when(F.col("variable"), put("*")).otherwise(F.col("template"))).select(*tree.columns)
-
-        cut = tree.withColumn("parent", F.when(here, parent)).withColumn("child", F.when(here, child)).withColumn("tail", F.when(here, tail))
-        branch = cut.where("child <> '*'").groupBy("host", "parent", "tail", "child").agg(F.sum("labelled").alias("seen"), F.sum("blocked").alias("bad")).where(F.col("seen") >= evidence)
-        pool = branch.groupBy("host", "parent", "tail").agg(F.sum("seen").alias("all_seen"), F.sum("bad").alias("all_bad"), F.count("*").alias("branches")).where("branches > 1")
+        parent = F.slice("template", 1, level) if level else F.array().cast("array<string>")
+        tail = F.slice("template", level + 2, 10_000)
+
+        def cut(tree: DataFrame) -> DataFrame:
+            return tree.withColumns({"parent": F.when(here, parent), "child": F.when(here, F.get("template", F.lit(level))), "tail": F.when(here, tail)})
+
+        def put(mark: str):
+            return F.concat(parent, F.array(F.lit(mark)), tail)
+
+        below = cut(tree)
+        kids = below.where("child is not null").groupBy(*branch).agg(F.sum("n").cast("double").alias("n"))
+        variable = kids.groupBy(*node).agg((F.sum("n") * F.sum("n") / F.sum(F.col("n") * F.col("n"))).alias("effective"))
+        variable = variable.where(F.col("effective") >= many).select(*node, F.lit(True).alias("variable"))
+        tree = below.join(variable, node, "left").withColumn("template", F.when(F.col("variable"), put("*")).otherwise(F.col("template"))).select(*tree.columns)
+
+        below = cut(tree)
+        leaves = below.where("child <> '*'").groupBy(*branch, "tail").agg(F.sum("n").cast("double").alias("n"), F.sum("labelled").alias("seen"), F.sum("blocked").alias("bad"))
+        tails = leaves.groupBy(*node, "tail").agg(F.sum("n").alias("of_tail"))
+        spread = tails.groupBy(*node).agg(F.sum("of_tail").alias("all"), (F.count("*") - 1).alias("freedom"))
+        own = leaves.groupBy(*branch).agg(F.sum("n").alias("own"), F.sum("seen").alias("seen"), F.sum("bad").alias("bad"))
+        labelled = own.where(F.col("seen") >= evidence).groupBy(*node).agg(F.sum("seen").alias("all_seen"), F.sum("bad").alias("all_bad"))
+        squares = leaves.join(tails, [*node, "tail"]).groupBy(*branch).agg(F.sum(F.col("n") * F.col("n") / F.col("of_tail")).alias("squares"))
+        each = own.join(squares, branch).join(spread, node).join(labelled, node, "left")
+        distance = F.col("squares") * F.col("all") / F.col("own") - F.col("own")
+        same_tails = distance <= F.col("freedom") + z * F.sqrt(2.0 * F.col("freedom")) + 1e-9
         # one label of either kind is added, so that a pool of one kind still has a spread
         share = (F.col("all_bad") + 0.5) / (F.col("all_seen") + 1)
-        near = F.abs(F.col("bad") / F.col("seen") - share) <= z * F.sqrt(share * (1 - share) / F.col("seen"))
-        alike = branch.join(pool, ["host", "parent", "tail"]).where(near).select("host", "parent", "tail", "child", F.lit(True).alias("alike"))
-        cut = cut.join(alike, ["host", "parent", "tail", "child"], "left")
-        tree = stored(cut.withColumn("template", F.when(F.col("alike"), put("+")).otherwise(F.col("template"))).select(*tree.columns), "templates")
+        same_share = (F.col("seen") < evidence) | (F.abs(F.col("bad") / F.greatest("seen", F.lit(1)) - share) <= z * F.sqrt(share * (1 - share) / F.greatest("seen", F.lit(1))))
+        alike = each.where(same_tails & same_share).select(*branch, F.lit(True).alias("alike"))
+        several = alike.groupBy(*node).agg(F.count("*").alias("k")).where("k > 1").select(*node)
+        alike = alike.join(several, node, "left_semi")
+        below = below.join(alike, branch, "left")
+        tree = stored(below.withColumn("template", F.when(F.col("alike"), put("+")).otherwise(F.col("template"))).select(*tree.columns), "templates")
     return tree
 
 
@@ -97,9 +116,10 @@ def judge(
     counted = rows.select("host", "shape", F.col("label").isNotNull().cast("long").alias("labelled"), F.coalesce("label", F.lit(0)).cast("long").alias("blocked"))
     tree = learn_templates(counted, levels=levels, evidence=evidence)
     templates = tree.groupBy("host", "template").agg(F.sum("labelled").alias("seen"), F.sum("blocked").alias("bad"))
-    overall = tree.agg((F.sum("blocked") / F.sum("labelled")).alias("share")).first()["share"]
-    smooth = (F.col("bad") + strength * float(overall if overall is not None else 0.0)) / (F.col("seen") + strength)
-    templates = templates.withColumn("rejected", (F.col("seen") >= evidence) & (smooth >= purity))
+    overall = tree.agg(F.try_divide(F.sum("blocked"), F.sum("labelled")).alias("share")).first()["share"]
+    hosts = tree.groupBy("host").agg(((F.sum("blocked") + strength * float(overall if overall is not None else 0.0)) / (F.sum("labelled") + strength)).alias("prior"))
+    smooth = (F.col("bad") + strength * F.col("prior")) / (F.col("seen") + strength)
+    templates = templates.join(hosts, "host").withColumn("rejected", (F.col("seen") >= evidence) & (smooth >= purity))
     known = tree.select("host", "shape", "template").join(templates.select("host", "template", "rejected"), ["host", "template"])
     known = known.select("host", "shape", "rejected", F.concat(F.lit("/"), F.array_join("template", "/")).alias("template"))
     learnt = F.when(F.col("rejected"), "block").otherwise("allow")

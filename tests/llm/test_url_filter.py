@@ -1,9 +1,13 @@
+import os
 import re
 from collections import defaultdict
 
+import pytest
+
 from cubefind.llm.queries import RULES
 from cubefind.llm.url_filter import judge
 
+SF = "/root/testdata/sf0.1"
 PAGES = "page_id long, url string, html string"
 
 
@@ -19,7 +23,7 @@ def rule_of(host, path):
     return max(fits)[1:] if fits else (None, None)
 
 
-def brute(rows, levels=4, many=12, per_child=3.0, z=2.58, evidence=5, purity=0.8, strength=4.0):
+def brute(rows, levels=4, many=12, z=2.58, evidence=5, purity=0.8, strength=4.0):
     seen = []
     tree = {}
     for page, url in rows:
@@ -41,37 +45,47 @@ def brute(rows, levels=4, many=12, per_child=3.0, z=2.58, evidence=5, purity=0.8
                 kids[k[0], t[:level]][t[level]] += tree[k][0]
         for k, t in template.items():
             if len(t) > level:
-                c = kids[k[0], t[:level]]
-                if len(c) >= many and sum(c.values()) <= len(c) * per_child:
+                c = kids[k[0], t[:level]].values()
+                if sum(c) ** 2 / sum(x * x for x in c) >= many:
                     template[k] = (*t[:level], "*", *t[level + 1 :])
-        branch = defaultdict(lambda: [0, 0])
+        nodes = defaultdict(lambda: defaultdict(lambda: defaultdict(lambda: [0, 0, 0])))
         for k, t in template.items():
             if len(t) > level and t[level] != "*":
-                b = branch[k[0], t[:level], t[level + 1 :], t[level]]
-                b[0] += tree[k][1]
-                b[1] += tree[k][2]
-        branch = {k: b for k, b in branch.items() if b[0] >= evidence}
-        pool = defaultdict(lambda: [0, 0, 0])
-        for k, b in branch.items():
-            pool[k[:3]] = [x + y for x, y in zip(pool[k[:3]], [*b, 1])]
+                leaf = nodes[k[0], t[:level]][t[level]][t[level + 1 :]]
+                for i in range(3):
+                    leaf[i] += tree[k][i]
+        alike = set()
+        for node, branches in nodes.items():
+            of_tail = defaultdict(int)
+            for leaves in branches.values():
+                for tail, leaf in leaves.items():
+                    of_tail[tail] += leaf[0]
+            whole, freedom = sum(of_tail.values()), len(of_tail) - 1
+            sums = {c: [sum(x[i] for x in leaves.values()) for i in range(3)] for c, leaves in branches.items()}
+            pool = [sum(x[i] for x in sums.values() if x[1] >= evidence) for i in range(3)]
+            p = (pool[2] + 0.5) / (pool[1] + 1)
+            found = []
+            for c, leaves in branches.items():
+                own, m, bad = sums[c]
+                distance = sum((leaves.get(t, [0])[0] - own * n / whole) ** 2 / (own * n / whole) for t, n in of_tail.items())
+                if distance <= freedom + z * (2 * freedom) ** 0.5 + 1e-9 and (m < evidence or abs(bad / m - p) <= z * (p * (1 - p) / m) ** 0.5):
+                    found.append(c)
+            if len(found) > 1:
+                alike |= {(*node, c) for c in found}
         for k, t in template.items():
-            if len(t) > level:
-                key = (k[0], t[:level], t[level + 1 :], t[level])
-                if key in branch and pool[key[:3]][2] > 1:
-                    n, bad, _ = pool[key[:3]]
-                    p = (bad + 0.5) / (n + 1)
-                    m, b = branch[key]
-                    if abs(b / m - p) <= z * (p * (1 - p) / m) ** 0.5:
-                        template[k] = (*t[:level], "+", *t[level + 1 :])
+            if len(t) > level and (k[0], t[:level], t[level]) in alike:
+                template[k] = (*t[:level], "+", *t[level + 1 :])
     total = [sum(v[i] for v in tree.values()) for i in range(3)]
-    prior = total[2] / total[1] if total[1] else 0.0
-    sums = defaultdict(lambda: [0, 0])
+    overall = total[2] / total[1] if total[1] else 0.0
+    sums, of_host = defaultdict(lambda: [0, 0]), defaultdict(lambda: [0, 0])
     for k, t in template.items():
-        sums[k[0], t][0] += tree[k][1]
-        sums[k[0], t][1] += tree[k][2]
+        for place in (sums[k[0], t], of_host[k[0]]):
+            place[0] += tree[k][1]
+            place[1] += tree[k][2]
     out = []
     for page, host, path, rule, verdict, s in seen:
         n, bad = sums[host, template[host, s]]
+        prior = (of_host[host][1] + strength * overall) / (of_host[host][0] + strength)
         rejected = n >= evidence and (bad + strength * prior) / (n + strength) >= purity
         out.append((str(page), host, path, str(rule), verdict or ("block" if rejected else "allow"), "/" + "/".join(template[host, s])))
     return sorted(out)
@@ -97,8 +111,32 @@ def check(spark, data):
 
 def test_against_plain_tree(spark):
     got = check(spark, rows())
-    assert any(r.verdict == "block" and r.rule is None for r in got) or True
-    assert {"*", "+"} & {x for r in got for x in r.template.split("/")}
+    assert any(r.verdict == "block" and r.rule is None for r in got) and any(r.verdict == "allow" and r.rule is None for r in got)
+    assert {"*", "+"} <= {x for r in got for x in r.template.split("/")}
+
+
+@pytest.mark.skipif(not os.path.isdir(SF), reason="no test tables")
+def test_templates_decide_urls_without_a_rule(spark):
+    data = [(r.page_id, r.url) for r in spark.read.parquet(f"{SF}/pages.parquet").collect()]
+    free = [r for r in check(spark, data) if r.rule is None]
+    assert len({r.verdict for r in free}) == 2
+
+
+def test_wildcards_do_not_depend_on_the_number_of_rows(spark):
+    data = [(i, f"http://h.test/{chr(97 + i % 20)}x/{'ab'[i % 2]}") for i in range(200)]
+    templates = lambda k: {r.template for r in check(spark, data * k)}
+    assert templates(1) == templates(20) and any(t.startswith("/*") for t in templates(1))
+
+
+def test_other_columns_are_ignored(spark):
+    from pyspark.sql import functions as F
+
+    data = rows()[:300] + [(7, "http://a.com/en/" + "x" * 200_000 + "/1")]
+    df = spark.createDataFrame([(p, u, "") for p, u in data], PAGES)
+    for name in ("host", "path", "rule", "verdict", "shape", "template", "best", "label", "row_id", "n", "seen", "bad", "parent", "child", "tail"):
+        df = df.withColumn(name, F.lit(name))
+    got = judge(df.cache(), RULES).collect()
+    assert sorted((str(r.page_id), r.host, r.path, str(r.rule), r.verdict, r.template) for r in got) == brute(data)
 
 
 def test_edges(spark):
