@@ -1,11 +1,13 @@
 """SimHash near-duplicates by anchor-point covering, and connected components of what they link.
 
-Two blocks of 23 bits of a 64-bit fingerprint are each covered by the perfect binary Golay code (covering radius 3), so
-the anchors are pairs of code words, 2**24 of them, whatever the other 18 bits. A fingerprint has one home anchor (the
-nearest code word in both blocks). It is replicated to every anchor within covering radius plus threshold, the excess
-over the radius shared between the blocks: if x and y differ in at most `most` bits, y is therefore replicated to x's
-home. Per anchor, homes are compared with replicas. Only distinct fingerprints take part, so a group of copies counts
-once, and a fingerprint has at most 2,080 others within two bits, so links stay linear in distinct fingerprints.
+Two blocks of 23 bits of a 64-bit fingerprint are each covered by the perfect binary Golay code (covering radius 3), and some
+of the other 18 bits by every word (covering radius 0): as many as keep about one fingerprint an anchor, so that the
+comparisons of a fingerprint do not grow with their number. A fingerprint has one home anchor (the nearest code word in both
+blocks, and its own bits). It is replicated to every anchor within covering radius plus threshold, the excess over the
+radii shared between the blocks: if x and y differ in at most `most` bits, y is therefore replicated to x's home whatever the
+number of bits that are covered. Per anchor, homes are compared with replicas. Only distinct fingerprints take part, so a
+group of copies counts once, and a fingerprint has at most 2,080 others within two bits, so links stay linear in distinct
+fingerprints.
 
 Components are found by alternating large-star and small-star steps over the links of distinct fingerprints, as
 DataFrames, checkpointed as tables; nothing but a count reaches the driver.
@@ -97,10 +99,11 @@ def coset_table(most: int) -> tuple[np.ndarray, list[np.ndarray], np.ndarray]:
     return patterns[order], excess[order], np.searchsorted(s[order], np.arange(2049))
 
 
-def anchors_of(fps: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(index of the fingerprint, anchor, whether it is its home) of all replicas."""
+def anchors_of(fps: np.ndarray, most: int, extra: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(index of the fingerprint, anchor, whether it is its home) of all replicas. extra: further bits that anchors have."""
     patterns, excess, at = coset_table(most)
     blocks = [(fps >> np.uint64(k * BLOCK) & np.uint64((1 << BLOCK) - 1)).astype(np.int64) for k in (0, 1)]
+    third = (fps >> np.uint64(2 * BLOCK) & np.uint64((1 << extra) - 1)).astype(np.int64)
     sides = []
     for b in blocks:
         s = _syndrome(b)
@@ -118,25 +121,32 @@ def anchors_of(fps: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray, np.n
             n = high - low
             index = np.repeat(np.arange(len(who)), n)
             place = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
-            out.append((who[index], word[index] | word2[place] << BLOCK, np.full(len(index), e + f == 0)))
+            pair = word[index] | word2[place] << BLOCK
+            for g in range(most + 1 - e - f):
+                for flip in (sum(1 << b for b in c) for c in combinations(range(extra), g)):
+                    out.append((who[index], pair | (third[who[index]] ^ flip) << (2 * BLOCK), np.full(len(index), e + f + g == 0)))
     return tuple(np.concatenate(x) for x in zip(*out))
 
 
-def _replicate(most: int):
+def _replicate(most: int, extra: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = batch.column("fp").to_numpy(zero_copy_only=False).view(np.uint64)
-            for at in range(0, len(fps), 20_000):
-                part = fps[at : at + 20_000]
-                who, anchor, home = anchors_of(part, most)
+            for at in range(0, len(fps), 5_000):
+                part = fps[at : at + 5_000]
+                who, anchor, home = anchors_of(part, most, extra)
                 yield pa.RecordBatch.from_arrays([pa.array(anchor), pa.array(part[who].view(np.int64)), pa.array(home)], names=["anchor", "fp", "home"])
 
     return run
 
 
-def links(fps: DataFrame, most: int) -> DataFrame:
-    """Links a, b (a < b) between distinct fingerprints (column fp) that differ in at most `most` bits."""
-    replicas = fps.mapInArrow(_replicate(most), "anchor long, fp long, home boolean")
+def links(fps: DataFrame, most: int, extra: int | None = None) -> DataFrame:
+    """Links a, b (a < b) between distinct fingerprints (column fp) that differ in at most `most` bits. extra: see anchors_of;
+    by default the bits by which the number of fingerprints exceeds that of the anchors, 2**24."""
+    if extra is None:
+        extra = min(64 - 2 * BLOCK, max(0, (max(1, fps.count()) - 1).bit_length() - 24))
+    tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    replicas = fps.repartition(tasks, "fp").mapInArrow(_replicate(most, extra), "anchor long, fp long, home boolean")
     home = replicas.where("home").select("anchor", F.col("fp").alias("x"))
     near = (F.col("x") != F.col("fp")) & (F.bit_count(F.col("x").bitwiseXOR(F.col("fp"))) <= most)
     pairs = home.join(replicas.select("anchor", "fp"), "anchor").where(near)

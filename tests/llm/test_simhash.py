@@ -158,3 +158,21 @@ def test_keep_one(spark):
     assert sum(str(i) in left for i in ids[-20:]) <= 3  # nearly all copies with one word changed go
     assert keep_one(frame(spark, ["x", "x", None], [3, 3, None])).count() == 2
     assert keep_one(frame(spark, [])).count() == 0
+
+
+def test_covers_with_further_bits_find_the_same_links(spark):
+    from cubefind.llm.simhash import anchors_of, links
+
+    rng = random.Random(9)
+    fps = [rng.getrandbits(64) for _ in range(60)]
+    for f in fps[:40]:
+        for _ in range(3):
+            fps.append(f ^ sum(1 << b for b in rng.sample(range(64), rng.randint(1, 4))))
+    fps = sorted({f - (1 << 64) if f >> 63 else f for f in fps})
+    table = spark.createDataFrame([(f,) for f in fps], "fp long").cache()
+    want = {(a, b) for a in fps for b in fps if a < b and ((a ^ b) & (2**64 - 1)).bit_count() <= 2}
+    for extra in (0, 5, 18):
+        got = [(r.a, r.b) for r in links(table, 2, extra).collect()]
+        assert len(got) == len(set(got)) and set(got) == want
+    who, anchor, home = anchors_of(np.array(fps[:1], np.int64).view(np.uint64), 2, 6)
+    assert home.sum() == 1 and len(set(anchor.tolist())) == len(anchor) < 200
