@@ -249,8 +249,9 @@ def _read(folder: str):
 
 
 def read_archives(folder: str, files: DataFrame) -> DataFrame:
-    """All records of the folder's files, one row each, payload included (empty for revisits)."""
-    return files.repartition("name").mapInArrow(_read(folder), RECORD)
+    """All records of the folder's files, one row each, payload included (empty for revisits). Archives are dealt in turn, so
+    that as many tasks read as there are archives."""
+    return files.repartition(max(1, files.count())).mapInArrow(_read(folder), RECORD)
 
 
 def round_trip(pages: DataFrame, least: int = 100) -> DataFrame:
