@@ -69,7 +69,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, size: int = 10, block:
     hits = None
     for b in range(blocks):
         own = windows.where(part == b)
-        anchors = [r.anchor for r in own.select("anchor").distinct().limit(2 * block).collect()]
+        anchors = [r.anchor for r in own.select("anchor").distinct().collect()]  # about `block` of them at most
         found = _block_hits(rows.select("row_id", "words"), own, anchors, size)
         hits = found if hits is None else hits.unionByName(found)
     grouped = hits.groupBy("row_id").agg(
