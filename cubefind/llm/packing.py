@@ -101,8 +101,9 @@ def _encode_words(folder: str, path: str):
         keys, first = np.unique(keys, return_index=True)
         words = [words[i] for i in first.tolist()]
         tokenizer = _tokenizer(path)
+        apart = parted if splits_marks(tokenizer) else lambda w: (w, b"")
         marks = {m: pack_ids(tokenizer.encode(m.decode(), add_special_tokens=False).ids) for m in (b".", b",")} | {b"": b""}
-        parts = [parted(w) for w in words]
+        parts = [apart(w) for w in words]
         cores = list({core for core, _ in parts})
         known = {}
         for at in range(0, len(cores), 5_000):
@@ -126,6 +127,13 @@ def parted(w: bytes) -> tuple[bytes, bytes]:
     return (w[:-1], w[-1:]) if w[-1:] in (b".", b",") and w[-2:-1].isalpha() else (w, b"")
 
 
+def splits_marks(tokenizer) -> bool:
+    """Whether `parted` holds for a tokenizer, tried on words of every letter: if not, stretches are encoded whole."""
+    ids = lambda s: tokenizer.encode(s, add_special_tokens=False).ids
+    tried = [a + b for a in "abcdefghijklmnopqrstuvwxyz" for b in ("", "e", "nt", "tion", "7x")]
+    return all(ids(w.upper()) == ids(w) == ids(w.title()) and all(ids(w + m) == ids(w) + ids(m) for m in ".," if w[-1].isalpha()) for w in tried)
+
+
 class Vocabulary:
     """The ids of every stretch without white space, mapped from the shared folder."""
 
@@ -235,13 +243,15 @@ class Packed:
         return rows.select("sequence_id", F.concat(flat, F.array_repeat(F.lit(pad_id), F.lit(self.capacity) - F.size(flat))).alias("ids"))
 
 
-def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int = 1, salts: int = 64) -> Packed:
+def pack(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end_id: int = 1, salts: int | None = None) -> Packed:
+    """salts: groups a class is numbered in, by default one for every 2**20 pieces, from 64 to 4,096."""
     id_type = docs.schema["doc_id"].dataType.simpleString()
     rows = docs.select("doc_id", F.monotonically_increasing_id().alias("row_id"), as_bytes().alias("text"))
     from pyspark.sql.pandas.types import to_arrow_type
 
     run = _tokenise(vocabulary(rows.select("text"), tokenizer_path), capacity, end_id, to_arrow_type(docs.schema["doc_id"].dataType))
     pieces = stored(rows.mapInArrow(run, PIECES.format(id=id_type)), "pack-pieces")
+    salts = salts or min(4096, max(64, pieces.count() >> 20))
     narrow = pieces.drop("ids").withColumn("salt", F.pmod(F.xxhash64("row_id", "start"), F.lit(salts)))
     count = F.floor(F.lit(capacity) / F.col("length"))
 
