@@ -338,7 +338,9 @@ def remove_repeats(docs: DataFrame, span: int = 200) -> DataFrame:
     texts = docs.select(as_bytes().alias("text"))
 
     # splitters only balance the buckets: a bounded sample of documents will do
-    sample = texts.orderBy(F.xxhash64("text")).limit(SAMPLE_DOCS).mapInArrow(_sample(span), ROUTED).select("keys").collect()
+    numbered = texts.withColumn("row_id", F.monotonically_increasing_id())
+    chosen = [r["row_id"] for r in numbered.select("row_id", F.xxhash64("text").alias("h")).orderBy("h", "row_id").limit(SAMPLE_DOCS).collect()]
+    sample = numbered.where(F.col("row_id").isin(chosen)).select("text").mapInArrow(_sample(span), ROUTED).select("keys").collect()
     seen = np.concatenate([np.frombuffer(r["keys"], np.uint8) for r in sample] or [np.empty(0, np.uint8)]).reshape(-1, GRAM + 8)
     seen = seen[multikey_order(words_of(seen))] if len(seen) else seen
     picked = seen[np.linspace(0, len(seen) - 1, shards + 1).astype(int)[1:-1]] if len(seen) else seen
