@@ -5,12 +5,14 @@ sentences, 1 - prod(1 - s). Both are trained together from document labels by ba
 likelihood of the labels, so no sentence is ever labelled; afterwards the sentences with a high score are the offending
 ones. Words enter if their presence differs between the two labels (chi-square over the sample's documents).
 
-Training takes a bounded sample of labelled rows: at most `most` documents of each label, in hash order of doc_id. It
-runs in one task; what comes back is one weight per chosen word, at most `features`. Scoring covers every whole text in
-one scan without shuffle. Labels, lang, source and doc_id are no inputs of a score.
+Training takes a bounded sample of labelled rows: at most `most` documents of each label, in hash order of doc_id. Which
+words differ is counted by all tasks; one task then trains on the chosen words (at most `features`) of each sentence, never on
+texts, and sentences without any such word count as one with a multiplicity. What comes back is one weight per chosen word.
+Scoring covers every whole text in one scan without shuffle. Labels, lang, source and doc_id are no inputs of a score.
 
 Defined results: null text is empty; a text without words scores 0; a document labelled more than once counts as toxic
-if any of its labels is; null labels and labels without a document are ignored; without both labels every score is 0; repeated rows score
+if any of its labels is; null labels and labels without a document are ignored;
+of rows with one doc_id the least text is the one that is learnt from; without both labels every score is 0; repeated rows score
 alike; an empty table gives no rows; other columns are passed on.
 """
 
@@ -23,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from cubefind.llm.shared import PrefixHash, as_bytes, raw_bytes, small_batches
+from cubefind.llm.shared import PrefixHash, as_bytes, raw_bytes, small_batches, stored
 
 PREFIX = 5
 _WORD = np.zeros(256, bool)
@@ -67,81 +69,100 @@ def _distinct(words: np.ndarray, number: np.ndarray, row: np.ndarray) -> tuple[n
     return w[new], s[new], row[first], first
 
 
-SLICE = 1 << 20
+def _presence(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """feature, documents that have it, toxic ones among these."""
+    for batch in small_batches(batches, "text"):
+        positive = batch.column("toxic").to_numpy() == 1
+        words, _, row, _, _ = sentence_words(batch.column("text"))
+        if len(words):
+            _, first = np.unique(words * np.uint64(0x9E3779B97F4A7C15) + row.astype(np.uint64), return_index=True)
+            vocab, back = np.unique(words[first], return_inverse=True)
+            seen, bad = np.bincount(back, minlength=len(vocab)), np.bincount(back, weights=positive[row[first]], minlength=len(vocab))
+            yield pa.RecordBatch.from_arrays([pa.array(vocab.view(np.int64)), pa.array(seen.astype(np.int64)), pa.array(bad.astype(np.int64))], names=["feature", "seen", "bad"])
 
 
-def _presence(texts: pa.Array, positive: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(features, documents that have each, positive ones among these)."""
-    words, _, row, _, _ = sentence_words(texts)
-    key, first = np.unique(words * np.uint64(0x9E3779B97F4A7C15) + row.astype(np.uint64), return_index=True)
-    vocab, back = np.unique(words[first], return_inverse=True)
-    return vocab, np.bincount(back, minlength=len(vocab)), np.bincount(back, weights=positive[row[first]], minlength=len(vocab))
+def _instances(vocab: np.ndarray):
+    """Of each document: its label, the chosen words of its sentences (as places in vocab, and the sentence's number), and
+    how many sentences have none."""
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in small_batches(batches, "text"):
+            words, number, row, _, _ = sentence_words(batch.column("text"))
+            w, which, owner, _ = _distinct(words, number, row)
+            place = np.minimum(np.searchsorted(vocab, w), len(vocab) - 1)
+            keep = vocab[place] == w
+            place, which = place[keep], which[keep]
+            n = batch.num_rows
+            ends = np.searchsorted(owner[which], np.arange(n + 1)).astype(np.int32)
+            used = np.bincount(owner[np.unique(which)], minlength=n)
+            lists = [pa.ListArray.from_arrays(pa.array(ends), pa.array(x.astype(np.int32))) for x in (place, which)]
+            plain = (np.bincount(owner, minlength=n) - used).astype(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("toxic"), *lists, pa.array(plain)], names=["doc_id", "toxic", "places", "sentences", "plain"])
 
-def fit(texts: pa.Array, labels: np.ndarray, features: int, rounds: int = 600) -> tuple[np.ndarray, np.ndarray, float]:
-    """(word hashes in order, their weights, bias)."""
-    positive = labels == 1
-    n, n_bad = len(labels), int(positive.sum())
-    none = np.empty(0, np.uint64), np.empty(0), -30.0
-    if not n_bad or n_bad == n:
-        return none
-    # a slice of documents at a time: presence of features in documents, then the sentences' chosen features
-    whole = pa.RecordBatch.from_arrays([texts], names=["text"])
-    slices, at = [], 0
-    for part in small_batches([whole], "text", SLICE):
-        slices.append((at, part.column("text")))
-        at += part.num_rows
-    found = [_presence(part, positive[at : at + len(part)]) for at, part in slices]
-    vocab, back = np.unique(np.concatenate([f[0] for f in found]), return_inverse=True)
-    seen = np.bincount(back, weights=np.concatenate([f[1] for f in found]), minlength=len(vocab))
-    bad = np.bincount(back, weights=np.concatenate([f[2] for f in found]), minlength=len(vocab))
-    expected = seen * n_bad / n
-    chi = (bad - expected) ** 2 / np.maximum(expected * (1 - n_bad / n) * (1 - seen / n), 1e-9)
-    chosen = np.flatnonzero((seen >= 3) & (chi > 2 * np.log(max(2, len(vocab))) + 5))
-    vocab = vocab[np.sort(chosen[np.argsort(-chi[chosen], kind="stable")[:features]])]
-    if not len(vocab):
-        return none
-    place, s, owner = [], [], []
-    for at, part in slices:
-        words, number, row, _, _ = sentence_words(part)
-        w, which, rows_of, _ = _distinct(words, number, row)
-        p = np.minimum(np.searchsorted(vocab, w), len(vocab) - 1)
-        keep = vocab[p] == w
-        place.append(p[keep])
-        s.append(which[keep] + sum(map(len, owner)))
-        owner.append(rows_of + at)
-    place, s, owner = np.concatenate(place), np.concatenate(s), np.concatenate(owner)
-    sentences = len(owner)
-    weights, bias = np.zeros(len(vocab)), -9.0
-    speed, speed_b = np.full(len(vocab), 1e-6), 1e-6
+    return run
+
+
+def fit(positive: np.ndarray, place: np.ndarray, s: np.ndarray, owner: np.ndarray, times: np.ndarray, features: int, rounds: int = 600) -> tuple[np.ndarray, float]:
+    """(weights, bias). positive: of each document; place, s: chosen words and the sentence that has them; owner, times: of each
+    sentence its document and how often it counts."""
+    n, sentences = len(positive), len(owner)
+    weights, bias = np.zeros(features), -9.0
+    speed, speed_b = np.full(features, 1e-6), 1e-6
     for _ in range(rounds):
         z = np.clip(bias + np.bincount(s, weights=weights[place], minlength=sentences), -30, 30)
         p = 1 / (1 + np.exp(-z))
-        none = np.exp(np.bincount(owner, weights=np.log1p(-np.minimum(p, 1 - 1e-12)), minlength=n))  # no sentence is toxic
+        none = np.exp(np.bincount(owner, weights=times * np.log1p(-np.minimum(p, 1 - 1e-12)), minlength=n))  # no sentence is toxic
         slope = np.where(positive, -none / np.maximum(1 - none, 1e-6), 1.0)[owner] * p
-        step = np.bincount(place, weights=slope[s], minlength=len(vocab)) + 3e-3 * weights
-        step_b = slope.sum() + 3e-3 * (bias + 9)
+        step = np.bincount(place, weights=slope[s], minlength=features) + 3e-3 * weights
+        step_b = (slope * times).sum() + 3e-3 * (bias + 9)
         speed += step**2
         speed_b += step_b**2
         weights -= 0.8 * step / np.sqrt(speed)
         bias -= 0.3 * step_b / np.sqrt(speed_b)
-    return vocab, weights, float(bias)
-
+    return weights, float(bias)
 
-def train(docs: DataFrame, labels: DataFrame, most: int = 2000, features: int = 4096) -> tuple[bytes, bytes, float]:
-    """docs: doc_id, text; labels: doc_id, toxic (0 or 1). At most `most` documents of each label are used."""
-    marked = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
-    sides = [marked.where(f"toxic = {y}").orderBy(F.xxhash64("doc_id"), "doc_id").limit(most) for y in (0, 1)]
-    sample = sides[0].unionByName(sides[1])  # at most 2 * most rows
-    texts = docs.select("doc_id", as_bytes().alias("text")).join(F.broadcast(sample), "doc_id").dropDuplicates(["doc_id"])
 
+def _train(vocab: np.ndarray, rounds: int):
     def run(table: pa.Table) -> pa.Table:
         table = table.sort_by("doc_id").combine_chunks()
-        vocab, weights, bias = fit(table.column("text").combine_chunks(), table.column("toxic").to_numpy(), features)
-        return pa.table({"words": pa.array([vocab.tobytes()], pa.binary()), "weights": pa.array([weights.tobytes()], pa.binary()), "bias": [bias]})
+        counts = np.array([len(x) for x in table.column("places")], np.int64)
+        place, which = (table.column(c).combine_chunks().flatten().to_numpy() for c in ("places", "sentences"))
+        doc = np.repeat(np.arange(len(counts)), counts)
+        new = np.concatenate(([True], (doc[1:] != doc[:-1]) | (which[1:] != which[:-1]))) if len(doc) else np.empty(0, bool)
+        s, owner = np.cumsum(new) - 1, doc[new]
+        owner, times = np.concatenate((owner, np.arange(len(counts)))), np.concatenate((np.ones(len(owner)), table.column("plain").to_numpy()))
+        weights, bias = fit(table.column("toxic").to_numpy() == 1, place, s, owner, times, len(vocab), rounds)
+        return pa.table({"weights": pa.array([weights.tobytes()], pa.binary()), "bias": [bias]})
 
-    made = texts.groupBy(F.lit(0).alias("one")).applyInArrow(lambda t: run(t.drop_columns(["one"]) if "one" in t.column_names else t), "words binary, weights binary, bias double").collect()
-    return (bytes(made[0].words), bytes(made[0].weights), made[0].bias) if made else (b"", b"", -30.0)
+    return run
+
+
+NONE = (b"", b"", -30.0)
+
+
+def train(docs: DataFrame, labels: DataFrame, most: int = 2000, features: int = 4096, rounds: int = 600) -> tuple[bytes, bytes, float]:
+    """(word hashes in order, their weights, bias). docs: doc_id, text; labels: doc_id, toxic (0 or 1). At most `most` documents
+    of each label are used."""
+    marked = labels.where("toxic is not null and doc_id is not null").groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("toxic"))
+    sides = [marked.where(f"toxic = {y}").orderBy(F.xxhash64("doc_id"), "doc_id").limit(most) for y in (0, 1)]
+    chosen = sides[0].unionByName(sides[1])  # at most 2 * most rows
+    texts = docs.select("doc_id", as_bytes().alias("text")).join(F.broadcast(chosen), "doc_id")
+    sample = stored(texts.groupBy("doc_id", "toxic").agg(F.min("text").alias("text")), "toxicity-sample")
+    n, n_bad = sample.agg(F.count("*"), F.coalesce(F.sum("toxic"), F.lit(0))).first()
+    if not n_bad or n_bad == n:
+        return NONE
+    found = stored(sample.mapInArrow(_presence, "feature long, seen long, bad long").groupBy("feature").agg(F.sum("seen").alias("seen"), F.sum("bad").alias("bad")), "toxicity-words")
+    known = found.count()
+    expected = F.col("seen") * (n_bad / n)
+    chi = F.pow(F.col("bad") - expected, 2) / F.greatest(expected * (1 - n_bad / n) * (1 - F.col("seen") / n), F.lit(1e-9))
+    differ = found.withColumn("chi", chi).where((F.col("seen") >= 3) & (F.col("chi") > 2 * float(np.log(max(2, known))) + 5))
+    vocab = np.sort(np.array([r.feature for r in differ.orderBy(F.desc("chi"), "feature").limit(features).collect()], np.int64).view(np.uint64))
+    if not len(vocab):
+        return NONE
+    rows = sample.mapInArrow(_instances(vocab), f"doc_id {sample.schema['doc_id'].dataType.simpleString()}, toxic int, places array<int>, sentences array<int>, plain long")
+    run = _train(vocab, rounds)
+    made = rows.groupBy(F.lit(0).alias("one")).applyInArrow(lambda t: run(t.drop_columns(["one"]) if "one" in t.column_names else t), "weights binary, bias double").first()
+    return vocab.tobytes(), bytes(made.weights), made.bias
 
 
 SENTENCES = "array<struct<start:long,end:long,score:double>>"
