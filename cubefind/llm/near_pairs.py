@@ -71,20 +71,9 @@ def _sets(size: int, wanted: SortedArrays):
             hit, _ = wanted.find(np.array([digest(s)[0] for s in sets], np.int64).view(np.uint64))
             at = np.flatnonzero(hit)
             if len(at):
-                yield pa.RecordBatch.from_arrays([batch.column("row_id").take(pa.array(at)), pa.array([sets[i].tobytes() for i in at], pa.binary())], names=["row_id", "hashes"])
-
-    return run
-
-
-def _alike(least: float):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for x, y in zip(batch.column("x"), batch.column("y")):
-                a, b = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
-                both = len(a) + len(b) - len(np.union1d(a, b))
-                keep.append(both >= least * (len(a) + len(b) - both) - 1e-9)
-            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+                ends = np.cumsum([0, *(len(sets[i]) for i in at)]).astype(np.int32)
+                hashes = np.concatenate([sets[i] for i in at]).view(np.int64)
+                yield pa.RecordBatch.from_arrays([batch.column("row_id").take(pa.array(at)), pa.ListArray.from_arrays(pa.array(ends), pa.array(hashes))], names=["row_id", "hashes"])
 
     return run
 
@@ -101,27 +90,20 @@ def _checked(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     left = sets.join(parts, sets["row_id"] == parts["a"]).select("a", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.col("hashes").alias("x"))
     right = pairs.join(parts, "a").select("a", "b", F.pmod(F.xxhash64("b"), "parts").alias("part"))
     right = right.join(sets.select(F.col("row_id").alias("b"), F.col("hashes").alias("y")), "b")
-    n, m = F.octet_length("x"), F.octet_length("y")
+    n, m = F.size("x"), F.size("y")
     near = right.join(left, ["a", "part"]).where(F.least(n, m) >= F.greatest(n, m) * least - 1e-6)
-    alike = near.select("a", "b", "x", "y").mapInArrow(_alike(least), "a long, b long")
+    both = F.size(F.array_intersect("x", "y"))  # sets without repeats
+    alike = near.where(both >= (n + m - both) * least - 1e-9)
     return alike.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
 
 
-def _shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in small_batches(batches, "hashes", 1 << 20):
-        for row, root, stray, raw in zip(*(batch.column(c).to_pylist() for c in ("row", "root", "stray", "hashes"))):
-            hashes = np.frombuffer(raw, np.int64)
-            n = len(hashes)
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(n, row)), pa.array(np.full(n, root)), pa.array(np.full(n, stray)), pa.array(np.full(n, n)), pa.array(hashes)], names=["row", "root", "stray", "n", "shingle"])
-
-
 STEP = 1.02  # lengths are matched by classes, each longer than the one before by this factor
 
 
 def _rare_pairs(rows: DataFrame, sets: DataFrame, least: float) -> DataFrame:
     """rows: row, root, stray. Pairs a < b of different roots, one a stray, that may be alike: none that are alike is missing."""
     known = rows.join(sets.withColumnRenamed("row_id", "row"), "row").select("row", "root", "stray", "hashes")
-    each = stored(known.mapInArrow(_shingles, "row long, root long, stray boolean, n long, shingle long"), "rare-shingles")
+    each = stored(known.select("row", "root", "stray", F.size("hashes").alias("n"), F.explode("hashes").alias("shingle")), "rare-shingles")
     counts = each.groupBy("shingle").agg(F.count("*").alias("held"))
     place = F.row_number().over(W.partitionBy("row").orderBy("held", "shingle"))
     placed = each.join(counts, "shingle").withColumn("at", place)
@@ -162,7 +144,7 @@ def similar_rows(docs: DataFrame, size: int = 5, least: float = 0.8) -> DataFram
     leaders = members.join(weight, "row").groupBy("band").agg(F.min(F.struct((-F.col("weight")).alias("w"), "row"))["row"].alias("leader"))
     members = stored(members.select("d0", "row", "band").join(leaders, "band"), "bands")
     wanted = SortedArrays.write(members.select("d0").distinct(), "d0")
-    made = rows.mapInArrow(_sets(size, wanted), "row_id long, hashes binary")
+    made = rows.mapInArrow(_sets(size, wanted), "row_id long, hashes array<long>")
     sets = stored(made.join(members.select(F.col("row").alias("row_id")).distinct(), "row_id", "left_semi"), "shingle-sets")
 
     pairs = members.where("row <> leader").select(F.least("leader", "row").alias("a"), F.greatest("leader", "row").alias("b")).distinct()

@@ -7,6 +7,7 @@ complete (files), so a lost executor or a second attempt leaves no half-written
 
 from __future__ import annotations
 
+import ctypes
 import mmap
 import os
 import tempfile
@@ -22,11 +23,13 @@ WHITE = b" \t\n\x0b\x0c\r"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; where that is unset (tests) a new temporary one."""
+    """The folder of ``spark.checkpoint.dir``; where that is unset a new temporary one, on a local master alone."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
     if not found:
         found = spark.sparkContext.getCheckpointDir()
         if not found:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             found = "file://" + tempfile.mkdtemp(prefix="cubefind-")
             spark.sparkContext.setCheckpointDir(found)
     return found if "://" in found or found.startswith("file:") else "file://" + os.path.abspath(found)
@@ -93,8 +96,24 @@ def as_bytes(column: str = "text"):
     return F.coalesce(F.col(column).cast("string"), F.lit("")).cast("binary")
 
 
+def give_back() -> None:
+    """Returns freed memory to the system: workers are reused, and what one stage needed would count in the next."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # not a GNU C library
+        pass
+
+
 def small_batches(batches, column: str, most: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts Arrow batches so that one holds `most` bytes of the column, or one row if that is longer."""
+    try:
+        yield from _slices(batches, column, most)
+    finally:
+        give_back()
+
+
+def _slices(batches, column: str, most: int) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         ends = offsets_of(batch.column(column))[1:]
         at, n = 0, batch.num_rows
@@ -152,9 +171,12 @@ class PrefixHash:
             while have < size:
                 kept[have : 2 * have] = kept[:have] * np.uint64(step)
                 have, step = 2 * have, step * step % 2**64
-            PrefixHash.known[base] = kept
+            if size <= PrefixHash.KEPT:  # those of a very long text go with it
+                PrefixHash.known[base] = kept
         return kept[:n]
 
+    KEPT = 1 << 21
+
     known: dict[int, np.ndarray] = {}
 
     def of(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:

@@ -88,8 +88,6 @@ def test_a_large_group_of_copies_costs_no_square(spark, monkeypatch):
 
 
 def test_rare_pairs_miss_nothing(spark):
-    import numpy as np
-
     from cubefind.llm.near_pairs import _rare_pairs
 
     rng = random.Random(8)
@@ -99,7 +97,7 @@ def test_rare_pairs_miss_nothing(spark):
         for k in range(8):
             own = rng.sample(base, max(1, len(base) - rng.randint(0, len(base) // 4 + 1)))
             sets.append(sorted({*own, *(rng.randrange(3000, 9000) for _ in range(rng.randint(0, 12)))}))
-    table = spark.createDataFrame([(i, bytearray(np.array(s, np.int64).tobytes())) for i, s in enumerate(sets)], "row_id long, hashes binary").cache()
+    table = spark.createDataFrame(list(enumerate(sets)), "row_id long, hashes array<long>").cache()
     rows = spark.createDataFrame([(i, i, i % 2 == 0) for i in range(len(sets))], "row long, root long, stray boolean").cache()
     got = {(r.a, r.b) for r in _rare_pairs(rows, table, 0.8).collect()}
     for j, y in enumerate(sets):
