@@ -132,25 +132,26 @@ def _replicate(most: int, extra: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = batch.column("fp").to_numpy(zero_copy_only=False).view(np.uint64)
+            kind = batch.column("k").to_numpy(zero_copy_only=False)
             for at in range(0, len(fps), 5_000):
                 part = fps[at : at + 5_000]
                 who, anchor, home = anchors_of(part, most, extra)
-                yield pa.RecordBatch.from_arrays([pa.array(anchor), pa.array(part[who].view(np.int64)), pa.array(home)], names=["anchor", "fp", "home"])
+                yield pa.RecordBatch.from_arrays([pa.array(kind[at + who]), pa.array(anchor), pa.array(part[who].view(np.int64)), pa.array(home)], names=["k", "anchor", "fp", "home"])
 
     return run
 
 
-def links(fps: DataFrame, most: int, extra: int | None = None) -> DataFrame:
-    """Links a, b (a < b) between distinct fingerprints (column fp) that differ in at most `most` bits. extra: see anchors_of;
-    by default the bits by which the number of fingerprints exceeds that of the anchors, 2**24."""
+def links(fps: DataFrame, most: int, extra: int | None = None, tables: int = 1) -> DataFrame:
+    """Links k, a, b (a < b) between distinct fingerprints (k, fp) of one k that differ in at most `most` bits. extra: see
+    anchors_of; by default the bits by which the number of fingerprints of a table exceeds that of the anchors, 2**24."""
     if extra is None:
-        extra = min(64 - 2 * BLOCK, max(0, (max(1, fps.count()) - 1).bit_length() - 24))
+        extra = min(64 - 2 * BLOCK, max(0, (max(1, fps.count() // tables) - 1).bit_length() - 24))
     tasks = int(fps.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    replicas = fps.repartition(tasks, "fp").mapInArrow(_replicate(most, extra), "anchor long, fp long, home boolean")
-    home = replicas.where("home").select("anchor", F.col("fp").alias("x"))
+    replicas = fps.repartition(tasks, "k", "fp").mapInArrow(_replicate(most, extra), "k int, anchor long, fp long, home boolean")
+    home = replicas.where("home").select("k", "anchor", F.col("fp").alias("x"))
     near = (F.col("x") != F.col("fp")) & (F.bit_count(F.col("x").bitwiseXOR(F.col("fp"))) <= most)
-    pairs = home.join(replicas.select("anchor", "fp"), "anchor").where(near)
-    return pairs.select(F.least("x", "fp").alias("a"), F.greatest("x", "fp").alias("b")).distinct()
+    pairs = home.join(replicas.select("k", "anchor", "fp"), ["k", "anchor"]).where(near)
+    return pairs.select("k", F.least("x", "fp").alias("a"), F.greatest("x", "fp").alias("b")).distinct()
 
 
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
@@ -184,7 +185,7 @@ def near_duplicates(docs: DataFrame, size: int = 3, most: int = 2) -> DataFrame:
     """doc_id, row_id, fingerprint (16 hexadecimal digits), component_id (the least doc_id reachable)."""
     marked = stored(fingerprints(docs, size), "fingerprints")
     classes = stored(marked.groupBy("fp").agg(F.min("doc_id").alias("least_id")), "fingerprint-classes")
-    found = components(links(classes.select("fp"), most))
+    found = components(links(classes.select(F.lit(0).alias("k"), "fp"), most).drop("k"))
     # components of several fingerprints; any other fingerprint is its own
     rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = rooted.groupBy("root").agg(F.min("least_id").alias("component_id"))
@@ -219,14 +220,13 @@ def keep_one(docs: DataFrame, size: int = 3, most: int = 2, tables: int = 4, als
     marked = stored(rows.mapInArrow(_more_fingerprints(size, tables), schema), "fingerprints")
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row_id")).alias("first")
     classes = stored(marked.groupBy(*names).agg(first, F.min("row_id").alias("class")), "fingerprint-classes")
-    edges = None
-    for n in names:
-        own = stored(classes.groupBy(F.col(n).alias("fp")).agg(F.min("class").alias("head")), "fingerprint-table")
-        same = classes.select("class", F.col(n).alias("fp")).join(own, "fp").where("class <> head").select(F.col("head").alias("a"), F.col("class").alias("b"))
-        near = links(own.select("fp"), most)
-        near = near.join(own.select(F.col("fp").alias("a"), F.col("head").alias("x")), "a").join(own.select(F.col("fp").alias("b"), F.col("head").alias("y")), "b")
-        here = same.unionByName(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
-        edges = here if edges is None else edges.unionByName(here)
+    each = F.explode(F.array(*(F.struct(F.lit(k).alias("k"), F.col(n).alias("fp")) for k, n in enumerate(names)))).alias("e")
+    each = classes.select("class", each).select("class", "e.k", "e.fp")
+    own = stored(each.groupBy("k", "fp").agg(F.min("class").alias("head")), "fingerprint-tables")
+    same = each.join(own, ["k", "fp"]).where("class <> head").select(F.col("head").alias("a"), F.col("class").alias("b"))
+    near = links(own.select("k", "fp"), most, tables=tables)
+    near = near.join(own.toDF("k", "a", "x"), ["k", "a"]).join(own.toDF("k", "b", "y"), ["k", "b"])
+    edges = same.unionByName(near.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")))
     if also is not None:
         of_row = marked.join(classes, names).select("row_id", "class")
         ends = also.join(of_row.toDF("a", "x"), "a").join(of_row.toDF("b", "y"), "b").where("x <> y")

@@ -86,7 +86,7 @@ def test_links_and_components_of_dense_and_chained_fingerprints(spark):
         x ^= 1 << ((7 * i) % 61)
         fps.add(x)
     fps = sorted(fps)
-    df = spark.createDataFrame([(f,) for f in fps], "fp long")
+    df = spark.createDataFrame([(0, f) for f in fps], "k int, fp long")
     got = {(r.a, r.b) for r in links(df, 2).collect()}
     want = {(a, b) for i, a in enumerate(fps) for b in fps[i + 1 :] if (a ^ b).bit_count() <= 2}
     assert got == want
@@ -169,7 +169,7 @@ def test_covers_with_further_bits_find_the_same_links(spark):
         for _ in range(3):
             fps.append(f ^ sum(1 << b for b in rng.sample(range(64), rng.randint(1, 4))))
     fps = sorted({f - (1 << 64) if f >> 63 else f for f in fps})
-    table = spark.createDataFrame([(f,) for f in fps], "fp long").cache()
+    table = spark.createDataFrame([(0, f) for f in fps], "k int, fp long").cache()
     want = {(a, b) for a in fps for b in fps if a < b and ((a ^ b) & (2**64 - 1)).bit_count() <= 2}
     for extra in (0, 5, 18):
         got = [(r.a, r.b) for r in links(table, 2, extra).collect()]
