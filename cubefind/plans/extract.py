@@ -67,14 +67,15 @@ def large_sets(peers: DataFrame, grid: Grid, most: int) -> DataFrame | None:
     return peers.where(F.col("axis").isin(axes)).groupBy(*SET).agg(F.count("*").alias("n")).where(F.col("n") > most).select(*SET)
 
 
-def by_windows(cells: DataFrame, peers: DataFrame, grid: Grid, trie: Trie, wanted: DataFrame | None = None, large: DataFrame | None = None) -> DataFrame:
+def by_windows(cells: DataFrame, peers: DataFrame, grid: Grid, trie: Trie, wanted: DataFrame | None = None, large: DataFrame | None = None, sized=lambda frame: frame) -> DataFrame:
     """cell, node, value of every chain at every cell that it is valid at, or at the wanted ones (cell) and their peers.
 
-    cells: cell, v. peers: the peer cube (axis, parent, position, cell, v)."""
+    cells: cell, v. peers: the peer cube (axis, parent, position, cell, v). sized: applied to the sets that are read before
+    they are joined, for a caller who counts and broadcasts them."""
     asked: list[DataFrame | None] = [None] * len(trie.levels)
     if wanted is not None:  # from the last step to the first: the peer sets that are read
         for level in reversed(range(len(trie.levels))):
-            asked[level] = grid.opened(wanted.select("cell")).select(*SET).distinct()
+            asked[level] = sized(grid.opened(wanted.select("cell")).select(*SET).distinct())
             if level:
                 wanted = peers.join(asked[level], SET, "left_semi").select("cell").distinct()
     out = []

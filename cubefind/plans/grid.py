@@ -58,7 +58,7 @@ class Grid:
             F.struct(F.lit(i).alias("axis"), self.code(i).alias("position"), (F.col("cell") - self.code(i).cast(self.kind) * self.number(self.times[i])).cast(self.kind).alias("parent"))
             for i in (range(self.d) if axes is None else axes)
         ]
-        wide = frame.select("*", F.explode(F.filter(F.array(*each), lambda e: e["position"] > 0)).alias("e"))
+        wide = frame.select("*", F.explode(F.array(*each)).alias("e")).where("e.position > 0")  # a lambda would leave code generation
         return wide.select(*frame.columns, "e.axis", "e.position", "e.parent")
 
     def member(self, axis: Column, parent: Column, position: Column) -> Column:

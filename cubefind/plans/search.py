@@ -30,11 +30,14 @@ from cubefind.operators.steps import DEFAULT_STEPS
 from cubefind.plans.chains import Chain, enumerate_chains
 from cubefind.plans.extract import SET, Trie, by_asking, by_windows, large_sets
 from cubefind.plans.grid import Grid
+from cubefind.sources.io import stored
 
 #: Lower ends of the waves' weights; the last wave goes down to the floor.
 EDGES = (1 / 2, 1 / 8, 1 / 32, 1 / 128, 1 / 1024, 1 / 8192)
 #: A wave's parents are broadcast only if their proven bound, 2^d / weight, is at most this.
 BROADCAST_PARENTS = 200_000
+#: The peer sets that a wave reads are broadcast only if they were counted and are at most this many.
+BROADCAST_SETS = 200_000
 SCORE_DIGITS = 9
 
 
@@ -139,7 +142,7 @@ class Search:
                 cube = build_cube(enc, "levels", min_share=min_percent / 100, depth=depth)
             else:
                 cube = build_cube(enc, strategy)
-            cube = cube.persist(StorageLevel.MEMORY_AND_DISK)
+            cube = stored(cube, "cube")  # every wave's plan starts from a scan, not from the plan of the cube
             total = total_of(cube)
         return Search(enc, cube, total)
 
@@ -147,7 +150,6 @@ class Search:
         if "peers" in self.__dict__:
             self.peers.unpersist()
             del self.__dict__["peers"]
-        self.cube.unpersist()
         self.enc.release()
 
     def chains(self, o: Options) -> list[Chain]:
@@ -168,12 +170,20 @@ class Search:
         found = found.select(self.grid.cell().alias("parent"), (F.col("m").cast("double") / F.lit(self.total or 1.0)).alias("weight"))
         return F.broadcast(found) if low > 0 and 2 ** len(self.enc.dims) / low <= BROADCAST_PARENTS else found
 
-    def rows(self, o: Options, parents: DataFrame, axes: list[int], whole: bool = False) -> DataFrame:
-        """axis, parent, weight, node (chain), member, value of the parents' peer sets. whole: they are all there are."""
+    def rows(self, o: Options, parents: DataFrame, axes: list[int], whole: bool = False, held: list[DataFrame] | None = None) -> DataFrame:
+        """axis, parent, weight, node (chain), member, value of the parents' peer sets. whole: they are all there are.
+        held: given by a caller who unpersists what is put into it once the rows are used."""
         trie = self.trie(o)
         if o.across:
             wanted = None if whole else self.peers.where(F.col("axis").isin(axes)).join(parents, "parent", "left_semi").select("cell").distinct()
-            made = by_windows(self.packed, self.peers, self.grid, trie, wanted, self.large(o))
+
+            def sized(sets: DataFrame) -> DataFrame:
+                if held is None:
+                    return sets
+                held.append(sets.persist(StorageLevel.MEMORY_AND_DISK))
+                return F.broadcast(sets) if sets.count() <= BROADCAST_SETS else sets
+
+            made = by_windows(self.packed, self.peers, self.grid, trie, wanted, self.large(o), sized)
             return self.grid.opened(made, axes).join(parents, "parent").select(*SET, "weight", "node", F.col("position").alias("member"), "value")
         each = F.explode(F.filter(F.array(*(F.when(self.grid.code(a, "parent") == 0, F.lit(a)) for a in axes)), lambda a: a.isNotNull())).alias("axis")
         return by_asking(parents.select(each, "parent", "weight"), self.peers, self.packed, self.grid, trie, o.lists, o.within)
@@ -247,7 +257,10 @@ class Search:
                 with counters.timed("waves"):
                     parents = self.parents(least, high, allowed)
                     whole = least <= 0 and high is None and not allowed
-                    board += self.best(self.rows(o, parents, axes, whole), o, cut if pruned else 0.0)
+                    held: list[DataFrame] = []
+                    board += self.best(self.rows(o, parents, axes, whole, held), o, cut if pruned else 0.0)
+                    for frame in held:
+                        frame.unpersist()
                     board = sorted(board, key=rank)[: o.k]
                     cut = board[-1]["score"] if len(board) == o.k else 0.0
                 wave = {"low": least, "high": high, "axes": axes, "cut_off": cut}
