@@ -1,5 +1,6 @@
 from cubefind.counters import Counters
 from cubefind.model import Dataset, Dim, Measure
+from cubefind.plans import search as plans
 from cubefind.plans.search import Options, Search
 
 
@@ -11,3 +12,17 @@ def test_exhaustive_asks_an_axis_at_a_time(spark):
     got = search.find_rows(Options(method="exhaustive"), counters)
     assert [w["axes"] for w in counters.waves] == [[0], [1], [2], [3], [4]]
     assert [tuple(r)[:-3] for r in got] == [tuple(r)[:-3] for r in search.find_rows(Options())]
+
+
+def test_members_along_a_large_domain_ask_together(spark, monkeypatch):
+    data = [(i % 3, i % 50, (i * 37 % 101) + 1) for i in range(600)]
+    search = Search.prepare(Dataset(spark.createDataFrame(data, "a int, n int, m int"), [Dim("a"), Dim("n")], Measure("m")))
+    asked, real = [], plans.by_asking
+    monkeypatch.setattr(plans, "by_asking", lambda *args: asked.append(args[-1]) or real(*args))
+    want = [tuple(r)[:-3] for r in search.find_rows(Options(method="bounded"))]
+    monkeypatch.setattr(plans, "ASK_TOGETHER", 40)
+    assert [tuple(r)[:-3] for r in search.find_rows(Options(method="bounded"))] == want
+    assert True in asked and asked[0] is False
+    asked.clear()
+    search.find_rows(Options(method="bounded", share_within=False))
+    assert True not in asked
