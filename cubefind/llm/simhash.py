@@ -10,7 +10,8 @@ group of copies counts once, and a fingerprint has at most 2,080 others within t
 fingerprints.
 
 Components are found by alternating large-star and small-star steps over the links of distinct fingerprints, as
-DataFrames, checkpointed as tables; nothing but a count reaches the driver.
+DataFrames, checkpointed as tables; nothing but a count reaches the driver: joins are merges, as tables that look small enough to
+broadcast would be built in its memory.
 
 Defined results: null text is empty and has fingerprint zero, linked like any other; texts with fewer words than a
 shingle are one shingle; repeated rows are linked; a null doc_id is kept and never the least of a component that has
@@ -150,7 +151,7 @@ def links(fps: DataFrame, most: int, extra: int | None = None, tables: int = 1)
     replicas = fps.repartition(tasks, "k", "fp").mapInArrow(_replicate(most, extra), "k int, anchor long, fp long, home boolean")
     home = replicas.where("home").select("k", "anchor", F.col("fp").alias("x"))
     near = (F.col("x") != F.col("fp")) & (F.bit_count(F.col("x").bitwiseXOR(F.col("fp"))) <= most)
-    pairs = home.join(replicas.select("k", "anchor", "fp"), ["k", "anchor"]).where(near)
+    pairs = home.join(replicas.select("k", "anchor", "fp").hint("merge"), ["k", "anchor"]).where(near)
     return pairs.select("k", F.least("x", "fp").alias("a"), F.greatest("x", "fp").alias("b")).distinct()
 
 
@@ -166,10 +167,10 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     for _ in range(rounds):
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
         least = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        hung = both.join(least, "a").where("b > a").select(F.col("m").alias("a"), F.col("b"))
+        hung = both.join(least.hint("merge"), "a").where("b > a").select(F.col("m").alias("a"), F.col("b"))
         hung = hung.where("a < b").distinct()
         low = hung.groupBy("b").agg(F.min("a").alias("m"))
-        small = hung.join(low, "b")
+        small = hung.join(low.hint("merge"), "b")
         moved = small.where("a <> m").select(F.col("m").alias("a"), F.col("a").alias("b"))
         edges = stored(moved.unionByName(low.select(F.col("m").alias("a"), "b")).distinct(), "links")
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
@@ -187,11 +188,11 @@ def near_duplicates(docs: DataFrame, size: int = 3, most: int = 2) -> DataFrame:
     classes = stored(marked.groupBy("fp").agg(F.min("doc_id").alias("least_id")), "fingerprint-classes")
     found = components(links(classes.select(F.lit(0).alias("k"), "fp"), most).drop("k"))
     # components of several fingerprints; any other fingerprint is its own
-    rooted = classes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    rooted = classes.join(found.withColumnRenamed("node", "fp").hint("merge"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     least = rooted.groupBy("root").agg(F.min("least_id").alias("component_id"))
-    by_fp = rooted.select("fp", "root").join(least, "root").select("fp", "component_id")
+    by_fp = rooted.select("fp", "root").join(least.hint("merge"), "root").select("fp", "component_id")
     digits = F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint")
-    return marked.join(by_fp, "fp").select("doc_id", "row_id", digits, "component_id")
+    return marked.join(by_fp.hint("merge"), "fp").select("doc_id", "row_id", digits, "component_id")
 
 
 def _more_fingerprints(size: int, tables: int):
